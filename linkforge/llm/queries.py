@@ -44,8 +44,8 @@ s as (select distinct doc_id, g from (
         select doc_id, ws[i:i + 2] as g from (select doc_id, ws, unnest(range(1, len(ws) - 1)) as i from w where len(ws) >= 3)
         union all select doc_id, ws from w where len(ws) between 1 and 2)),
 n as (select doc_id, count(*) as n from s group by doc_id),
-o as (select a.doc_id as a, b.doc_id as b, count(*) as both from s a join s b on a.g = b.g and a.doc_id <> b.doc_id group by all),
-l as materialized (select a, b from o join n x on x.doc_id = a join n y on y.doc_id = b where 100 * both >= 90 * (x.n + y.n - both)),
+o as (select a.doc_id as a, b.doc_id as b, count(*) as shared from s a join s b on a.g = b.g and a.doc_id <> b.doc_id group by all),
+l as materialized (select a, b from o join n x on x.doc_id = a join n y on y.doc_id = b where 100 * shared >= 90 * (x.n + y.n - shared)),
 r as (select doc_id as a, doc_id as b from documents union select r.a, l.b from r join l on r.b = l.a)
 select d.doc_id, coalesce(n.n, 0)::bigint as n_shingles, c.m as component_id
 from documents d left join n using (doc_id) join (select a, min(b) as m from r group by a) c on c.a = d.doc_id"""
