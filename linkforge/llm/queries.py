@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+from linkforge import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from linkforge.llm import decontaminate, line_dedup, ngram_join, quality
+from linkforge.llm import bpe, decontaminate, line_dedup, ngram_join, quality, token_counts, token_store
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -30,8 +31,20 @@ def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.line_digest(_table(spark, sf_dir, "documents")).drop("keep_bitmap")
 
 
+def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_counts.document_counts(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN, separator=50256)
+
+
+def op8_byte_level_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bpe.token_digest(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
+
+def op10_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_store.round_trip(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), end_id=2)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op1_ngram_jaccard_join, op2_quality_rules, op5_benchmark_decontamination, op6_line_dedup]
+    found = [op1_ngram_jaccard_join, op2_quality_rules, op5_benchmark_decontamination, op6_line_dedup, op7_token_counts, op8_byte_level_bpe, op10_token_store]
     return {f.__name__: f for f in found}
 
 
