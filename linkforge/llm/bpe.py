@@ -200,7 +200,7 @@ def decode(encoded: DataFrame, path: str) -> DataFrame:
     return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, data binary")
 
 
-def _digest(path: str):
+def _digest(path: str, with_ids: bool):
     tables: dict = {}
 
     def then(doc_ids: list, ids: np.ndarray, ends: np.ndarray) -> pa.RecordBatch:
@@ -212,11 +212,15 @@ def _digest(path: str):
             raw, at = _join_bytes(table, ids, ends)
             view = memoryview(raw)
             out.append([hashlib.sha256(view[a : max(a, b - cut)]).hexdigest() for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)])
-        return pa.record_batch([pa.array(doc_ids, pa.int64()), pa.array(np.diff(ends), pa.int64()), pa.array(out[0]), pa.array(out[1])], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+        columns = [pa.array(doc_ids, pa.int64()), pa.array(np.diff(ends), pa.int64()), pa.array(out[0], pa.string()), pa.array(out[1], pa.string())]
+        if with_ids:
+            columns.append(pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(ids)))
+        return pa.record_batch(columns, names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "ids"][: len(columns)])
 
     return then
 
 
-def token_digest(docs: DataFrame, path: str, pattern: str) -> DataFrame:
-    """(doc_id, n_tokens, ids_sha256, decoded_sha256) of every row: encoded, decoded by the token-byte table, and hashed where they are."""
-    return _blocks(docs, path, pattern).mapInArrow(_assemble(_digest(path)), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+def token_digest(docs: DataFrame, path: str, pattern: str, with_ids: bool = False) -> DataFrame:
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256, if asked for ids) of every row: encoded, decoded by the token-byte table, and hashed where they are."""
+    schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
+    return _blocks(docs, path, pattern).mapInArrow(_assemble(_digest(path, with_ids)), schema)
