@@ -31,7 +31,10 @@ def filter_positions(value: Column, bits: int = BITS, hashes: int = HASHES, q: i
 
 def embed(records: DataFrame, plan: SizePlan = PLAN) -> DataFrame:
     """(id, v0..): the fields' filters end to end, in 60-bit words."""
-    per_field = records.select("id", *(F.transform(filter_positions(F.col(a.name)), lambda p, o=a.offset: p + o).alias(f"_p{i}") for i, a in enumerate(plan.attributes)))
+    def moved(a: Attribute) -> Column:
+        return F.transform(filter_positions(F.col(a.name)), lambda p: p + a.offset)
+
+    per_field = records.select("id", *(moved(a).alias(f"_p{i}") for i, a in enumerate(plan.attributes)))
     out = []
     for w in range(plan.words):
         total = None

@@ -27,12 +27,16 @@ def permutations(k: int = K, tables: int = 30, seed: int = 41) -> list[list[tupl
     return [[draw_affine(rng) for _ in range(k)] for _ in range(tables)]
 
 
+def _permuted(grams: Column, a: int, b: int) -> Column:
+    return F.transform(grams, lambda x: (x * a + b) % P)
+
+
 def table_key(grams: Column, perms: list[tuple[int, int]], max_probe: int | None = None, unique: Column | None = None) -> Column:
     """The smallest gram under each permutation, as one array. With max_probe only so many leading places of a permutation
     are looked at: a record without a gram there gets a key of its own."""
     out = []
     for a, b in perms:
-        low = F.array_min(F.transform(grams, lambda x, a=a, b=b: (x * a + b) % P))
+        low = F.array_min(_permuted(grams, a, b))
         out.append(low if max_probe is None else F.when(low <= P * max_probe // UNIVERSE, low).otherwise(-unique - 1))
     return F.array(*out)
 

@@ -52,7 +52,10 @@ def jaccard_distance(a: Column, b: Column) -> Column:
 def record_grams(sets: list[Column], q: int = 2, alphabet: str = "AZ_") -> Column:
     """One set of all fields' grams, each field's numbers moved up by the length of the vectors before it."""
     size = len(_letters(alphabet)) ** q
-    return F.concat(*(F.transform(s, lambda x, k=k: x + k * size) for k, s in enumerate(sets)))
+    def moved(s: Column, by: int) -> Column:
+        return F.transform(s, lambda x: x + by)
+
+    return F.concat(*(moved(s, k * size) for k, s in enumerate(sets)))
 
 
 def alpha(op: str, q: int = 2) -> int:
