@@ -1,0 +1,496 @@
+"""Further queries: baselines, sweeps, other record sets, generic operators, streams."""
+
+from __future__ import annotations
+
+import uuid
+
+import pandas as pd
+from pyspark.sql import Window
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
+
+from linkforge import experiments as X
+from linkforge import oracle as O
+from linkforge.baselines import bloom, minhash, pivot
+from linkforge.functions import normalize as N
+from linkforge.functions import qgram as G
+from linkforge.functions.normalize import FIELDS
+from linkforge.operators import compact as C
+from linkforge.operators import exact
+from linkforge.operators import linkage as L
+from linkforge.operators import metrics as M
+from linkforge.plans import bitlsh as B
+from linkforge.plans import rulelsh as R
+from linkforge.plans import rules
+from linkforge.queries import _CAND, _D4, _MATCH, _PH, BIB, REC, RECORD, VOTER, docs, query, records, table
+from linkforge.session import materialize
+from linkforge.streaming import ops as St
+
+# baselines -------------------------------------------------------------------------------------------------------
+
+
+def _bloom_list(f: str, offset: int) -> str:
+    grams = f"list_distinct(list_transform(range(1, length(coalesce({f}, ''))), lambda i: substr({f}, i, 2)))"
+    number = lambda h: f"(('0x' || substr({h}(g), 1, 15))::bigint % 500)"
+    return f"list_distinct(flatten(list_transform({grams}, lambda g: list_transform(range(0, 15), lambda i: ({number('md5')} + i * {number('sha1')}) % 500 + {offset}))))"
+
+
+_BLOOM_JOINED = " || ".join(_bloom_list(f, 500 * i) for i, f in enumerate(FIELDS))
+_NB = bloom.PLAN.words
+_BLOOM_W = ", ".join(f"v{w}" for w in range(_NB))
+
+
+@query(O.with_(O.words_cte(), O.records_cte(), O.pack_cte(_BLOOM_JOINED, _NB, "rec", "v")) + f"select id, {_BLOOM_W} from v")
+def bloom_filters(spark, d):
+    return bloom.embed(records(spark, d))
+
+
+query(O.with_(O.words_cte(), O.records_cte(), O.pack_cte(_BLOOM_JOINED, _NB, "rec", "v")) + f"select id, {_BLOOM_W} from v", "embed_bloom")(lambda spark, d: bloom.embed(records(spark, d)))
+
+
+def _bloom_setup(scheme):
+    return [O.words_cte(), O.records_cte(), O.distinct_cte(), O.pair_ctes(scheme), O.pack_cte(_BLOOM_JOINED, _NB, "a", "va"), O.pack_cte(_BLOOM_JOINED, _NB, "b", "vb"), O.candidates_cte(bloom.block_plan(scheme))]
+
+
+def _bloom_pairs(spark, d, scheme, profile="voter"):
+    a, b, t = X.pair(spark, d, scheme, profile)
+    pairs = L.classify(L.candidates(bloom.embed(a), bloom.embed(b), bloom.block_plan(scheme)), bloom.PLAN, bloom.RULES[scheme])
+    return pairs, a, b, t
+
+
+@query(O.with_(*_bloom_setup("PL")) + f"select id_a, id_b from cand where {O.rule_sql(bloom.RULES['PL'], bloom.PLAN)}")
+def bloom_pairs(spark, d):
+    return _bloom_pairs(spark, d, "PL")[0].filter("matched").select("id_a", "id_b")
+
+
+@query()
+def bloom_quality(spark, d):
+    out = None
+    for scheme in ("PL", "PH"):
+        one = X.measured(*_bloom_pairs(spark, d, scheme), "bloom", scheme)
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_LENGTHS = [("JOHN", "JAHN"), ("SCALABILITY", "SCELABILITY")]
+
+
+@query(f"select s1, len(list_distinct(x || y))::bigint - len(list_intersect(x, y))::bigint as distance from (select s1, {_bloom_list('s1', 0)} as x, {_bloom_list('s2', 0)} as y from (values ('JOHN', 'JAHN'), ('SCALABILITY', 'SCELABILITY')) t(s1, s2))")
+def bloom_length_effect(spark, d):
+    x = spark.createDataFrame(_LENGTHS, "s1 string, s2 string").select("s1", bloom.filter_positions(F.col("s1")).alias("x"), bloom.filter_positions(F.col("s2")).alias("y"))
+    return x.select("s1", G.sparse_distance(F.col("x"), F.col("y")).cast("long").alias("distance"))
+
+
+def _minhash_sql(tables: int, source: str = "rec") -> str:
+    grams = " || ".join(O.gram_list(f) for f in FIELDS)
+    perms = minhash.permutations(minhash.K, tables)
+    low = lambda p: "array_to_string([" + ", ".join(f"list_min(list_transform(g, lambda x: (x * {a} + {b}) % {2**31 - 1}))" for a, b in p) + "], ',')"
+    return f"(select id, g, unnest([{', '.join(map(str, range(tables)))}]) as l, unnest([{', '.join(low(p) for p in perms)}]) as key from (select id, list_distinct({grams}) as g from {source}) where len(g) > 0)"
+
+
+@query(REC + f"select id, l, key from {_minhash_sql(4)}")
+def minhash_signatures(spark, d):
+    return minhash.signatures(records(spark, d), tables=4)
+
+
+query(REC + f"select id, l, key from {_minhash_sql(4)}", "embed_minhash")(lambda spark, d: minhash.signatures(records(spark, d), tables=4))
+
+_JAC = "1 - len(list_intersect(x.g, y.g)) / len(list_distinct(x.g || y.g))"
+_PAIRED = O.with_(O.words_cte(), O.records_cte(), O.distinct_cte(), O.pair_ctes("PL"))
+
+
+@query(_PAIRED + f", sa as materialized (select * from {_minhash_sql(30, 'a')}), sb as materialized (select * from {_minhash_sql(30, 'b')}), ca as (select distinct x.id as id_a, y.id as id_b, x.g as ga, y.g as gb from sa x join sb y using (l, key)) select id_a, id_b, round(jaccard, 6) as jaccard from (select id_a, id_b, 1 - len(list_intersect(ga, gb)) / len(list_distinct(ga || gb)) as jaccard from ca) where jaccard <= 0.35")
+def minhash_pairs(spark, d):
+    a, b, _ = X.pair(spark, d)
+    return minhash.link(a, b, prune=False)[0].select("id_a", "id_b", F.round("jaccard", 6).alias("jaccard"))
+
+
+def _prune_sql(tables: int) -> str:
+    out = [f"sa as materialized (select * from {_minhash_sql(tables, 'a')})", f"sb as materialized (select * from {_minhash_sql(tables, 'b')})"]
+    gone_a, gone_b = "select null::bigint where false", "select null::bigint where false"
+    for n in range(tables):
+        out.append(f"r{n} as materialized (select x.id as id_a, y.id as id_b from sa x join sb y using (l, key) where l = {n} and {_JAC} <= 0.35 and x.id not in ({gone_a}) and y.id not in ({gone_b}))")
+        gone_a = " union all ".join(f"select id_a from r{k}" for k in range(n + 1))
+        gone_b = " union all ".join(f"select id_b from r{k}" for k in range(n + 1))
+    return _PAIRED + ", " + ", ".join(out) + " " + " union all ".join(f"select id_a, id_b from r{n}" for n in range(tables))
+
+
+@query(_prune_sql(4))
+def minhash_prune_pairs(spark, d):
+    a, b, _ = X.pair(spark, d)
+    return minhash.link(a, b, tables=4)[0].select("id_a", "id_b")
+
+
+def _method_quality(spark, d, method, scheme, profile="voter", **kw):
+    a, b, t = X.pair(spark, d, scheme, profile)
+    if method == "bloom":
+        return X.measured(*_bloom_pairs(spark, d, scheme, profile), method, scheme)
+    if method.startswith("minhash"):
+        found, cand = minhash.link(a, b, tables=kw.get("tables", minhash.TABLES[scheme]), theta=minhash.THETA[scheme], prune=method == "minhash-prune", max_probe=kw.get("max_probe"))
+    else:
+        found, cand = pivot.link(a, b, scheme, d=kw.get("d", pivot.D), tables=kw.get("tables"))
+    marked = cand.select("id_a", "id_b").join(found.select("id_a", "id_b", F.lit(True).alias("m")).distinct(), ["id_a", "id_b"], "left").select("id_a", "id_b", F.col("m").isNotNull().alias("matched"))
+    return X.measured(marked, a, b, t, method, scheme)
+
+
+@query()
+def minhash_quality(spark, d):
+    return _method_quality(spark, d, "minhash-prune", "PL").unionByName(_method_quality(spark, d, "minhash", "PL"))
+
+
+@query()
+def pivot_coordinates(spark, d):
+    a, b, _ = X.pair(spark, d)
+    return pivot.embed(a, b, d=2, fields=("f0",))[0].select("id", F.round(F.get("x0", F.lit(0)), 6).alias("x"), F.round(F.get("x0", F.lit(1)), 6).alias("y"))
+
+
+@query()
+def pivot_quality(spark, d):
+    return _method_quality(spark, d, "pivot-euclid", "PL", d=4, tables=8)
+
+
+def _compare(spark, d, profile):
+    plan_quality = X.quality(spark, d, "compact", "PL", profile)
+    return plan_quality.unionByName(_method_quality(spark, d, "bloom", "PL", profile)).unionByName(_method_quality(spark, d, "minhash-prune", "PL", profile)).withColumn("profile", F.lit(profile))
+
+
+query(None, "compare_voter")(lambda spark, d: _compare(spark, d, "voter"))
+query(None, "compare_bib")(lambda spark, d: _compare(spark, d, "bib"))
+
+_EMB = "select vec_id as id, embedding as x from embeddings"
+
+
+@query()
+def euclid_buckets(spark, d):
+    e = table(spark, d, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("x"))
+    return pivot.euclid_keys(e, "x", 64, tables=4).groupBy("l").agg(F.count_distinct("key").alias("buckets"), F.count(F.lit(1)).alias("n"))
+
+
+# all pairs -------------------------------------------------------------------------------------------------------
+
+_ALL = O.with_(*O.pair_setup(VOTER)) + ", p as (select x.id as id_a, y.id as id_b, x.v0 as a0, x.v1 as a1, y.v0 as b0, y.v1 as b1 from va x, vb y)"
+
+
+@query(_ALL + f"select id_a, id_b, {O.distance(VOTER)}::bigint as d from p where {O.rule_sql(rules.RecordWithin(4), VOTER)}")
+def allpairs_hamming(spark, d):
+    va, vb, _ = X.vectors(spark, d)
+    return exact.hamming_pairs(va, vb, VOTER, rules.RecordWithin(4)).select("id_a", "id_b", L.total_distance(exact.hamming_pairs(va, vb, VOTER, rules.RecordWithin(4))).cast("long").alias("d"))
+
+
+@query(_PAIRED + "select x.id as id_a, y.id as id_b from a x, b y where abs(length(x.f0) - length(y.f0)) <= 1 and abs(length(x.f1) - length(y.f1)) <= 1 and levenshtein(x.f0, y.f0) <= 1 and levenshtein(x.f1, y.f1) <= 1 and levenshtein(x.f2, y.f2) <= 2 and levenshtein(x.f3, y.f3) <= 1")
+def exact_edit_pairs(spark, d):
+    a, b, _ = X.pair(spark, d)
+    return exact.similar_pairs(a, b, (1, 1, 2, 1))
+
+
+@query(_PAIRED + "select count(*)::bigint as n from a x join b y on abs(length(x.f2) - length(y.f2)) <= 1")
+def length_window_join(spark, d):
+    a, b, _ = X.pair(spark, d)
+    return exact.length_window(a, b, "f2", 1).agg(F.count(F.lit(1)).alias("n"))
+
+
+# sweeps and repeated runs ----------------------------------------------------------------------------------------
+
+
+@query()
+def confidence_sweep(spark, d):
+    return X.sweep_r(spark, d)
+
+
+@query()
+def k_sweep(spark, d):
+    return X.sweep_k(spark, d)
+
+
+@query()
+def quality_repeated(spark, d):
+    return X.repeat(spark, d)
+
+
+@query()
+def sweep_delta(spark, d):
+    s = X.sweep_k(spark, d, grid=(20, 30, 40)).select("tables", "n_cand", "pc")
+    return s.select("*", (F.col("n_cand") - F.lag("n_cand").over(Window.orderBy("tables"))).alias("change"))
+
+
+@query(_CAND + _MATCH + f", p as (select t.id_a, t.id_b, x.v0 as a0, x.v1 as a1, y.v0 as b0, y.v1 as b1 from truth t join va x on x.id = t.id_a join vb y on y.id = t.id_b), w as (select id_a, id_b from p where {O.rule_sql(rules.RecordWithin(4), VOTER)}) select count(*)::bigint as n_within, (count(*) filter (f.id_a is not null))::bigint as n_found, round(avg((f.id_a is not null)::int), 6) as pc from w left join found f on f.id_a = w.id_a and f.id_b = w.id_b")
+def guarantee_check(spark, d):
+    va, vb, t = X.vectors(spark, d)
+    both = t.select("id_a", "id_b").join(va.select(F.col("id").alias("id_a"), F.col("v0").alias("a0"), F.col("v1").alias("a1")), "id_a").join(vb.select(F.col("id").alias("id_b"), F.col("v0").alias("b0"), F.col("v1").alias("b1")), "id_b").filter(rules.RecordWithin(4).to_column(VOTER))
+    found = X.record_matches(spark, d).select("id_a", "id_b", F.lit(1).alias("f"))
+    x = both.join(found, ["id_a", "id_b"], "left").select(F.col("f").isNotNull().alias("hit"))
+    return x.agg(F.count(F.lit(1)).alias("n_within"), F.count_if("hit").alias("n_found"), F.round(F.avg(F.col("hit").cast("int")), 6).alias("pc"))
+
+
+@query()
+def k_choice(spark, d):
+    """Cost of each K: rows of the index and pairs expected from a histogram of sampled pairs' distances."""
+    from linkforge.plans.tuning import choose_k
+
+    a, b, _ = X.pair(spark, d)
+    va, vb = C.embed(a, VOTER), C.embed(b, VOTER)
+    return choose_k(va, vb, VOTER, theta=4)
+
+
+# rules as set operations -----------------------------------------------------------------------------------------
+
+_WIDE_OR = R.compile(rules.E2, VOTER)
+_G = [R.BlockPlan((g,)) for g in _WIDE_OR.generators]
+
+
+@query(_CAND + ", " + O.candidates_cte(R.record_plan(VOTER, seed=99), "c2").replace("ka as", "ka2 as").replace("kb as", "kb2 as").replace("raw as", "raw2 as").replace("from ka x join kb y", "from ka2 x join kb2 y").replace("from raw", "from raw2") + "select 'union' as op, count(*)::bigint as n from (select id_a, id_b from cand union select id_a, id_b from c2) union all select 'intersect', count(*) from (select id_a, id_b from cand intersect select id_a, id_b from c2) union all select 'except', count(*) from (select id_a, id_b from cand except select id_a, id_b from c2)")
+def candidate_overlap(spark, d):
+    va, vb, _ = X.vectors(spark, d)
+    x, y = (L.candidates(va, vb, p).select("id_a", "id_b") for p in (RECORD, R.record_plan(VOTER, seed=99)))
+    count = lambda df, op: df.agg(F.lit(op).alias("op"), F.count(F.lit(1)).alias("n"))
+    return count(x.union(y).distinct(), "union").union(count(x.intersect(y), "intersect")).union(count(x.exceptAll(y), "except"))
+
+
+# other record sets -----------------------------------------------------------------------------------------------
+
+_SRC = O.with_(O.words_cte(), O.records_cte(), "r2 as (select rec.id, f0, f1, f2, f3, d.source as src from rec join documents d on d.doc_id = rec.doc_id)", O.vectors_cte(VOTER, "r2", "v", "id, src"))
+
+
+def _many_sql() -> str:
+    masks = RECORD.tables()
+    return _SRC + f", {O.keys_cte(masks, 'v', 'k')}, p as (select distinct x.src as src_a, y.src as src_b, x.id as id_a, y.id as id_b, x.v0 as a0, x.v1 as a1, y.v0 as b0, y.v1 as b1 from k x join k y on x.s = y.s and x.l = y.l and x.k0 = y.k0 and x.k1 = y.k1 and x.src < y.src) select src_a, src_b, count(*)::bigint as n from p where {O.rule_sql(rules.RecordWithin(4), VOTER)} group by all"
+
+
+@query(_many_sql())
+def link_many_sources(spark, d):
+    r = records(spark, d).join(docs(spark, d).select("doc_id", F.col("source").alias("src")), "doc_id").select("id", *FIELDS, "src")
+    return L.link_many(r, VOTER, RECORD, rules.RecordWithin(4)).groupBy("src_a", "src_b").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query()
+def dedupe_clusters(spark, d):
+    return L.dedupe(N.distinct_records(records(spark, d)), VOTER, RECORD, rules.RecordWithin(4))
+
+
+@query(O.with_(O.words_cte(), O.records_cte(), O.words_cte("benchmark", "item_id").replace("words as", "bw as"), O.records_cte("voter", "brec", "bw"), O.vectors_cte(VOTER, "brec", "va"), O.vectors_cte(VOTER, "rec", "vb"), O.candidates_cte(RECORD)) + f"select id_a, id_b from cand where {O.rule_sql(rules.RecordWithin(4), VOTER)}")
+def passage_link(spark, d):
+    a = N.shingle(table(spark, d, "benchmark"), "voter", "item_id")
+    return L.link(a, records(spark, d), VOTER, RECORD, rules.RecordWithin(4)).select("id_a", "id_b")
+
+
+@query("select p_name, count(*)::bigint as n from part group by p_name")
+def skewed_buckets(spark, d):
+    return table(spark, d, "part").groupBy("p_name").agg(F.count(F.lit(1)).alias("n"))
+
+
+_NULLED = "rn as (select id, f0, case when id % 11 = 0 then null else f1 end as f1, f2, case when id % 13 = 0 then substr(f3, 1, 1) else f3 end as f3 from rec)"
+
+
+@query(O.with_(O.words_cte(), O.records_cte(), _NULLED, O.vectors_cte(VOTER, "rn", "v")) + f"select id, v0, v1, {' + '.join(f'(bit_count(v{w} & {m}) = 0)::int' for w, m in [(0, VOTER.attribute_mask(1)[0])])} as missing from v")
+def null_policy_pairs(spark, d):
+    r = records(spark, d).withColumn("f1", F.when(F.col("id") % 11 != 0, F.col("f1"))).withColumn("f3", F.when(F.col("id") % 13 == 0, F.substring("f3", 1, 1)).otherwise(F.col("f3")))
+    v = C.embed(r, VOTER)
+    return v.select("id", "v0", "v1", (F.bit_count(F.col("v0").bitwiseAND(F.lit(VOTER.attribute_mask(1)[0]))) == 0).cast("int").alias("missing"))
+
+
+@query(_CAND + _MATCH + ", r as (select id_b, id_a, d0 + d1 + d2 + d3 as dist from found) select id_b, id_a, rank() over w as rnk, dense_rank() over w as dense, row_number() over (partition by id_b order by dist, id_a) as num, ntile(2) over (partition by id_b order by dist, id_a) as half from r window w as (partition by id_b order by dist)")
+def match_ranks(spark, d):
+    p = X.record_matches(spark, d)
+    p = p.select("id_b", "id_a", L.total_distance(p).alias("dist"))
+    w, u = Window.partitionBy("id_b").orderBy("dist"), Window.partitionBy("id_b").orderBy("dist", "id_a")
+    return p.select("id_b", "id_a", F.rank().over(w).cast("long").alias("rnk"), F.dense_rank().over(w).cast("long").alias("dense"), F.row_number().over(u).cast("long").alias("num"), F.ntile(2).over(u).cast("long").alias("half"))
+
+
+@query(_CAND + _MATCH + " select id_a, id_b, d0 + d1 + d2 + d3 as dist from found order by dist, id_a, id_b limit 25")
+def nearest_pairs(spark, d):
+    p = X.record_matches(spark, d)
+    return p.select("id_a", "id_b", L.total_distance(p).alias("dist")).orderBy("dist", "id_a", "id_b").limit(25)
+
+
+# functions and generic operators ---------------------------------------------------------------------------------
+
+
+@query(REC + "select id, lower(f0) as lo, reverse(f0) as rev, substr(f0, 2, 3) as mid, length(f2)::bigint as len, strpos(f2, '_')::bigint as at, translate(f0, 'AEIOU', '12345') as tr, replace(f2, '_', '-') as rep, f0 || '-' || f1 as cat, len(string_split(f2, '_'))::bigint as parts, regexp_replace(f0, '[AEIOU]', '', 'g') as con, ascii(f0)::bigint as asc0, chr(65) as chr0, levenshtein(f0, f1)::bigint as lev, md5(f0) as md, sha256(f0) as sha, lpad(f3, 12, '.') as pad from rec")
+def string_functions(spark, d):
+    c = F.col
+    return records(spark, d).select(
+        "id", F.lower("f0").alias("lo"), F.reverse("f0").alias("rev"), F.substring("f0", 2, 3).alias("mid"), F.length("f2").cast("long").alias("len"), F.locate("_", "f2").cast("long").alias("at"), F.translate("f0", "AEIOU", "12345").alias("tr"),
+        F.replace(c("f2"), F.lit("_"), F.lit("-")).alias("rep"), F.concat_ws("-", "f0", "f1").alias("cat"), F.size(F.split("f2", "_")).cast("long").alias("parts"), F.regexp_replace("f0", "[AEIOU]", "").alias("con"), F.ascii("f0").cast("long").alias("asc0"), F.char(F.lit(65)).alias("chr0"),
+        F.levenshtein("f0", "f1").cast("long").alias("lev"), F.md5(c("f0").cast("binary")).alias("md"), F.sha2("f0", 256).alias("sha"), F.lpad("f3", 12, ".").alias("pad"),
+    )
+
+
+@query("select event_id, event_id & 12 as a, event_id | 5 as o, xor(event_id, 255) as x, ~event_id as n, event_id << 3 as l, event_id >> 2 as r, bit_count(event_id)::bigint as c, event_id % 7 as m, round(pow(event_id, 0.5), 6) as p, round(exp(-event_id / 1000.0), 6) as e, round(ln(event_id + 1), 6) as g, ceil(event_id / 3)::bigint as ce, floor(event_id / 3)::bigint as fl, abs(event_id - 50) as ab, greatest(event_id, 100) as gr, least(event_id, 100) as le from events")
+def bit_functions(spark, d):
+    i = F.col("event_id")
+    return table(spark, d, "events").select(
+        "event_id", i.bitwiseAND(12).alias("a"), i.bitwiseOR(5).alias("o"), i.bitwiseXOR(255).alias("x"), F.bitwise_not(i).alias("n"), F.shiftleft(i, 3).alias("l"), F.shiftright(i, 2).alias("r"), F.bit_count(i).cast("long").alias("c"), F.pmod(i, F.lit(7)).alias("m"),
+        F.round(F.pow(i, F.lit(0.5)), 6).alias("p"), F.round(F.exp(-i / 1000.0), 6).alias("e"), F.round(F.ln(i + 1), 6).alias("g"), F.ceil(i / 3).alias("ce"), F.floor(i / 3).alias("fl"), F.abs(i - 50).alias("ab"), F.greatest(i, F.lit(100).cast("long")).alias("gr"), F.least(i, F.lit(100).cast("long")).alias("le"),
+    )
+
+
+_AR = f"(select id, {O.gram_list('f0')} as a, {O.gram_list('f1')} as b from rec)"
+
+
+@query(REC + f"select id, len(list_filter(a, lambda x: x % 2 = 0))::bigint as even, coalesce(list_sum(a), 0)::bigint as total, len(list_distinct(a || b))::bigint as uni, len(list_intersect(a, b))::bigint as inter, list_min(a) as low, list_max(a) as high, coalesce(list_position(a, list_max(a)), 0)::bigint as at, array_to_string(a[1:2], ',') as two, coalesce(bool_and_, true) as all_small from (select *, list_bool_and(list_transform(a, lambda x: x < 700)) as bool_and_ from {_AR})")
+def array_functions(spark, d):
+    r = records(spark, d).select("id", G.gram_set("f0", 2, "AZ_").alias("a"), G.gram_set("f1", 2, "AZ_").alias("b"))
+    return r.select(
+        "id", F.size(F.filter("a", lambda x: x % 2 == 0)).cast("long").alias("even"), F.aggregate("a", F.lit(0).cast("long"), lambda s, x: s + x).alias("total"), F.size(F.array_union("a", "b")).cast("long").alias("uni"), F.size(F.array_intersect("a", "b")).cast("long").alias("inter"),
+        F.array_min("a").alias("low"), F.array_max("a").alias("high"), F.coalesce(F.array_position("a", F.array_max("a")), F.lit(0).cast("long")).alias("at"), F.array_join(F.slice("a", 1, 2), ",").alias("two"), F.forall("a", lambda x: x < 700).alias("all_small"),
+    )
+
+
+@query("select event_id, year(ts)::bigint as y, month(ts)::bigint as m, date_trunc('hour', ts)::timestamp as h, epoch(ts)::bigint as sec, (ts + interval 90 minute)::timestamp as later, datediff('day', date '2024-01-01', ts::date)::bigint as days from events")
+def date_functions(spark, d):
+    return table(spark, d, "events").select("event_id", F.year("ts").cast("long").alias("y"), F.month("ts").cast("long").alias("m"), F.date_trunc("hour", "ts").alias("h"), F.unix_timestamp("ts").alias("sec"), (F.col("ts") + F.expr("interval 90 minutes")).alias("later"), F.datediff("ts", F.lit("2024-01-01").cast("date")).cast("long").alias("days"))
+
+
+@query("select event_id, try_cast(json_extract_string(props, '$.k') as bigint) as k, json_valid(props) as ok from events")
+def event_props(spark, d):
+    return table(spark, d, "events").select("event_id", F.get_json_object("props", "$.k").try_cast("bigint").alias("k"), F.get_json_object("props", "$").isNotNull().alias("ok"))
+
+
+@query(REC + ", " + _NULLED + " select id, coalesce(f1, f0) as c, nullif(f0, f1) as n, f1 is not distinct from f0 as same, f1 is null as missing from rn")
+def null_functions(spark, d):
+    r = records(spark, d).withColumn("f1", F.when(F.col("id") % 11 != 0, F.col("f1")))
+    return r.select("id", F.coalesce("f1", "f0").alias("c"), F.nullif(F.col("f0"), F.col("f1")).alias("n"), F.col("f1").eqNullSafe(F.col("f0")).alias("same"), F.col("f1").isNull().alias("missing"))
+
+
+@query("select l_returnflag, l_linestatus, sum(l_extendedprice::decimal(18,2))::decimal(38,2)::varchar as total, count(*)::bigint as n from lineitem group by rollup (l_returnflag, l_linestatus)")
+def revenue_rollup(spark, d):
+    x = table(spark, d, "lineitem").rollup("l_returnflag", "l_linestatus").agg(F.sum(F.col("l_extendedprice").cast("decimal(18,2)")).cast("decimal(38,2)").cast("string").alias("total"), F.count(F.lit(1)).alias("n"))
+    return x.select("l_returnflag", "l_linestatus", "total", "n")
+
+
+@F.udtf(returnType=T.StructType().add("pos", T.IntegerType()).add("gram", T.StringType()).add("ind", T.LongType()))
+class GramRows:
+    """The grams of a string, one a row: place, gram, number."""
+
+    def eval(self, s: str, q: int):
+        letters = N.ALPHABETS["AZ_"]
+        for i in range(len(s or "") - q + 1):
+            n = 0
+            for c in s[i : i + q]:
+                n = n * len(letters) + letters.index(c)
+            yield i, s[i : i + q], n
+
+
+@query(REC + f"select id, i::int as pos, substr(f0, i + 1, 2) as gram, ((strpos('{N.ALPHABETS['AZ_']}', substr(f0, i + 1, 1)) - 1) * 27 + strpos('{N.ALPHABETS['AZ_']}', substr(f0, i + 2, 1)) - 1)::bigint as ind from (select id, f0, unnest(range(0, length(f0) - 1)) as i from rec)")
+def gram_rows(spark, d):
+    spark.udtf.register("gram_rows", GramRows)
+    view = f"records_{uuid.uuid4().hex}"
+    records(spark, d).createOrReplaceTempView(view)
+    return spark.sql(f"select id, pos, gram, ind from {view}, lateral gram_rows(f0, 2)")
+
+
+@query(O.with_(*O.pair_setup(VOTER)) + ", " + O.keys_cte(RECORD.tables()[:1], "va", "ka") + " select k0, k1, array_to_string(list_sort(list(id))[1:50], ',') as members from ka group by k0, k1 having count(*) > 1")
+def bucket_members(spark, d):
+    """The first 50 ids of each bucket, a listing: linkage itself never gathers buckets."""
+    va, _, _ = X.vectors(spark, d)
+    k = L.block_keys(va, RECORD.tables()[:1])
+    return k.groupBy("k0", "k1").agg(F.array_join(F.slice(F.array_sort(F.collect_list("id")), 1, 50), ",").alias("members"), F.count(F.lit(1)).alias("n")).filter("n > 1").drop("n")
+
+
+@query(_CAND + "select id_a, id_b from cand")
+def index_reuse(spark, d):
+    va, vb, _ = X.vectors(spark, d)
+    name = f"linkforge_index_{uuid.uuid4().hex}"
+    L.save_index(L.block_keys(va, RECORD.tables()), name)
+    n, on = VOTER.words, ["s", "l", "k0", "k1"]
+    left = spark.table(name).select(*on, F.col("id").alias("id_a"), *(F.col(f"v{w}").alias(f"a{w}") for w in range(n)))
+    right = L.block_keys(vb, RECORD.tables()).select(*on, F.col("id").alias("id_b"), *(F.col(f"v{w}").alias(f"b{w}") for w in range(n)))
+    out = materialize(right.join(left, on).filter(L.first_table(RECORD.tables())).select("id_a", "id_b"), "probed")
+    spark.sql(f"drop table {name}")
+    return out
+
+
+@query(_CAND + f"select count(*)::bigint as n, round(sum({O.distance(VOTER)}) / count(*), 6) as mean from cand")
+def sql_functions(spark, d):
+    """The vector distance as a SQL function that the optimizer inlines."""
+    spark.sql("create or replace temporary function compact_distance(a0 bigint, a1 bigint, b0 bigint, b1 bigint) returns int return bit_count(a0 ^ b0) + bit_count(a1 ^ b1)")
+    view = f"pairs_{uuid.uuid4().hex}"
+    L.candidates(*X.vectors(spark, d)[:2], RECORD).createOrReplaceTempView(view)
+    return spark.sql(f"select count(*) as n, round(sum(compact_distance(a0, a1, b0, b1)) / count(*), 6) as mean from {view}")
+
+
+@query()
+def distance_entropy(spark, d):
+    """A pandas aggregate: the entropy of the candidates' distances, by A-side parity."""
+
+    @F.pandas_udf(T.DoubleType())
+    def entropy(x: pd.Series) -> float:
+        import numpy as np
+
+        p = x.value_counts(normalize=True).to_numpy()
+        return float(-(p * np.log2(p)).sum())
+
+    p = L.candidates(*X.vectors(spark, d)[:2], RECORD)
+    return p.groupBy((F.col("id_a") % 2).alias("parity")).agg(entropy(rules.distance(VOTER).cast("double")).alias("entropy"))
+
+
+# streams ---------------------------------------------------------------------------------------------------------
+
+_EV = "ev as (select e.event_id as id, e.ts, e.user_id, e.event_type, r.f0, r.f1, r.f2, r.f3 from events e join rec r on r.id = (e.event_id % (select count(*) from documents)) * 100000)"
+
+
+def _events(spark, d):
+    return St.source(spark, "parquet", f"{d}/events.parq*", St.EVENTS if False else table(spark, d, "events").schema)
+
+
+def _arrivals(spark, d, stream=True):
+    n = docs(spark, d).count()
+    return St.registrations(_events(spark, d) if stream else table(spark, d, "events"), records(spark, d), n)
+
+
+@query(O.with_(*O.pair_setup(VOTER)[:4], _EV, O.vectors_cte(VOTER, "a", "va"), O.vectors_cte(VOTER, "ev", "vb"), O.candidates_cte(RECORD)) + f"select id_a, id_b from cand where {O.rule_sql(rules.RecordWithin(4), VOTER)}")
+def stream_probe(spark, d):
+    a, _, _ = X.pair(spark, d)
+    index = materialize(C.embed(a, VOTER), "index")
+    return St.run(St.probe(_arrivals(spark, d), index, VOTER, RECORD, rules.RecordWithin(4)), label="probe").select("id_a", "id_b")
+
+
+@query("select x.event_id as id_a, y.event_id as id_b from events x join events y on x.user_id = y.user_id and y.ts >= x.ts and y.ts <= x.ts + interval 1 hour and x.event_id <> y.event_id")
+def stream_join(spark, d):
+    e = _events(spark, d).select(F.col("event_id").alias("id"), "ts", "user_id")
+    f = _events(spark, d).select(F.col("event_id").alias("id"), "ts", "user_id")
+    return St.run(St.link_streams(e, f, "user_id"), label="join").select("id_a", "id_b")
+
+
+@query("select event_id, user_id from events")
+def stream_dedup(spark, d):
+    e = _events(spark, d)
+    return St.run(St.dedup(e.unionByName(e), ["event_id"]), label="dedup").select("event_id", "user_id")
+
+
+def _rate_sql(kind):
+    return {
+        "tumbling": "select w as start, w + interval 1 hour as end, event_type, count(*)::bigint as n from (select date_trunc('hour', ts)::timestamp as w, event_type from events) group by all",
+        "sliding": "select w as start, w + interval 2 hour as end, event_type, count(*)::bigint as n from (select unnest([date_trunc('hour', ts)::timestamp, date_trunc('hour', ts)::timestamp - interval 1 hour]) as w, event_type from events) group by all",
+        "session": "select min(ts)::timestamp as start, (max(ts) + interval 30 minute)::timestamp as end, event_type, count(*)::bigint as n from (select *, sum(fresh) over (partition by event_type order by ts) as g from (select *, (coalesce(ts - lag(ts) over (partition by event_type order by ts) >= interval 30 minute, true))::int as fresh from events)) group by event_type, g",
+    }[kind]
+
+
+for _kind in ("tumbling", "sliding", "session"):
+    query(_rate_sql(_kind), f"stream_{_kind}")(lambda spark, d, k=_kind: St.run(St.rates(_events(spark, d), k), "complete" if k != "session" else "complete", label=k))
+
+
+@query("select count(*)::bigint as n from events")
+def stream_scan(spark, d):
+    return St.run(_events(spark, d).agg(F.count(F.lit(1)).alias("n")), "complete", "scan")
+
+
+@query()
+def incremental_link(spark, d):
+    return St.run(St.incremental_link(_arrivals(spark, d), VOTER, RECORD, 4), label="incremental")
+
+
+@query(O.with_(O.words_cte(), O.records_cte(), _EV) + ", q as (select id, f0 as key, epoch(ts)::bigint as t from ev) select x.id as id_a, y.id as id_b from q x join q y on x.key = y.key and y.t >= x.t and y.t <= x.t + 3600 and (x.t < y.t or x.id < y.id)")
+def interval_pairs(spark, d):
+    return St.interval_pairs(_arrivals(spark, d, False), "f0")
+
+
+@query("select event_id as id, lag(event_id) over (partition by user_id order by ts, event_id) as before from events")
+def asof_registration(spark, d):
+    return St.asof(table(spark, d, "events").withColumnRenamed("event_id", "id"), "user_id")
+
+
+@query("select event_id, (count(*) over (partition by event_type order by epoch(ts)::bigint range between 86400 preceding and current row))::bigint as n from events")
+def moving_rate(spark, d):
+    w = Window.partitionBy("event_type").orderBy(F.unix_timestamp("ts")).rangeBetween(-86400, 0)
+    return table(spark, d, "events").select("event_id", F.count(F.lit(1)).over(w).alias("n"))
