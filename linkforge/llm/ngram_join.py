@@ -6,12 +6,14 @@ document's component is the set of documents reachable by links. The plan:
 1. One scan hashes every text's shingle set (vectorised, by bytes) into a size, a 128-bit fingerprint and a
    fixed-size table of shingle counts (SKETCH buckets, whatever the corpus).
 2. Equal fingerprints are one class; its smallest doc_id stands for it. Copies are never paired.
-3. Each set is ordered by (count bucket, hash), rare first. Sets that link share one of the first
-   size - ceil(percent * size / 100) + 1 shingles, so only those are shuffled, once a task for equal sets.
-   Shingles held by a single document drop out; every other holder gets an edge to the smallest holder.
-   Components of these edges are neighbourhoods: no link leaves one.
+3. Sets that link differ in at most d = (100 - percent) * size / percent shingles (the size-derived bound, size
+   being the smaller set's). A set is cut into m > d parts by hash range, so two that link have equal parts, at
+   least m - d of them. Parts are ranked by how many rare shingles they hold; a set sends the hashes of its
+   d + 1 best parts, and the best part that two linked sets have in common is among them for both, whatever the
+   rest. Only these hashes are shuffled: within a task, and then within a hash's partition, every holder gets an
+   edge to the smallest holder. Components of the edges are neighbourhoods: no link leaves one.
 4. A neighbourhood is cut into blocks of bounded size by set-size band and hash. Two bands link only if
-   they are equal or adjacent (the size bound), so only those block pairs become tiles.
+   they are equal or adjacent (again the size bound), so only those block pairs become tiles.
 5. A tile task multiplies the two blocks' incidence matrices: overlaps are counted column by column, rare
    columns as index pairs, common ones as a dense product, and pairs below the bound
    ceil(percent * (|x| + |y|) / (100 + percent)) are discarded. It returns one edge a document to the
@@ -25,6 +27,7 @@ nothing. Equal rows give equal rows. An empty table gives an empty result; other
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -37,7 +40,9 @@ from linkforge.operators.components import connected_components
 from linkforge.session import materialize
 
 #: Buckets of the shingle counts: fixed, so what is broadcast (4 bytes each) doesn't grow with the corpus.
-SKETCH = 1 << 18
+SKETCH = 1 << 20
+#: Counters in a row of the table while it is summed.
+PIECE = 1 << 14
 #: The most documents and shingles in one block of a tile.
 BLOCK_DOCS, BLOCK_SHINGLES = 256, 1 << 19
 
@@ -53,36 +58,115 @@ def _scan(n: int):
                 fp2.append(textvec.mix(u, 2).sum(dtype=np.uint64))
                 if len(u):
                     np.add.at(counts, (u & np.uint64(SKETCH - 1)).astype(np.int64), 1)
-            yield pa.record_batch([pa.array(np.zeros(len(size), np.int8)), batch.column(0), pa.array(size, pa.int64()), pa.array(np.array(fp1, np.uint64).view(np.int64)), pa.array(np.array(fp2, np.uint64).view(np.int64))], names=["kind", "doc_id", "n", "fp1", "fp2"])
-        at = np.flatnonzero(counts)
-        none = pa.array(np.zeros(len(at), np.int64))
-        yield pa.record_batch([pa.array(np.ones(len(at), np.int8)), pa.array(at), pa.array(counts[at]), none, none], names=["kind", "doc_id", "n", "fp1", "fp2"])
+            yield pa.record_batch([pa.array(np.zeros(len(size), np.int8)), batch.column(0), pa.array(size, pa.int64()), pa.array(np.array(fp1, np.uint64).view(np.int64)), pa.array(np.array(fp2, np.uint64).view(np.int64)), pa.nulls(len(size), pa.binary())], names=["kind", "doc_id", "n", "fp1", "fp2", "counts"])
+        for k in range(0, SKETCH, PIECE):
+            part = counts[k : k + PIECE]
+            if part.any():
+                yield pa.record_batch([pa.array([1], pa.int8()), pa.array([k // PIECE]), pa.array([0]), pa.array([0]), pa.array([0]), pa.array([zlib.compress(part.tobytes(), 1)], pa.binary())], names=["kind", "doc_id", "n", "fp1", "fp2", "counts"])
 
     return scan
 
 
-def _rare_first(n: int, percent: int, counts):
-    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _sum_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    totals: dict[int, np.ndarray] = {}
+    for batch in batches:
+        for k, packed in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            part = np.frombuffer(zlib.decompress(packed), np.int64)
+            totals[k] = totals[k] + part if k in totals else part
+    yield pa.record_batch([pa.array(list(totals), pa.int64()), pa.array([zlib.compress(x.tobytes(), 1) for x in totals.values()], pa.binary())], names=["k", "counts"])
+
+
+def n_parts(size: int, percent: int) -> int:
+    """How many parts a set of this size is cut into: a power of two, twice the parts that are sent or more."""
+    return 1 << (2 * ((100 - percent) * size // percent + 1) - 1).bit_length()
+
+
+def part_hashes(u: np.ndarray, weights: np.ndarray, percent: int) -> np.ndarray:
+    """The hashes of the parts that a sorted set sends."""
+    size = len(u)
+    d = (100 - percent) * size // percent
+    mixed = textvec.mix(u, 5)
+    out = []
+    # the larger of two sets decides the number of parts: the smaller sends for its own and for the next, if in reach
+    for m in {n_parts(size, percent), n_parts(100 * size // percent, percent)}:
+        part = u >> np.uint64(65 - m.bit_length()) if m > 1 else np.zeros(size, np.uint64)
+        first = np.flatnonzero(np.concatenate([[True], part[1:] != part[:-1]]))
+        h = textvec.mix(np.add.reduceat(mixed, first) + textvec.mix(part[first] + np.uint64(m << 32), 6))
+        best = np.lexsort((h, np.add.reduceat(weights, first)))[::-1][: d + 1]
+        out.append(h[best])
+        if len(first) < d + 1:  # so many parts are empty that two sets may have no other part in common
+            empty = np.setdiff1d(np.arange(m, dtype=np.uint64), part[first])
+            out.append(textvec.mix(textvec.mix(empty + np.uint64(m << 32), 6)))
+    return np.concatenate(out)
+
+
+def _stars(h: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of (hash, document) rows: each hash with its smallest document, and edges from the others to it, once each."""
+    order = np.lexsort((doc, h))
+    h, doc = h[order], doc[order]
+    head = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]])) if len(h) else np.zeros(0, np.int64)
+    low = np.repeat(doc[head], np.diff(np.append(head, len(h))))
+    pairs = np.unique(np.stack([doc, low], 1)[doc != low], axis=0)
+    return h[head], doc[head], pairs[:, 0], pairs[:, 1]
+
+
+def _send(n: int, percent: int, counts):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[tuple[int, int]] = set()
-        table = counts.value
+        weights = counts.value
+        hashes: list[np.ndarray] = []
+        owners: list[np.ndarray] = []
+        held = 0
+
+        def flush() -> Iterator[pa.RecordBatch]:
+            h, doc, a, b = _stars(np.concatenate(hashes), np.concatenate(owners))
+            for k in range(0, len(h), 200_000):
+                yield pa.record_batch([pa.array(h[k : k + 200_000].view(np.int64)), pa.array(doc[k : k + 200_000]), pa.nulls(len(h[k : k + 200_000]), pa.int64())], names=["h", "a", "b"])
+            for k in range(0, len(a), 200_000):
+                yield pa.record_batch([pa.array(a[k : k + 200_000]), pa.array(a[k : k + 200_000]), pa.array(b[k : k + 200_000])], names=["h", "a", "b"])
+
         for batch in batches:
-            ids, out, owner = batch.column(0).to_pylist(), [], []
+            ids = batch.column(0).to_pylist()
             for row, u in textvec.text_shingle_sets(batch.column(1), n):
                 if not len(u) or ids[row] is None:
                     continue
-                print_ = (int(textvec.mix(u, 1).sum(dtype=np.uint64)), int(textvec.mix(u, 2).sum(dtype=np.uint64)))
-                if print_ in seen:
+                own = (int(textvec.mix(u, 1).sum(dtype=np.uint64)), int(textvec.mix(u, 2).sum(dtype=np.uint64)))
+                if own in seen:
                     continue
-                seen.add(print_)
-                most = len(u) - -(-percent * len(u) // 100) + 1
-                frequency = table[(u & np.uint64(SKETCH - 1)).astype(np.int64)]
-                # u is sorted by hash, so a stable sort by count breaks ties by hash
-                out.append(u[np.argsort(frequency, kind="stable")[:most]])
-                owner.append(np.full(most, ids[row], dtype=np.int64))
-            if out:
-                yield pa.record_batch([pa.array(np.concatenate(out).view(np.int64)), pa.array(np.concatenate(owner))], names=["shingle", "doc_id"])
+                seen.add(own)
+                h = part_hashes(u, weights[(u & np.uint64(SKETCH - 1)).astype(np.int64)], percent)
+                hashes.append(h)
+                owners.append(np.full(len(h), ids[row], np.int64))
+                held += len(h)
+            if held > 2_000_000:
+                yield from flush()
+                hashes, owners, held = [], [], 0
+        if held:
+            yield from flush()
 
-    return scan
+    return run
+
+
+def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows come sorted by h: a hash and a document (a row a task of the scan at most), or an edge (b is set)."""
+    left = None
+    for batch in batches:
+        h, a, b = (c.to_numpy(zero_copy_only=False) if k < 2 else c for k, c in enumerate(batch.columns))
+        edge = b.is_valid().to_numpy(zero_copy_only=False)
+        if edge.any():
+            yield pa.record_batch([pa.array(a[edge]), b.filter(pa.array(edge))], names=["a", "b"])
+        h, a = h[~edge], a[~edge]
+        if left is not None:
+            h, a = np.concatenate([left[0], h]), np.concatenate([left[1], a])
+        if not len(h):
+            continue
+        cut = int(np.searchsorted(h, h[-1]))
+        left = h[cut:], a[cut:]
+        _, _, x, y = _stars(h[:cut], a[:cut])
+        yield pa.record_batch([pa.array(x), pa.array(y)], names=["a", "b"])
+    if left is not None:
+        _, _, x, y = _stars(*left)
+        yield pa.record_batch([pa.array(x), pa.array(y)], names=["a", "b"])
 
 
 def _sets(n: int):
@@ -231,19 +315,21 @@ def jaccard_components(docs: DataFrame, n: int = 3, percent: int = 90, id_col: s
     """(doc_id, n_shingles, component_id) of every row of docs; see the module's docstring."""
     spark = docs.sparkSession
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    scanned = materialize(texts.mapInArrow(_scan(n), "kind byte, doc_id long, n long, fp1 long, fp2 long"), "shingle-sets")
+    scanned = materialize(texts.mapInArrow(_scan(n), "kind byte, doc_id long, n long, fp1 long, fp2 long, counts binary"), "shingle-sets")
     counts = np.zeros(SKETCH, dtype=np.int64)
-    for row in scanned.filter("kind = 1").groupBy("doc_id").agg(F.sum("n").alias("n")).toLocalIterator():
-        counts[row[0]] = row[1]
-    shared = spark.sparkContext.broadcast(counts)
-    sizes = scanned.filter("kind = 0").drop("kind")
+    # SKETCH numbers, whatever the corpus
+    pieces = scanned.filter("kind = 1").select(F.col("doc_id").alias("k"), "counts").repartition("k").mapInArrow(_sum_counts, "k long, counts binary")
+    for row in pieces.toLocalIterator():
+        counts[row["k"] * PIECE : (row["k"] + 1) * PIECE] = np.frombuffer(zlib.decompress(row["counts"]), np.int64)
+    rare = counts <= max(8, 4 * counts.sum() // SKETCH)
+    shared = spark.sparkContext.broadcast(np.where(rare, 16, 1).astype(np.int64))
+    sizes = scanned.filter("kind = 0").drop("kind", "counts")
     classes = sizes.filter("n > 0 and doc_id is not null").groupBy("fp1", "fp2").agg(F.min("doc_id").alias("rep"))
     owned = materialize(sizes.join(classes, ["fp1", "fp2"], "left").select("doc_id", "n", F.when(F.col("n") > 0, F.col("rep")).alias("rep")), "classes")
 
-    postings = materialize(texts.mapInArrow(_rare_first(n, percent, shared), "shingle long, doc_id long"), "postings")
-    held = postings.groupBy("shingle").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high").select("shingle", "low")
-    edges = postings.join(held, "shingle").filter("doc_id != low").select("doc_id", "low").distinct()
-    near = connected_components(edges, "doc_id", "low")
+    sent = texts.mapInArrow(_send(n, percent, shared), "h long, a long, b long")
+    edges = sent.repartition("h").sortWithinPartitions("h").mapInArrow(_meet, "a long, b long")
+    near = connected_components(edges, "a", "b")
 
     reps = owned.filter("rep is not null and doc_id is not null")
     members = near.join(reps, near.node == reps.doc_id).select(F.col("rep").alias("doc_id"), "component", "n").distinct()
