@@ -325,7 +325,7 @@ def jaccard_components(docs: DataFrame, n: int = 3, percent: int = 90, id_col: s
     shared = spark.sparkContext.broadcast(np.where(rare, 16, 1).astype(np.int64))
     sizes = scanned.filter("kind = 0").drop("kind", "counts")
     classes = sizes.filter("n > 0 and doc_id is not null").groupBy("fp1", "fp2").agg(F.min("doc_id").alias("rep"))
-    owned = materialize(sizes.join(classes, ["fp1", "fp2"], "left").select("doc_id", "n", F.when(F.col("n") > 0, F.col("rep")).alias("rep")), "classes")
+    owned = materialize(sizes.join(classes, ["fp1", "fp2"], "left").select("doc_id", "n", F.when((F.col("n") > 0) & F.col("doc_id").isNotNull(), F.col("rep")).alias("rep")), "classes")
 
     sent = texts.mapInArrow(_send(n, percent, shared), "h long, a long, b long")
     edges = sent.repartition("h").sortWithinPartitions("h").mapInArrow(_meet, "a long, b long")
