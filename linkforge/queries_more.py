@@ -324,21 +324,21 @@ def bit_functions(spark, d):
     )
 
 
-_AR = f"(select id, {O.gram_list('f0')} as a, {O.gram_list('f1')} as b from rec)"
+_AR = f"(select id, list_sort({O.gram_list('f0')}) as a, list_sort({O.gram_list('f1')}) as b from rec)"
 
 
 @query(REC + f"select id, len(list_filter(a, lambda x: x % 2 = 0))::bigint as even, coalesce(list_sum(a), 0)::bigint as total, len(list_distinct(a || b))::bigint as uni, len(list_intersect(a, b))::bigint as inter, list_min(a) as low, list_max(a) as high, coalesce(list_position(a, list_max(a)), 0)::bigint as at, array_to_string(a[1:2], ',') as two, coalesce(bool_and_, true) as all_small from (select *, list_bool_and(list_transform(a, lambda x: x < 700)) as bool_and_ from {_AR})")
 def array_functions(spark, d):
-    r = records(spark, d).select("id", G.gram_set("f0", 2, "AZ_").alias("a"), G.gram_set("f1", 2, "AZ_").alias("b"))
+    r = records(spark, d).select("id", F.array_sort(G.gram_set("f0", 2, "AZ_")).alias("a"), F.array_sort(G.gram_set("f1", 2, "AZ_")).alias("b"))
     return r.select(
         "id", F.size(F.filter("a", lambda x: x % 2 == 0)).cast("long").alias("even"), F.aggregate("a", F.lit(0).cast("long"), lambda s, x: s + x).alias("total"), F.size(F.array_union("a", "b")).cast("long").alias("uni"), F.size(F.array_intersect("a", "b")).cast("long").alias("inter"),
         F.array_min("a").alias("low"), F.array_max("a").alias("high"), F.coalesce(F.array_position("a", F.array_max("a")), F.lit(0).cast("long")).alias("at"), F.array_join(F.slice("a", 1, 2), ",").alias("two"), F.forall("a", lambda x: x < 700).alias("all_small"),
     )
 
 
-@query("select event_id, year(ts)::bigint as y, month(ts)::bigint as m, date_trunc('hour', ts)::timestamp as h, epoch(ts)::bigint as sec, (ts + interval 90 minute)::timestamp as later, datediff('day', date '2024-01-01', ts::date)::bigint as days from events")
+@query("select event_id, year(ts)::bigint as y, month(ts)::bigint as m, date_trunc('hour', ts)::timestamp as h, floor(epoch(ts))::bigint as sec, (ts + interval 90 minute)::timestamp as later, datediff('day', date '2024-01-01', ts::date)::bigint as days from events")
 def date_functions(spark, d):
-    return table(spark, d, "events").select("event_id", F.year("ts").cast("long").alias("y"), F.month("ts").cast("long").alias("m"), F.date_trunc("hour", "ts").alias("h"), F.unix_timestamp("ts").alias("sec"), (F.col("ts") + F.expr("interval 90 minutes")).alias("later"), F.datediff("ts", F.lit("2024-01-01").cast("date")).cast("long").alias("days"))
+    return table(spark, d, "events").select("event_id", F.year("ts").cast("long").alias("y"), F.month("ts").cast("long").alias("m"), F.date_trunc("hour", "ts").cast("timestamp_ntz").alias("h"), F.unix_timestamp("ts").alias("sec"), (F.col("ts") + F.expr("interval 90 minutes")).alias("later"), F.datediff("ts", F.lit("2024-01-01").cast("date")).cast("long").alias("days"))
 
 
 @query("select event_id, try_cast(json_extract_string(props, '$.k') as bigint) as k, json_valid(props) as ok from events")
@@ -430,7 +430,7 @@ _EV = "ev as (select e.event_id as id, e.ts, e.user_id, e.event_type, r.f0, r.f1
 
 
 def _events(spark, d):
-    return St.source(spark, "parquet", f"{d}/events.parq*", St.EVENTS if False else table(spark, d, "events").schema)
+    return St.source(spark, "parquet", f"{d}/events.parq*", table(spark, d, "events").schema)
 
 
 def _arrivals(spark, d, stream=True):
@@ -467,7 +467,7 @@ def _rate_sql(kind):
 
 
 for _kind in ("tumbling", "sliding", "session"):
-    query(_rate_sql(_kind), f"stream_{_kind}")(lambda spark, d, k=_kind: St.run(St.rates(_events(spark, d), k), "complete" if k != "session" else "complete", label=k))
+    query(_rate_sql(_kind), f"stream_{_kind}")(lambda spark, d, k=_kind: St.run(St.rates(_events(spark, d), k), "complete", label=k))
 
 
 @query("select count(*)::bigint as n from events")
@@ -480,7 +480,7 @@ def incremental_link(spark, d):
     return St.run(St.incremental_link(_arrivals(spark, d), VOTER, RECORD, 4), label="incremental")
 
 
-@query(O.with_(O.words_cte(), O.records_cte(), _EV) + ", q as (select id, f0 as key, epoch(ts)::bigint as t from ev) select x.id as id_a, y.id as id_b from q x join q y on x.key = y.key and y.t >= x.t and y.t <= x.t + 3600 and (x.t < y.t or x.id < y.id)")
+@query(O.with_(O.words_cte(), O.records_cte(), _EV) + ", q as (select id, f0 as key, floor(epoch(ts))::bigint as t from ev) select x.id as id_a, y.id as id_b from q x join q y on x.key = y.key and y.t >= x.t and y.t <= x.t + 3600 and (x.t < y.t or x.id < y.id)")
 def interval_pairs(spark, d):
     return St.interval_pairs(_arrivals(spark, d, False), "f0")
 
@@ -490,7 +490,7 @@ def asof_registration(spark, d):
     return St.asof(table(spark, d, "events").withColumnRenamed("event_id", "id"), "user_id")
 
 
-@query("select event_id, (count(*) over (partition by event_type order by epoch(ts)::bigint range between 86400 preceding and current row))::bigint as n from events")
+@query("select event_id, (count(*) over (partition by event_type order by floor(epoch(ts))::bigint range between 86400 preceding and current row))::bigint as n from events")
 def moving_rate(spark, d):
     w = Window.partitionBy("event_type").orderBy(F.unix_timestamp("ts")).rangeBetween(-86400, 0)
     return table(spark, d, "events").select("event_id", F.count(F.lit(1)).over(w).alias("n"))

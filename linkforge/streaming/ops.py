@@ -25,7 +25,9 @@ def source(spark: SparkSession, kind: str = "parquet", path: str | None = None,
     reader = spark.readStream.format(kind).options(**options)
     if kind in ("rate", "kafka"):
         return reader.load()
-    return reader.schema(schema).load(path)
+    stream = reader.schema(schema).load(path)
+    # watermarks need instants: a time without a zone is taken in the session's
+    return stream.withColumns({c: F.col(c).cast("timestamp") for c, t in stream.dtypes if t == "timestamp_ntz"})
 
 
 def run(stream: DataFrame, mode: str = "append", label: str = "stream", checkpoint: str | None = None, out: str | None = None) -> DataFrame:
@@ -71,7 +73,7 @@ def rates(stream: DataFrame, kind: str = "tumbling", by: str = "event_type", wat
     """Counts by tumbling (1 hour), sliding (2 hours each hour) or session (30 minutes' gap) windows."""
     w = {"tumbling": lambda: F.window("ts", "1 hour"), "sliding": lambda: F.window("ts", "2 hours", "1 hour"), "session": lambda: F.session_window("ts", "30 minutes")}[kind]()
     out = stream.withWatermark("ts", watermark).groupBy(w.alias("w"), by).agg(F.count(F.lit(1)).alias("n"))
-    return out.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), by, "n")
+    return out.select(F.col("w.start").cast("timestamp_ntz").alias("start"), F.col("w.end").cast("timestamp_ntz").alias("end"), by, "n")
 
 
 def incremental_link(stream: DataFrame, plan: SizePlan, block: BlockPlan, theta: int, ttl_ms: int = 3_600_000) -> DataFrame:
