@@ -1,8 +1,10 @@
 """Byte-level BPE encoding and decoding: each distinct word is encoded once in the whole job.
 
 1. A scan cuts texts into pre-tokens (see pieces.py) and numbers the distinct ones of its block of texts. The
-   positions stay as a compressed sequence of these numbers; the distinct pre-tokens go, in compressed
-   lists, to the bucket of their hash.
+   positions are a compressed sequence of these numbers; the distinct pre-tokens go, in compressed
+   lists, to the bucket of their hash. Sequences and lists are two scans, which number alike because a plan
+   without a shuffle gives the same rows in the same order each time; over any other plan the documents are
+   written first. A check sum a block, sent by both, stops the job should they ever differ.
 2. All lists of a bucket meet in one task, which encodes each distinct pre-token once and returns the ids in
    each list's order. Frequent words cost one entry a block, so no bucket is hot.
 3. Ids go back to their block, meet its sequences and are put in place by position.
@@ -18,6 +20,7 @@ tokens.
 from __future__ import annotations
 
 import hashlib
+import re
 import zlib
 from collections.abc import Callable, Iterator
 
@@ -30,8 +33,8 @@ from pyspark.sql import functions as F
 from linkforge.llm import pieces, textvec
 from linkforge.session import materialize
 
-#: A block of texts is closed at so many distinct pre-tokens; bounds the memory of a task.
-BLOCK_WORDS = 400_000
+#: A block of texts is closed at so many distinct pre-tokens, or so many in all; bounds the memory of a task.
+BLOCK_WORDS, BLOCK_PIECES = 400_000, 6_000_000
 
 _FRAME = "kind byte, block long, bucket int, doc_ids array<long>, n_pieces array<int>, packed binary, lists binary"
 
@@ -55,12 +58,13 @@ def _frames(rows: list[tuple]) -> pa.RecordBatch:
     return pa.record_batch([pa.array([r[k] for r in rows], t) for k, t in enumerate(types)], names=["kind", "block", "bucket", "doc_ids", "n_pieces", "packed", "lists"])
 
 
-def _cut(buckets: int):
+def _cut(buckets: int, sequences: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         block = TaskContext.get().partitionId() << 20
         index: dict[int, int] = {}
         words: list[bytes] = []
         hashes: list[int] = []
+        held = 0
 
         def lists() -> list[tuple]:
             where = np.array(hashes, np.uint64) % np.uint64(buckets)
@@ -71,17 +75,25 @@ def _cut(buckets: int):
                 members = order[ends[b] : ends[b + 1]]
                 if len(members):
                     own = [words[k] for k in members]
-                    out.append(_frame(1, block, b, [], [], _pack(members), _pack(np.array([len(w) for w in own])) + b"|" + zlib.compress(b"".join(own), 1)))
+                    out.append(_frame(0, block, b, [], [], _pack(members), _pack(np.array([len(w) for w in own])) + b"|" + zlib.compress(b"".join(own), 1)))
             return out
 
+        def close() -> Iterator[pa.RecordBatch]:
+            out = [] if sequences else lists()
+            for k in range(0, len(out), 256):
+                yield _frames(out[k : k + 256])
+            if words:
+                numbered = np.array(hashes, np.uint64) * (np.arange(len(hashes), dtype=np.uint64) * np.uint64(2) + np.uint64(1))
+                yield _frames([_frame(2, block, 0, [], [], int(numbered.sum(dtype=np.uint64)).to_bytes(8, "little"), b"")])
+
         for batch in batches:
             ids = batch.column(0).to_pylist()
             for at, to, data, offsets in textvec.slices(batch.column(1)):
-                if len(words) > BLOCK_WORDS:
-                    for k in range(0, len(out := lists()), 256):
-                        yield _frames(out[k : k + 256])
-                    block, index, words, hashes = block + 1, {}, [], []
+                if len(words) > BLOCK_WORDS or held > BLOCK_PIECES:
+                    yield from close()
+                    block, index, words, hashes, held = block + 1, {}, [], [], 0
                 starts, ends, first = pieces.covering_pieces(data, offsets)
+                held += len(starts)
                 unique, one, back = np.unique(textvec.span_hashes(data, starts, ends), return_index=True, return_inverse=True)
                 raw = data.tobytes()
                 keys = unique.tolist()
@@ -90,10 +102,10 @@ def _cut(buckets: int):
                         index[h] = len(words)
                         words.append(raw[starts[one[k]] : ends[one[k]]])
                         hashes.append(h)
-                where = np.fromiter((index[h] for h in keys), np.int64, len(keys))
-                yield _frames([_frame(0, block, 0, ids[at:to], np.diff(first).tolist(), _pack(where[back]), b"")])
-        for k in range(0, len(out := lists()), 256):
-            yield _frames(out[k : k + 256])
+                if sequences:
+                    where = np.fromiter((index[h] for h in keys), np.int64, len(keys))
+                    yield _frames([_frame(1, block, 0, ids[at:to], np.diff(first).tolist(), _pack(where[back]), b"")])
+        yield from close()
 
     return run
 
@@ -106,6 +118,9 @@ def _encode(path: str, pattern: str):
         for batch in batches:
             out = []
             for b, block, packed, lists in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
+                if not lists:  # a check sum: passed on
+                    out.append((block, 2, packed, b"", b""))
+                    continue
                 if b != bucket:
                     bucket, known = b, {}
                 d = zlib.decompressobj()
@@ -130,44 +145,42 @@ def _encode(path: str, pattern: str):
 
 
 def _assemble(then: Callable[[list, np.ndarray, np.ndarray], pa.RecordBatch]):
-    """Rows come by block, encoded lists (kind 0) before sequences (kind 1)."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        block, parts, flat, first, sizes = None, [], None, None, None
-        for batch in batches:
-            names = batch.schema.names
-            rows = [batch.column(k) for k in range(len(names))]
-            for k in range(batch.num_rows):
-                b, kind = rows[0][k].as_py(), rows[1][k].as_py()
-                if b != block:
-                    block, parts, flat = b, [], None
-                if kind == 0:
-                    parts.append((_unpack(rows[2][k].as_py()), _unpack(rows[3][k].as_py()), _unpack(rows[4][k].as_py())))
-                    continue
-                if flat is None:
-                    members = np.concatenate([p[0] for p in parts]) if parts else np.zeros(0, np.int64)
-                    counts = np.concatenate([p[1] for p in parts]) if parts else members
-                    flat = np.concatenate([p[2] for p in parts]).astype(np.int32) if parts else np.zeros(0, np.int32)
-                    first, sizes, parts = np.zeros(len(members), np.int64), np.zeros(len(members), np.int64), []
-                    first[members], sizes[members] = np.cumsum(counts) - counts, counts
-                ids, ends = pieces.ragged(flat, first, sizes, _unpack(rows[2][k].as_py()))
-                n = np.concatenate([[0], np.cumsum(rows[6][k].as_py())]).astype(np.int64)
-                yield then(rows[5][k].as_py(), ids, ends[n])
+    """Puts a block's ids in place: from its encoded lists and its sequences, each with a check sum (kind 2)."""
+
+    def run(lists: pa.Table, sequences: pa.Table) -> pa.Table:
+        flat, first, sizes = np.zeros(0, np.int32), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        parts, sums = [], set()
+        for kind, packed, counts, ids in zip(*(lists.column(c).to_pylist() for c in ("kind", "members", "counts", "ids")), strict=True):
+            if kind == 2:
+                sums.add(packed)
+            else:
+                parts.append((_unpack(packed), _unpack(counts), _unpack(ids)))
+        if parts:
+            members, counts, ids = (np.concatenate([p[k] for p in parts]) for k in range(3))
+            flat, first, sizes = ids.astype(np.int32), np.zeros(len(members), np.int64), np.zeros(len(members), np.int64)
+            first[members], sizes[members] = np.cumsum(counts) - counts, counts
+        rows = list(zip(*(sequences.column(c).to_pylist() for c in ("kind", "packed", "doc_ids", "n_pieces")), strict=True))
+        if sums ^ {r[1] for r in rows if r[0] == 2}:
+            raise RuntimeError("the documents' rows changed between two scans of one query; write them to a table first")
+        out = []
+        for kind, packed, doc_ids, n_pieces in rows:
+            if kind == 1:
+                ids, ends = pieces.ragged(flat, first, sizes, _unpack(packed))
+                out.append(then(doc_ids, ids, ends[np.concatenate([[0], np.cumsum(n_pieces)]).astype(np.int64)]))
+        return pa.Table.from_batches(out or [then([], np.zeros(0, np.int32), np.zeros(1, np.int64))])
 
     return run
 
 
-def _blocks(docs: DataFrame, path: str, pattern: str) -> DataFrame:
-    """Encoded lists and sequences, by block, in the order _assemble() takes."""
+def _assembled(docs: DataFrame, path: str, pattern: str, then, schema: str) -> DataFrame:
     buckets = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    frames = materialize(texts.mapInArrow(_cut(buckets), _FRAME), "pre-tokens")
-    lists = frames.filter("kind = 1").select("bucket", "block", "packed", "lists")
+    if re.search("Exchange|Sort|Python|Pandas|Arrow|Limit|Sample", texts._jdf.queryExecution().executedPlan().toString()):
+        texts = materialize(texts, "texts")
+    lists = texts.mapInArrow(_cut(buckets, False), _FRAME).select("bucket", "block", "packed", "lists")
     encoded = lists.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(_encode(path, pattern), "block long, kind byte, members binary, counts binary, ids binary")
-    none = F.lit(None).cast("binary")
-    sequences = frames.filter("kind = 0").select("block", F.lit(1).cast("byte").alias("kind"), F.col("packed").alias("members"), none.alias("counts"), none.alias("ids"), "doc_ids", "n_pieces")
-    both = encoded.withColumns({"doc_ids": F.lit(None).cast("array<long>"), "n_pieces": F.lit(None).cast("array<int>")}).unionByName(sequences)
-    return both.repartition("block").sortWithinPartitions("block", "kind")
+    sequences = texts.mapInArrow(_cut(buckets, True), _FRAME).select("block", "kind", "packed", "doc_ids", "n_pieces")
+    return encoded.groupBy("block").cogroup(sequences.groupBy("block")).applyInArrow(_assemble(then), schema)
 
 
 def _id_rows(doc_ids: list, ids: np.ndarray, ends: np.ndarray) -> pa.RecordBatch:
@@ -176,7 +189,7 @@ def _id_rows(doc_ids: list, ids: np.ndarray, ends: np.ndarray) -> pa.RecordBatch
 
 def encode(docs: DataFrame, path: str, pattern: str) -> DataFrame:
     """(doc_id, ids array<int>) of every row of docs."""
-    return _blocks(docs, path, pattern).mapInArrow(_assemble(_id_rows), "doc_id long, ids array<int>")
+    return _assembled(docs, path, pattern, _id_rows, "doc_id long, ids array<int>")
 
 
 def _join_bytes(table: pa.Array, ids: np.ndarray, ends: np.ndarray) -> tuple[bytes, np.ndarray]:
@@ -223,4 +236,4 @@ def _digest(path: str, with_ids: bool):
 def token_digest(docs: DataFrame, path: str, pattern: str, with_ids: bool = False) -> DataFrame:
     """(doc_id, n_tokens, ids_sha256, decoded_sha256, if asked for ids) of every row: encoded, decoded by the token-byte table, and hashed where they are."""
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
-    return _blocks(docs, path, pattern).mapInArrow(_assemble(_digest(path, with_ids)), schema)
+    return _assembled(docs, path, pattern, _digest(path, with_ids), schema)
