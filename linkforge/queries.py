@@ -506,24 +506,25 @@ def cumulative_pc(spark, d):
 # rule-aware blocking ---------------------------------------------------------------------------------------------
 
 _E1 = R.compile(rules.E1, VOTER)
-#: Wider keys for rules whose generator is one attribute: its width allows few values, so more bits are sampled.
-_WIDE = S.make_plan([5.72, 5.72, 19.87, 5.71], (12, 12, 20, 12))
-
-
-def _rule_query(name: str, rule: rules.Rule, plan=VOTER, **how):
+def _rule_query(name: str, rule: rules.Rule, plan=VOTER, sql: bool = True, **how):
+    """A rule whose generator is a single field meets about as many pairs as there are: DuckDB's DISTINCT over them is too slow
+    on whole tables, so those have no SQL here and are tested against brute force."""
     block = R.compile(rule, plan, **how)
     setup = O.with_(*O.pair_setup(plan, "PH"), O.candidates_cte(block))
     found = f", found as (select id_a, id_b from cand where {O.rule_sql(rule, plan)})"
-    query(setup + found + quality_sql(name, "PH"), f"{name}_quality")(lambda spark, d: X.rule_quality(spark, d, name, rule, plan, block))
+    query(setup + found + quality_sql(name, "PH") if sql else None, f"{name}_quality")(lambda spark, d: X.rule_quality(spark, d, name, rule, plan, block))
     return block, setup, found
 
 
 _b, _s, _f = _rule_query("rule_and", rules.E1)
 query(_s + "select count(*)::bigint as n, sum(id_a % 1000)::bigint as a, sum(id_b % 1000)::bigint as b from cand", "rule_and_candidates")(lambda spark, d: L.candidates(*X.vectors(spark, d, "PH")[:2], _E1).agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("id_a") % 1000).alias("a"), F.sum(F.col("id_b") % 1000).alias("b")))
 query(_s + _f + " select id_a, id_b from found", "rule_and_pairs")(lambda spark, d: L.classify(L.candidates(*X.vectors(spark, d, "PH")[:2], _E1), VOTER, rules.E1).filter("matched").select("id_a", "id_b"))
-_RULES = {"rule_or": (rules.E2, {"or_tables": "joint"}), "rule_or_independent": (rules.E2, {}), "rule_not": (rules.E3, {"not_mode": "blocking"}), "rule_not_verified": (rules.E3, {}), "rule_dnf": (rules.DNF, {}), "rule_cnf": (rules.CNF, {"or_tables": "joint"})}
+_RULES = {
+    "rule_or": (rules.E2, {"or_tables": "joint"}), "rule_or_independent": (rules.E2, {}), "rule_not": (rules.E3, {"not_mode": "blocking", "sql": False}),
+    "rule_not_verified": (rules.E3, {"sql": False}), "rule_dnf": (rules.DNF, {}), "rule_cnf": (rules.CNF, {"or_tables": "joint", "sql": False}),
+}
 for _name, (_rule, _how2) in _RULES.items():
-    _rule_query(_name, _rule, _WIDE, **_how2)
+    _rule_query(_name, _rule, **_how2)
 
 _RECORD_PH = R.record_plan(VOTER, theta=16)
 query(O.with_(*_PH, O.candidates_cte(_RECORD_PH)) + f", found as (select id_a, id_b from cand where {O.rule_sql(rules.E1, VOTER)})" + quality_sql("record_and", "PH"), "record_and_quality")(lambda spark, d: X.rule_quality(spark, d, "record_and", rules.E1, VOTER, _RECORD_PH))

@@ -1,3 +1,4 @@
+import pytest
 from pyspark.sql import functions as F
 
 from linkforge.functions import qgram
@@ -95,3 +96,24 @@ def test_block_join_has_no_python_and_broadcasts_masks_only(spark):
     a, (_, b, _) = frames(spark)
     plan = linkage.link(a, b, VOTER, rulelsh.record_plan(VOTER), rules.RecordWithin(4))._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan and "CartesianProduct" not in plan
+
+
+@pytest.mark.parametrize(("rule", "how"), [(rules.E1, {}), (rules.E2, {"or_tables": "joint"}), (rules.E2, {}), (rules.E3, {"not_mode": "blocking"}), (rules.E3, {}), (rules.DNF, {}), (rules.CNF, {"or_tables": "joint"})])
+def test_rule_blocking_is_what_the_masks_say(spark, rule, how):
+    a, (_, b, _) = frames(spark)
+    block = rulelsh.compile(rule, VOTER, **how)
+    va, vb = compact.embed(a, VOTER), compact.embed(b, VOTER)
+    left, right = ({r.id: (r.v0, r.v1) for r in v.collect()} for v in (va, vb))
+    meets = lambda x, y, s: any(all((p ^ q) & m == 0 for p, q, m in zip(x, y, t.words, strict=True)) for t in s)
+    want = {(i, j) for i, x in left.items() for j, y in right.items() if any(meets(x, y, g) for g in block.generators) and all(any(meets(x, y, g) for g in group) for group in block.required) and not any(meets(x, y, s) for s in block.forbidden)}
+    assert pairs(linkage.candidates(va, vb, block)) == want
+    near = lambda x, y, i: sum(((p ^ q) & m).bit_count() for p, q, m in zip(x, y, VOTER.attribute_mask(i), strict=True))
+
+    def holds(r, x, y):
+        if isinstance(r, rules.Within):
+            return near(x, y, r.attr) <= r.theta
+        if isinstance(r, rules.Not):
+            return not holds(r.part, x, y)
+        return (all if isinstance(r, rules.And) else any)(holds(p, x, y) for p in r.parts)
+
+    assert pairs(linkage.link(a, b, VOTER, block, rule)) == {(i, j) for i, j in want if holds(rule, left[i], right[j])}
