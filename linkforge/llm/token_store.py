@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from linkforge.llm import pieces, textvec
 from linkforge.session import shared_path
 
-SCHEMA = "doc_id long, file_no int, before long, ids array<int>"
+SCHEMA = "doc_id long, file_no int, before long, n_ids int, ids array<int>"
 ORC_OPTIONS = {"orc.bloom.filter.columns": "doc_id", "orc.bloom.filter.fpp": "0.01", "orc.row.index.stride": "10000", "orc.stripe.size": str(64 << 20), "compression": "zstd"}
 
 
@@ -43,8 +43,8 @@ def _encode(path: str, end_id: int):
                 out = np.insert(ids, cut[1:], end_id)
                 cut = cut + np.arange(n + 1)
                 yield pa.record_batch(
-                    [batch.column(0).slice(at, n), pa.array(np.full(n, number, np.int32)), pa.array(before + cut[:-1]), pa.ListArray.from_arrays(pa.array(cut.astype(np.int32)), pa.array(out.astype(np.int32)))],
-                    names=["doc_id", "file_no", "before", "ids"],
+                    [batch.column(0).slice(at, n), pa.array(np.full(n, number, np.int32)), pa.array(before + cut[:-1]), pa.array(np.diff(cut).astype(np.int32)), pa.ListArray.from_arrays(pa.array(cut.astype(np.int32)), pa.array(out.astype(np.int32)))],
+                    names=["doc_id", "file_no", "before", "n_ids", "ids"],
                 )
                 before += int(cut[-1])
 
@@ -52,7 +52,7 @@ def _encode(path: str, end_id: int):
 
 
 def encode_sorted(docs: DataFrame, path: str, end_id: int) -> DataFrame:
-    """(doc_id, file_no, before, ids) in ascending doc_id order; a partition is a file to be."""
+    """(doc_id, file_no, before, n_ids, ids) in ascending doc_id order; a partition is a file to be."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return texts.repartitionByRange("doc_id").sortWithinPartitions("doc_id").mapInArrow(_encode(path, end_id), SCHEMA)
 
@@ -62,13 +62,13 @@ def write_tokens(docs: DataFrame, out: str, path: str, end_id: int) -> None:
 
 
 def read_tokens(spark: SparkSession, path: str) -> DataFrame:
-    """(doc_id, file_no, before, ids) of written files; a filter on doc_id skips stripes by statistics and Bloom filters."""
+    """(doc_id, file_no, before, n_ids, ids) of written files; a filter on doc_id skips stripes by statistics and Bloom filters."""
     return spark.read.schema(SCHEMA).orc(path)
 
 
 def _checks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        ids = batch.column(3)
+        ids = batch.column(4)
         flat = ids.flatten().to_numpy(zero_copy_only=False).astype("<u4")
         ends = np.concatenate([[0], np.cumsum(ids.value_lengths().to_numpy(zero_copy_only=False))])
         view = memoryview(flat.tobytes())
@@ -80,7 +80,7 @@ def stored_digest(tokens: DataFrame) -> DataFrame:
     """(doc_id, start, n_tokens, ids_crc32) of rows that read_tokens() gives."""
     read = tokens.mapInArrow(_checks, "doc_id long, file_no int, before long, n_tokens long, ids_crc32 long")
     # a row a file, as many as were written: their running sum is taken here
-    totals = tokens.groupBy("file_no").agg(F.max(F.col("before") + F.size("ids")).alias("n")).orderBy("file_no").collect()
+    totals = tokens.groupBy("file_no").agg(F.max(F.col("before") + F.col("n_ids")).alias("n")).orderBy("file_no").collect()
     sums = np.concatenate([[0], np.cumsum([r["n"] for r in totals])]).tolist()
     begins = tokens.sparkSession.createDataFrame([(r["file_no"], s) for r, s in zip(totals, sums, strict=False)], "file_no int, begins long")
     return read.join(F.broadcast(begins), "file_no").select("doc_id", (F.col("begins") + F.col("before")).alias("start"), "n_tokens", "ids_crc32")
