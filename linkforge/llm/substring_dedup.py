@@ -158,7 +158,12 @@ def _slice(words: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             at, runs, packed = batch.column(2).to_pylist(), [], []
-            for k, w in enumerate(_words(batch.column(4))):
+            # a document's rows follow one another: its words are taken once
+            ids = batch.column(0).to_numpy(zero_copy_only=False)
+            new = np.concatenate([[True], ids[1:] != ids[:-1]]) if len(ids) else np.zeros(0, bool)
+            own = list(_words(batch.column(4).filter(pa.array(new))))
+            for k, which in enumerate((np.cumsum(new) - 1).tolist()):
+                w = own[which]
                 need = np.zeros(len(w) + 1, np.int64)
                 for a in at[k]:
                     need[max(0, a["pos"] - words)] += 1
@@ -176,13 +181,30 @@ def _shingle32(w: np.ndarray) -> np.ndarray:
     return textvec.shingles(w.astype(np.uint64), SHINGLE)
 
 
-def verify(x: np.ndarray, y: np.ndarray, anchors: list[tuple[int, int]], words: int, similarity: float = 0.8) -> list[tuple[int, int, int, int, float]]:
-    """Passages (start, end, other start, other end, Jaccard) of at least `words` words around anchors; x may have gaps, which hold 0."""
+def verify(x: np.ndarray, y: np.ndarray, anchors: list[tuple[int, int]], words: int, similarity: float = 0.8, held_by_y: np.ndarray | None = None) -> list[tuple[int, int, int, int, float]]:
+    """Passages (start, end, other start, other end, Jaccard) of at least `words` words around anchors; x may have gaps, which hold 0.
+
+    held_by_y are y's sorted shingles, if the caller has them.
+    """
     found: list[tuple[int, int, int, int, float]] = []
     width = words - SHINGLE + 1
+    if len(x) < words or len(y) < words:
+        return found
+    sy = np.sort(_shingle32(y)) if held_by_y is None else held_by_y
+    sx = _shingle32(x)
+    inside = sy[np.minimum(np.searchsorted(sy, sx), len(sy) - 1)] == sx
+    held = np.concatenate([[0], np.cumsum(inside)])
+    # how many shingles of the window that begins at each word are y's: bounds its similarity to any window of y
+    score = held[width:] - held[:-width]
+    least = 2 * width * similarity / (1 + similarity) - 1e-9
+    if not len(score) or score.max() < least:
+        return found
     for cx, cy in sorted(anchors):
         if any(a <= cx and cx + SHINGLE <= b for a, b, *_ in found):
             continue
+        near = score[max(0, cx - words + SHINGLE) : cx + 1]
+        if not len(near) or near.max() < least:
+            continue
         shift = cy - cx
         lo, hi = max(0, -shift), min(len(x), len(y) - shift)
         same = x[lo:hi] == y[lo + shift : hi + shift]
@@ -196,19 +218,9 @@ def verify(x: np.ndarray, y: np.ndarray, anchors: list[tuple[int, int]], words:
         if b - a >= words:
             found.append((lo + a, lo + b, lo + a + shift, lo + b + shift, 1.0))
             continue
-        # words differ near by: slide a window of the shortest passage over the anchor, and take the best
-        begin, end = max(0, cx - words + SHINGLE), min(len(x), cx + words)
-        if end - begin < words:
-            continue
-        sx = _shingle32(x[begin:end])
-        near = y[max(0, cy - words) : cy + words + SHINGLE]
-        held = np.concatenate([[0], np.cumsum(np.isin(sx, _shingle32(near)))])
-        score = held[width:] - held[:-width]
-        best = int(score.argmax())
-        if score[best] * 2 < 2 * width * similarity * 2 / (1 + similarity) - 1e-9:
-            continue
-        p = begin + best
-        sets = set(sx[best : best + width].tolist())
+        # words differ near by: take the best window of the shortest passage over the anchor
+        p = max(0, cx - words + SHINGLE) + int(near.argmax())
+        sets = set(sx[p : p + width].tolist())
         top = None
         for q in range(max(0, p + shift - SHINGLE), min(len(y) - words, p + shift + SHINGLE) + 1):
             other = set(_shingle32(y[q : q + words]).tolist())
@@ -225,21 +237,22 @@ _FOUND = "doc_id long, other_id long, start_word int, end_word int, other_start
 
 def _check(words: int, similarity: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known: tuple[int, np.ndarray] | None = None
+        known: tuple | None = None
         for batch in batches:
             out: list[tuple] = []
             text = batch.column(5)
             ids, others, anchors, runs, packed = (batch.column(k).to_pylist() for k in range(5))
             for k in range(batch.num_rows):
                 if known is None or known[0] != others[k]:
-                    known = others[k], next(_words(text.slice(k, 1)))
-                y = known[1]
+                    y = next(_words(text.slice(k, 1)))
+                    known = others[k], y, np.sort(_shingle32(y))
+                _, y, held = known
                 edge, w = runs[k], np.frombuffer(packed[k], np.uint32)
                 x, at = np.zeros(edge[-1] if edge else 0, np.uint32), 0
                 for a, b in zip(edge[::2], edge[1::2], strict=True):
                     x[a:b] = w[at : at + b - a]
                     at += b - a
-                out += [(ids[k], others[k], *p) for p in verify(x, y, [(a["pos"], a["other_pos"]) for a in anchors[k]], words, similarity)]
+                out += [(ids[k], others[k], *p) for p in verify(x, y, [(a["pos"], a["other_pos"]) for a in anchors[k]], words, similarity, held)]
             yield pa.record_batch([pa.array([r[c] for r in out], t) for c, t in enumerate([pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.float64()])], names=[x.split()[0] for x in _FOUND.split(", ")])
 
     return run
