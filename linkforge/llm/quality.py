@@ -110,8 +110,13 @@ def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "tex
 
 
 def keep_good(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
-    """The rows of docs that are kept, with their own columns."""
-    return judge(docs.select(F.struct("*").alias("_row"), F.col("text")), rules).filter("kept").select("_row.*")
+    """The rows of docs that are kept, with their own columns.
+
+    A filter on kept would be pushed below the projections, each use of a measure spelt out anew until the plan is past
+    optimizing. It isn't pushed through a projection that numbers its rows, so the filter asks for the number too.
+    """
+    judged = judge(docs.select(F.struct("*").alias("_row"), F.col("text")), rules).select("_row", "kept")
+    return judged.withColumn("_number", F.monotonically_increasing_id()).filter(F.col("kept") & (F.col("_number") >= 0)).select("_row.*")
 
 
 def duckdb_sql(rules: tuple[Rule, ...] = RULES, kept_only: bool = False) -> str:
