@@ -7,13 +7,16 @@ visited, about 2 n / width of them. Two documents that share a passage share the
 function, so both have a window of that signature around it.
 
 The plan:
-1. A scan gives the windows of its documents. Windows of one signature within a task are joined there to the
-   smallest and the largest document of the task, and only these two travel; a signature that a third of the
-   documents share travels twice a task at most.
-2. One shuffle by signature joins the travelling windows in the same way. The pairs form stars, never all pairs.
-3. The pairs of two documents are put together over all hash functions, and their anchors (places of equal
-   signatures) are verified: the passages around them are extended word by word, and where words differ, by
-   windows of the shortest passage's width whose shingle sets have a Jaccard similarity of at least 0.8.
+1. A scan gives the windows of its documents, with a hash of the words around each (its context: all that a shortest
+   passage over the place can reach). Windows of one signature and context within a task are joined there to one another
+   as a star, and those that stand for the context travel.
+2. One shuffle by signature joins the travelling windows in the same way. Exact copies form stars, never all pairs.
+3. Signatures with several contexts are resolved: the words around one place of each are brought together by signature,
+   and every two contexts are linked, by a path of verified pairs, or rejected. Contexts that hold too many shingles no
+   other one has are dropped before any is compared, and linked ones aren't compared again.
+4. The pairs of two documents are put together over all hash functions, and their anchors (places of equal
+   signatures) are verified on the whole texts: the passages around them are extended word by word, and where words
+   differ, by windows of the shortest passage's width whose shingle sets have a Jaccard similarity of at least 0.8.
 
 The result has a row a verified passage pair, (doc_id, other_id) with word positions in both.
 
@@ -38,44 +41,53 @@ SHINGLE = 5
 
 
 def compact_windows(h: np.ndarray, width: int) -> list[int]:
-    """Places of the smallest hash of every Cartesian tree node at least `width` wide, one a run of equal smallest hashes."""
+    """Places of the smallest hash of every Cartesian tree node at least `width` wide. Of equal smallest hashes each place that is the
+    first one of some range of `width` in the node is among them."""
     out: list[int] = []
-    stack = [(0, len(h), None)] if len(h) >= width else []
+    stack = [(0, len(h))] if len(h) >= width else []
     while stack:
-        a, b, above = stack.pop()
+        a, b = stack.pop()
         part = h[a:b]
-        c = int(part.argmin())
-        low = part[c]
-        if above is not None and low == above:
-            # the same signature as the node above: split at all its places at once
-            cuts = [a - 1, *(np.flatnonzero(part == low) + a).tolist(), b]
-            stack += [(x + 1, y, low) for x, y in zip(cuts[:-1], cuts[1:], strict=True) if y - x - 1 >= width]
-            continue
-        out.append(a + c)
-        if c >= width:
-            stack.append((a, a + c, low))
-        if b - a - c - 1 >= width:
-            stack.append((a + c + 1, b, low))
+        cuts = [a - 1, *(np.flatnonzero(part == part.min()) + a).tolist(), b]
+        out += [c for above, c in zip(cuts[:-2], cuts[1:-1], strict=True) if b - above - 1 >= width]
+        stack += [(x + 1, y) for x, y in zip(cuts[:-1], cuts[1:], strict=True) if y - x - 1 >= width]
     return out
 
 
-def _stars(v: np.ndarray, doc: np.ndarray, pos: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Of windows sorted by (signature, document): which are a signature's first or last document's, and row pairs that join the others to these."""
+def _contexts(h: np.ndarray, places: np.ndarray, words: int) -> np.ndarray:
+    """A hash of the words around each place that any window of `words` words over its shingle can reach, cut at the text's ends."""
+    start, end = np.maximum(places - words, 0), np.minimum(places + SHINGLE + words, len(h))
+    sums = np.zeros(len(h) + 1, np.uint64)
+    np.cumsum(h * textvec._power_table("up", textvec._BASE, len(h)), out=sums[1:])
+    total = (sums[end] - sums[start]) * textvec._power_table("down", textvec._INVERSE, len(h) + 1)[start]
+    return textvec.mix(total ^ ((places - start).astype(np.uint64) << np.uint64(48)) ^ ((end - places).astype(np.uint64) << np.uint64(32)))
+
+
+def _stars(v: np.ndarray, c: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of windows sorted by (signature, context, document): rows that stand for their context, and row pairs of equal contexts.
+
+    Each row is joined to the first document of its context, those of the first document itself to the last. A context of one
+    document is stood for by all its places, another by the first place of its first and of its last document.
+    """
     n = len(v)
-    first = np.concatenate([[True], v[1:] != v[:-1]]) if n else np.zeros(0, bool)
+    rows = np.arange(n)
+    if not n:
+        return rows, rows, rows
+    first = np.concatenate([[True], (v[1:] != v[:-1]) | (c[1:] != c[:-1])])
     group = np.cumsum(first) - 1
     head = np.flatnonzero(first)
     tail = np.append(head[1:], n) - 1
-    lo, hi = head[group], tail[group]
-    rows = np.arange(n)
-    to_lo = doc != doc[lo]
-    to_hi = (doc != doc[hi]) & to_lo
-    pairs = np.concatenate([rows[to_lo], rows[to_hi]]), np.concatenate([lo[to_lo], hi[to_hi]])
-    travel = np.unique(np.concatenate([head, tail[doc[tail] != doc[head]]])) if n else rows
-    return travel, *pairs
+    new = first | np.concatenate([[True], doc[1:] != doc[:-1]])
+    own = np.maximum.accumulate(np.where(new, rows, 0))  # the first row of each row's document in its context
+    lo, hi = head[group], own[tail][group]
+    one = doc[lo] == doc[hi]
+    to = np.where(doc == doc[lo], hi, lo)
+    pairs = ~one & (rows != lo)
+    return rows[one | (rows == lo) | (rows == hi)], rows[pairs], to[pairs]
 
 
 _PAIRS = "doc_id long, pos int, other_id long, other_pos int"
+_WINDOWS = f"kind byte, v long, c long, {_PAIRS}"
 
 
 def _pair_batch(doc: np.ndarray, pos: np.ndarray, i: np.ndarray, j: np.ndarray) -> list[pa.Array]:
@@ -85,25 +97,26 @@ def _pair_batch(doc: np.ndarray, pos: np.ndarray, i: np.ndarray, j: np.ndarray)
 def _scan(k: int, words: int):
     width = words - SHINGLE + 1
 
-    def flush(vs: list, docs: list, poss: list) -> Iterator[pa.RecordBatch]:
+    def flush(vs: list, cs: list, docs: list, poss: list) -> Iterator[pa.RecordBatch]:
         if not vs:
             return
-        v, doc, pos = np.concatenate(vs), np.concatenate(docs), np.concatenate(poss)
-        order = np.lexsort((pos, doc, v))
-        v, doc, pos = v[order], doc[order], pos[order]
-        travel, i, j = _stars(v, doc, pos)
+        v, c, doc, pos = np.concatenate(vs).view(np.int64), np.concatenate(cs).view(np.int64), np.concatenate(docs), np.concatenate(poss)
+        order = np.lexsort((pos, doc, c, v))
+        v, c, doc, pos = v[order], c[order], doc[order], pos[order]
+        travel, i, j = _stars(v, c, doc)
         for kind, left, right in ((0, travel, travel), (1, i, j)):
             for a in range(0, len(left), 200_000):
                 x, y = left[a : a + 200_000], right[a : a + 200_000]
-                yield pa.record_batch([pa.array(np.full(len(x), kind, np.int8)), pa.array(v[x].view(np.int64)), *_pair_batch(doc, pos, x, y)], names=["kind", "v", "doc_id", "pos", "other_id", "other_pos"])
+                yield pa.record_batch([pa.array(np.full(len(x), kind, np.int8)), pa.array(v[x]), pa.array(c[x]), *_pair_batch(doc, pos, x, y)], names=["kind", "v", "c", "doc_id", "pos", "other_id", "other_pos"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        vs, docs, poss, held = [], [], [], 0
+        vs, cs, docs, poss, held = [], [], [], [], 0
         for batch in batches:
             ids = batch.column(0).to_pylist()
             for at, to, data, offsets in textvec.slices(batch.column(1)):
                 starts, ends, first = textvec.word_spans(data, offsets, textvec.NOT_SPACE)
-                s = textvec.shingles(textvec.span_hashes(data, starts, ends, lower=True), SHINGLE)
+                w = textvec.span_hashes(data, starts, ends, lower=True)
+                s = textvec.shingles(w, SHINGLE)
                 for j in range(k):
                     h = textvec.mix(s, 100 + j)
                     for d in range(at, to):
@@ -113,21 +126,21 @@ def _scan(k: int, words: int):
                         part = h[a : b - SHINGLE + 1]
                         places = np.array(compact_windows(part, width))
                         vs.append(part[places])
+                        cs.append(_contexts(w[a:b], places, words))
                         docs.append(np.full(len(places), ids[d], np.int64))
                         poss.append(places)
                         held += len(places)
             if held > 2_000_000:
-                yield from flush(vs, docs, poss)
-                vs, docs, poss, held = [], [], [], 0
-        yield from flush(vs, docs, poss)
+                yield from flush(vs, cs, docs, poss)
+                vs, cs, docs, poss, held = [], [], [], [], 0
+        yield from flush(vs, cs, docs, poss)
 
     return run
 
 
-def _join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Joins windows that come sorted by (v, doc_id). A signature has two rows a task of the scan at most; what is held is one signature's."""
-    names = ["doc_id", "pos", "other_id", "other_pos"]
-    left: list[np.ndarray] | None = None
+def _whole_signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[list]:
+    """The columns of rows that come sorted by their first one, in runs that hold all rows of their signatures."""
+    left: list | None = None
     for batch in batches:
         cols = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
         if left is not None:
@@ -136,12 +149,115 @@ def _join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             continue
         cut = int(np.searchsorted(cols[0], cols[0][-1]))
         left = [c[cut:] for c in cols]
-        v, doc, pos = (c[:cut] for c in cols)
-        _, i, j = _stars(v, doc, pos)
-        yield pa.record_batch(_pair_batch(doc, pos, i, j), names=names)
+        if cut:
+            yield [c[:cut] for c in cols]
     if left is not None:
-        _, i, j = _stars(*left)
-        yield pa.record_batch(_pair_batch(left[1], left[2], i, j), names=names)
+        yield left
+
+
+def _join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Joins windows that come sorted by (v, c, doc_id): pairs of equal contexts (kind 1), and the rows that stand for the contexts of
+    a signature that has several (kind 2)."""
+    names = ["kind", "v", "c", "doc_id", "pos", "other_id", "other_pos"]
+    for v, c, doc, pos in _whole_signatures(batches):
+        stand, i, j = _stars(v, c, doc)
+        sv, sc = v[stand], c[stand]
+        start = np.concatenate([[True], sv[1:] != sv[:-1]])
+        group = np.cumsum(start) - 1
+        several = np.zeros(len(np.flatnonzero(start)), bool)
+        several[group[1:][(sv[1:] == sv[:-1]) & (sc[1:] != sc[:-1])]] = True
+        stand = stand[several[group]]
+        for kind, left, right in ((1, i, j), (2, stand, stand)):
+            for a in range(0, len(left), 200_000):
+                x, y = left[a : a + 200_000], right[a : a + 200_000]
+                yield pa.record_batch([pa.array(np.full(len(x), kind, np.int8)), pa.array(v[x]), pa.array(c[x]), *_pair_batch(doc, pos, x, y)], names=names)
+
+
+def _around(words: int):
+    """The words around each place of a document."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids, at = batch.column(0).to_pylist(), batch.column(1).to_pylist()
+            out: list[tuple] = []
+            for doc, places, w in zip(ids, at, _words(batch.column(2)), strict=True):
+                for p in places:
+                    start = max(0, p["pos"] - words)
+                    out.append((p["v"], p["c"], doc, p["pos"], p["pos"] - start, w[start : p["pos"] + SHINGLE + words].tobytes()))
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()]
+            for a in range(0, len(out), 20_000):
+                yield pa.record_batch([pa.array([r[k] for r in out[a : a + 20_000]], t) for k, t in enumerate(kinds)], names=[x.split()[0] for x in _AROUND.split(", ")])
+
+    return run
+
+
+_AROUND = "v long, c long, doc_id long, pos int, anchor int, words binary"
+
+
+def link_contexts(texts: list[np.ndarray], anchors: list[int], docs: list[set], words: int, similarity: float) -> list[tuple[int, int]]:
+    """Pairs of contexts of one signature that share a verified passage over it: any two that do are joined by a path of pairs.
+
+    A context whose windows all hold too many shingles that no other context has is dropped first; two that are joined already are
+    not compared.
+    """
+    width = words - SHINGLE + 1
+    if len(texts) == 2:
+        return [(0, 1)] if len(docs[0] | docs[1]) > 1 and verify(texts[0], texts[1], [(anchors[0], anchors[1])], words, similarity) else []
+    alive = list(range(len(texts)))
+    own = [_shingle32(t) for t in texts]
+    while len(alive) > 1:
+        value, count = np.unique(np.concatenate([np.unique(own[k]) for k in alive]), return_counts=True)
+        shared = value[count > 1]
+        keep = [k for k in alive if len(_possible(own[k], shared, anchors[k], width, similarity, 0))]
+        if len(keep) == len(alive):
+            break
+        alive = keep
+    if len(alive) < 2:
+        return []
+    component = np.arange(len(texts))
+    members = np.array(alive)
+    flat, owner = np.concatenate([own[k] for k in alive]), np.repeat(np.arange(len(alive)), [len(own[k]) for k in alive])
+    order = np.argsort(flat, kind="stable")
+    flat, owner = flat[order], owner[order]
+    found: list[tuple[int, int]] = []
+    for n, k in enumerate(alive[:-1]):
+        apart = component[members[n + 1 :]] != component[k]
+        if apart.sum() > 20:
+            # how many of this context's shingles each later one has, against the smallest set that a window of it can be, less what it may miss
+            u = np.unique(own[k])
+            hits = np.zeros(len(alive), np.int64)
+            for x, y in zip(np.searchsorted(flat, u, "left").tolist(), np.searchsorted(flat, u, "right").tolist(), strict=True):
+                hits[owner[x:y]] += 1
+            apart &= hits[n + 1 :] >= similarity * _fewest(own[k], width) - 1e-9
+        for other in members[n + 1 :][apart].tolist():
+            if component[k] != component[other] and len(docs[k] | docs[other]) > 1 and verify(texts[k], texts[other], [(anchors[k], anchors[other])], words, similarity):
+                found.append((k, other))
+                component[component == component[other]] = component[k]
+    return found
+
+
+def _resolve(words: int, similarity: float):
+    """Pairs of places by the contexts around them, of rows that come sorted by (v, c, doc_id, pos)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for v, c, doc, pos, anchor, packed in _whole_signatures(batches):
+            edge = np.flatnonzero(np.concatenate([[True], v[1:] != v[:-1], [True]]))
+            out: list[tuple] = []
+            for a, b in zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True):
+                starts = (np.flatnonzero(np.concatenate([[True], c[a + 1 : b] != c[a : b - 1]])) + a).tolist()
+                rows = [list(range(x, y)) for x, y in zip(starts, [*starts[1:], b], strict=True)]
+                texts = [np.frombuffer(packed[x], np.uint32) for x in starts]
+                docs = [set(doc[r].tolist()) for r in rows]
+                for x, y in link_contexts(texts, [int(anchor[k]) for k in starts], docs, words, similarity):
+                    for i in rows[x]:
+                        j = next((j for j in rows[y] if doc[j] != doc[i]), None)
+                        out += [] if j is None else [(doc[i], pos[i], doc[j], pos[j])]
+                    for j in rows[y]:
+                        i = next((i for i in rows[x] if doc[i] != doc[j]), None)
+                        out += [] if i is None else [(doc[i], pos[i], doc[j], pos[j])]
+            yield pa.record_batch([pa.array([r[k] for r in out], t) for k, t in enumerate([pa.int64(), pa.int32(), pa.int64(), pa.int32()])], names=["doc_id", "pos", "other_id", "other_pos"])
+
+    return run
 
 
 def _words(text: pa.Array) -> Iterator[np.ndarray]:
@@ -152,58 +268,64 @@ def _words(text: pa.Array) -> Iterator[np.ndarray]:
             yield h[first[k] : first[k + 1]]
 
 
-def _slice(words: int):
-    """The words around a document's anchors, as (start, length) runs and the 32-bit hashes in them."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            at, runs, packed = batch.column(2).to_pylist(), [], []
-            # a document's rows follow one another: its words are taken once
-            ids = batch.column(0).to_numpy(zero_copy_only=False)
-            new = np.concatenate([[True], ids[1:] != ids[:-1]]) if len(ids) else np.zeros(0, bool)
-            own = list(_words(batch.column(4).filter(pa.array(new))))
-            for k, which in enumerate((np.cumsum(new) - 1).tolist()):
-                w = own[which]
-                need = np.zeros(len(w) + 1, np.int64)
-                for a in at[k]:
-                    need[max(0, a["pos"] - words)] += 1
-                    need[min(len(w), a["pos"] + words + SHINGLE)] -= 1
-                inside = np.cumsum(need[:-1]) > 0
-                edge = np.flatnonzero(np.diff(np.concatenate([[False], inside, [False]]).astype(np.int8)))
-                runs.append(edge.tolist())
-                packed.append(w[inside].tobytes())
-            yield pa.record_batch([*batch.columns[:3], pa.array(runs, pa.list_(pa.int32())), pa.array(packed, pa.binary())], names=["doc_id", "other_id", "anchors", "runs", "words"])
-
-    return run
+def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The 32-bit hashes of a document's words beside its anchors."""
+    for batch in batches:
+        # a document's rows follow one another: its words are taken once
+        ids = batch.column(0).to_numpy(zero_copy_only=False)
+        new = np.concatenate([[True], ids[1:] != ids[:-1]]) if len(ids) else np.zeros(0, bool)
+        own = [w.tobytes() for w in _words(batch.column(3).filter(pa.array(new)))]
+        yield pa.record_batch([*batch.columns[:3], pa.array([own[k] for k in (np.cumsum(new) - 1).tolist()], pa.binary())], names=["doc_id", "other_id", "anchors", "words"])
 
 
 def _shingle32(w: np.ndarray) -> np.ndarray:
     return textvec.shingles(w.astype(np.uint64), SHINGLE)
 
 
-def verify(x: np.ndarray, y: np.ndarray, anchors: list[tuple[int, int]], words: int, similarity: float = 0.8, held_by_y: np.ndarray | None = None) -> list[tuple[int, int, int, int, float]]:
-    """Passages (start, end, other start, other end, Jaccard) of at least `words` words around anchors; x may have gaps, which hold 0.
+def _before(s: np.ndarray) -> np.ndarray:
+    """The place of each value's last occurrence before, -1 for none."""
+    order = np.argsort(s, kind="stable")
+    out = np.full(len(s), -1)
+    again = s[order[1:]] == s[order[:-1]]
+    out[order[1:][again]] = order[:-1][again]
+    return out
 
-    held_by_y are y's sorted shingles, if the caller has them.
-    """
+
+def _fewest(s: np.ndarray, width: int) -> int:
+    """The fewest distinct shingles that a window of `width` has."""
+    before = _before(s)
+    if before.max(initial=-1) < 0 or len(s) < width:
+        return min(width, len(s))
+    return int((np.lib.stride_tricks.sliding_window_view(before, width) < np.arange(len(s) - width + 1)[:, None]).sum(1).min())
+
+
+def _possible(s: np.ndarray, others: np.ndarray, at: int, width: int, similarity: float, fewest: int) -> np.ndarray:
+    """Starts of the windows over the shingle at a place that can be similar to a window of `fewest` or more distinct shingles out of
+    others (sorted), those that hold most of these first."""
+    first, last = max(0, at - width + 1), min(at, len(s) - width)
+    if last < first or not len(others):
+        return np.zeros(0, np.int64)
+    part = s[first : last + width]
+    inside = others[np.minimum(np.searchsorted(others, part), len(others) - 1)] == part
+    if inside.sum() < similarity * width and len(np.unique(part)) == len(part):
+        return np.zeros(0, np.int64)
+    before = _before(part)
+    distinct = np.lib.stride_tricks.sliding_window_view(before, width) < np.arange(last - first + 1)[:, None]
+    have = (distinct & np.lib.stride_tricks.sliding_window_view(inside, width)).sum(1)
+    total = distinct.sum(1)
+    good = np.flatnonzero(have >= np.maximum(similarity * total, similarity / (1 + similarity) * (total + fewest)) - 1e-9)
+    return first + good[np.argsort(-have[good], kind="stable")]
+
+
+def verify(x: np.ndarray, y: np.ndarray, anchors: list[tuple[int, int]], words: int, similarity: float = 0.8) -> list[tuple[int, int, int, int, float]]:
+    """Passages (start, end, other start, other end, Jaccard) of at least `words` words around anchors."""
     found: list[tuple[int, int, int, int, float]] = []
     width = words - SHINGLE + 1
     if len(x) < words or len(y) < words:
         return found
-    sy = np.sort(_shingle32(y)) if held_by_y is None else held_by_y
-    sx = _shingle32(x)
-    inside = sy[np.minimum(np.searchsorted(sy, sx), len(sy) - 1)] == sx
-    held = np.concatenate([[0], np.cumsum(inside)])
-    # how many shingles of the window that begins at each word are y's: bounds its similarity to any window of y
-    score = held[width:] - held[:-width]
-    least = 2 * width * similarity / (1 + similarity) - 1e-9
-    if not len(score) or score.max() < least:
-        return found
+    sx, sy = _shingle32(x), _shingle32(y)
     for cx, cy in sorted(anchors):
-        if any(a <= cx and cx + SHINGLE <= b for a, b, *_ in found):
-            continue
-        near = score[max(0, cx - words + SHINGLE) : cx + 1]
-        if not len(near) or near.max() < least:
+        if any(a <= cx and cx + SHINGLE <= b and c <= cy and cy + SHINGLE <= d for a, b, c, d, _ in found):
             continue
         shift = cy - cx
         lo, hi = max(0, -shift), min(len(x), len(y) - shift)
@@ -218,17 +340,20 @@ def verify(x: np.ndarray, y: np.ndarray, anchors: list[tuple[int, int]], words:
         if b - a >= words:
             found.append((lo + a, lo + b, lo + a + shift, lo + b + shift, 1.0))
             continue
-        # words differ near by: take the best window of the shortest passage over the anchor
-        p = max(0, cx - words + SHINGLE) + int(near.argmax())
-        sets = set(sx[p : p + width].tolist())
-        top = None
-        for q in range(max(0, p + shift - SHINGLE), min(len(y) - words, p + shift + SHINGLE) + 1):
-            other = set(_shingle32(y[q : q + words]).tolist())
-            j = len(sets & other) / len(sets | other)
-            if top is None or j > top[1]:
-                top = (q, j)
-        if top and top[1] >= similarity:
-            found.append((p, p + words, top[0], top[0] + words, top[1]))
+        # words differ near by: windows of the shortest passage over the anchor, against y near the anchor
+        near = sy[max(0, cy - width + 1 - SHINGLE) : cy + width + SHINGLE]
+        best = None
+        for p in _possible(sx, np.sort(near), cx, width, similarity, _fewest(near, width)).tolist():
+            sets = set(sx[p : p + width].tolist())
+            for q in range(max(0, p + shift - SHINGLE), min(len(sy) - width, p + shift + SHINGLE) + 1):
+                other = set(sy[q : q + width].tolist())
+                j = len(sets & other) / len(sets | other)
+                if j >= similarity and (best is None or j > best[4]):
+                    best = p, p + words, q, q + words, j
+            if best:
+                break
+        if best:
+            found.append(best)
     return sorted(set(found))
 
 
@@ -240,19 +365,13 @@ def _check(words: int, similarity: float):
         known: tuple | None = None
         for batch in batches:
             out: list[tuple] = []
-            text = batch.column(5)
-            ids, others, anchors, runs, packed = (batch.column(k).to_pylist() for k in range(5))
+            text = batch.column(4)
+            ids, others, anchors, packed = (batch.column(k).to_pylist() for k in range(4))
             for k in range(batch.num_rows):
                 if known is None or known[0] != others[k]:
-                    y = next(_words(text.slice(k, 1)))
-                    known = others[k], y, np.sort(_shingle32(y))
-                _, y, held = known
-                edge, w = runs[k], np.frombuffer(packed[k], np.uint32)
-                x, at = np.zeros(edge[-1] if edge else 0, np.uint32), 0
-                for a, b in zip(edge[::2], edge[1::2], strict=True):
-                    x[a:b] = w[at : at + b - a]
-                    at += b - a
-                out += [(ids[k], others[k], *p) for p in verify(x, y, [(a["pos"], a["other_pos"]) for a in anchors[k]], words, similarity, held)]
+                    known = others[k], next(_words(text.slice(k, 1)))
+                x = np.frombuffer(packed[k], np.uint32)
+                out += [(ids[k], others[k], *p) for p in verify(x, known[1], [(a["pos"], a["other_pos"]) for a in anchors[k]], words, similarity)]
             yield pa.record_batch([pa.array([r[c] for r in out], t) for c, t in enumerate([pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.float64()])], names=[x.split()[0] for x in _FOUND.split(", ")])
 
     return run
@@ -261,16 +380,19 @@ def _check(words: int, similarity: float):
 def shared_passages(docs: DataFrame, words: int = 50, hashes: int = 3, similarity: float = 0.8) -> DataFrame:
     """(doc_id, other_id, start_word, end_word, other_start, other_end, jaccard) of verified passages of at least `words` words."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    windows = materialize(texts.mapInArrow(_scan(hashes, words), f"kind byte, v long, {_PAIRS}"), "windows")
-    travelling = windows.filter("kind = 0").select("v", "doc_id", "pos")
-    met = travelling.repartition("v").sortWithinPartitions("v", "doc_id", "pos").mapInArrow(_join, _PAIRS)
-    pairs = met.unionByName(windows.filter("kind = 1").select("doc_id", "pos", "other_id", "other_pos"))
-    anchored = materialize(pairs.groupBy("doc_id", "other_id").agg(F.collect_set(F.struct("pos", "other_pos")).alias("anchors")), "anchors")
     bodies = texts.filter("doc_id is not null and text is not null")
-    left = bodies.join(anchored.hint("shuffle_hash"), "doc_id").select("doc_id", "other_id", "anchors", F.lit(0).alias("pad"), "text")
-    cut = left.mapInArrow(_slice(words), "doc_id long, other_id long, anchors array<struct<pos:int,other_pos:int>>, runs array<int>, words binary")
+    windows = materialize(texts.mapInArrow(_scan(hashes, words), _WINDOWS), "windows")
+    travelling = windows.filter("kind = 0").select("v", "c", "doc_id", "pos")
+    met = materialize(travelling.repartition("v").sortWithinPartitions("v", "c", "doc_id", "pos").mapInArrow(_join, _WINDOWS), "met")
+    places = met.filter("kind = 2").groupBy("doc_id").agg(F.collect_list(F.struct("v", "c", "pos")).alias("places"))
+    around = bodies.join(places.hint("shuffle_hash"), "doc_id").select("doc_id", "places", "text").mapInArrow(_around(words), _AROUND)
+    similar = around.repartition("v").sortWithinPartitions("v", "c", "doc_id", "pos").mapInArrow(_resolve(words, similarity), _PAIRS)
+    equal = windows.unionByName(met).filter("kind = 1").select("doc_id", "pos", "other_id", "other_pos")
+    anchored = materialize(similar.unionByName(equal).groupBy("doc_id", "other_id").agg(F.collect_set(F.struct("pos", "other_pos")).alias("anchors")), "anchors")
+    left = bodies.join(anchored.hint("shuffle_hash"), "doc_id").select("doc_id", "other_id", "anchors", "text")
+    packed = left.mapInArrow(_pack, "doc_id long, other_id long, anchors array<struct<pos:int,other_pos:int>>, words binary")
     other = bodies.select(F.col("doc_id").alias("other_id"), F.col("text").alias("other_text"))
-    both = other.join(cut.hint("shuffle_hash"), "other_id").select("doc_id", "other_id", "anchors", "runs", "words", "other_text")
+    both = other.join(packed.hint("shuffle_hash"), "other_id").select("doc_id", "other_id", "anchors", "words", "other_text")
     return both.mapInArrow(_check(words, similarity), _FOUND).distinct()
 
 

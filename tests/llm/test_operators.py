@@ -333,3 +333,36 @@ def test_substring_dedup(spark):
         if r.jaccard == 1.0:
             assert text[r.doc_id][r.start_word : r.end_word] == text[r.other_id][r.other_start : r.other_end]
     assert substring_dedup.shared_passages(empty(spark)).count() == 0
+
+
+def test_substring_dedup_tries_versions_that_neither_end_of_a_signature_holds(spark):
+    words_ = lambda tag, n: [f"{tag}{k}" for k in range(n)]
+    line = words_("line", 12)  # in all documents
+    held = words_("left", 19) + line + words_("right", 19)  # 50 words, in four documents only
+    rows = [(k, " ".join(words_(f"a{k}x", 60) + (held if k in (41, 47, 52, 58) else line) + words_(f"b{k}x", 60))) for k in range(30, 70)]
+    out = substring_dedup.shared_passages(frame(spark, rows)).collect()
+    assert {x for r in out for x in (r.doc_id, r.other_id)} == {41, 47, 52, 58}
+    assert {(r.start_word, r.end_word, r.other_start, r.other_end, r.jaccard) for r in out} == {(60, 110, 60, 110, 1.0)}
+
+
+def test_link_contexts_joins_what_all_pairs_join():
+    rnd = random.Random(8)
+    base = [list(range(1000 * v, 1000 * v + 105)) for v in range(4)]
+    texts = []
+    for k in range(40):
+        t = list(base[k % 4])
+        t[50:55] = range(5)
+        for p in rnd.sample([*range(50), *range(55, 105)], rnd.choice((0, 1, 2, 9))):
+            t[p] = 10_000 + 200 * k + p
+        texts.append(np.array(t, np.uint32))
+    docs = [{k} for k in range(40)]
+
+    def groups(pairs):
+        of = list(range(40))
+        for a, b in pairs:
+            of = [of[a] if x == of[b] else x for x in of]
+        return {frozenset(k for k in range(40) if of[k] == x) for x in of}
+
+    every = [(a, b) for a in range(40) for b in range(a) if substring_dedup.verify(texts[a], texts[b], [(50, 50)], 50)]
+    found = substring_dedup.link_contexts(texts, [50] * 40, docs, 50, 0.8)
+    assert groups(found) == groups(every) and 4 <= len(found) < 40
