@@ -172,18 +172,20 @@ def best_match(pairs: DataFrame) -> DataFrame:
     return best.select("id_b", "best.id_a", "best.dist")
 
 
-def one_to_one(pairs: DataFrame, rounds: int = 50) -> DataFrame:
-    """Greedy assignment: mutual best pairs are taken and their records removed, until none is left."""
-    left = materialize(pairs.select("id_a", "id_b", total_distance(pairs).alias("dist")), "assign")
+def one_to_one(pairs: DataFrame) -> DataFrame:
+    """Greedy assignment: mutual best pairs are taken and their records removed, until none is left.
+
+    Ties are broken by a hash of the pair, the same for both sides, so that a round takes many pairs of an equally near group.
+    """
+    rank = F.struct("dist", F.xxhash64("id_a", "id_b").alias("tie"), "id_a", "id_b")
+    left = materialize(pairs.select("id_a", "id_b", total_distance(pairs).alias("dist")).filter("id_a is not null and id_b is not null"), "assign")
     out = None
-    for _ in range(rounds):
-        by_a = left.groupBy("id_a").agg(F.min(F.struct("dist", "id_b")).alias("x")).select("id_a", F.col("x.id_b").alias("id_b"))
-        by_b = left.groupBy("id_b").agg(F.min(F.struct("dist", "id_a")).alias("x")).select(F.col("x.id_a").alias("id_a"), "id_b")
+    while out is None or not left.isEmpty():
+        by_a = left.groupBy("id_a").agg(F.min(rank).alias("x")).select("id_a", F.col("x.id_b").alias("id_b"))
+        by_b = left.groupBy("id_b").agg(F.min(rank).alias("x")).select(F.col("x.id_a").alias("id_a"), "id_b")
         taken = materialize(left.join(by_a, ["id_a", "id_b"], "left_semi").join(by_b, ["id_a", "id_b"], "left_semi"), "assign")
         out = taken if out is None else out.unionByName(taken)
         left = materialize(left.join(taken.select("id_a"), "id_a", "left_anti").join(taken.select("id_b"), "id_b", "left_anti").select("id_a", "id_b", "dist"), "assign")
-        if left.isEmpty():
-            break
     return out
 
 

@@ -92,6 +92,12 @@ def test_dedupe_and_one_to_one(spark):
     assert pairs(linkage.one_to_one(p)) == {(1, 10), (2, 11)}
 
 
+def test_one_to_one_leaves_no_pair_of_a_group_of_equals(spark):
+    p = spark.range(60).crossJoin(spark.range(60).toDF("b")).selectExpr("id as id_a", "100 + b as id_b", "0 as d0")
+    got = pairs(linkage.one_to_one(p))
+    assert len(got) == len({x for x, _ in got}) == len({y for _, y in got}) == 60
+
+
 def test_block_join_has_no_python_and_broadcasts_masks_only(spark):
     a, (_, b, _) = frames(spark)
     plan = linkage.link(a, b, VOTER, rulelsh.record_plan(VOTER), rules.RecordWithin(4))._jdf.queryExecution().executedPlan().toString()
