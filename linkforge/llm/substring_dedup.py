@@ -203,36 +203,48 @@ def link_contexts(texts: list[np.ndarray], anchors: list[int], docs: list[set],
     width = words - SHINGLE + 1
     if len(texts) == 2:
         return [(0, 1)] if len(docs[0] | docs[1]) > 1 and verify(texts[0], texts[1], [(anchors[0], anchors[1])], words, similarity) else []
-    alive = list(range(len(texts)))
     own = [_shingle32(t) for t in texts]
-    while len(alive) > 1:
-        value, count = np.unique(np.concatenate([np.unique(own[k]) for k in alive]), return_counts=True)
-        shared = value[count > 1]
-        keep = [k for k in alive if len(_possible(own[k], shared, anchors[k], width, similarity, 0))]
-        if len(keep) == len(alive):
+    value, code = np.unique(np.concatenate(own), return_inverse=True)
+    side = words  # shingles on each side of the anchor
+    grid = np.full((len(texts), 2 * side + 1), len(value), np.int32)
+    at = 0
+    for k, s in enumerate(own):
+        grid[k, side - anchors[k] : side - anchors[k] + len(s)] = code[at : at + len(s)]
+        at += len(s)
+    ordered = np.sort(grid, axis=1)
+    again = ((ordered[:, 1:] == ordered[:, :-1]) & (ordered[:, 1:] < len(value))).any(axis=1)
+    fewest = np.array([_fewest(s, width) if r else min(width, len(s)) for s, r in zip(own, again.tolist(), strict=True)])
+    unit = np.concatenate([np.ones((len(texts), 1), bool), ordered[:, 1:] != ordered[:, :-1]], axis=1)
+
+    def most(rows: np.ndarray, held: np.ndarray) -> np.ndarray:
+        """How many shingles of a set the fullest window over the anchor has."""
+        sums = np.cumsum(held[grid[rows, side - width : side + width]], axis=1, dtype=np.int16)
+        return (sums[:, width:] - sums[:, :-width]).max(axis=1)
+
+    members = np.arange(len(texts))
+    while len(members) > 1:
+        count = np.bincount(ordered[members][unit[members]], minlength=len(value) + 1)
+        shared = count > 1
+        shared[-1] = False
+        keep = members[most(members, shared) >= similarity * fewest[members] - 1e-9]
+        if len(keep) == len(members):
             break
-        alive = keep
-    if len(alive) < 2:
-        return []
+        members = keep
     component = np.arange(len(texts))
-    members = np.array(alive)
-    flat, owner = np.concatenate([own[k] for k in alive]), np.repeat(np.arange(len(alive)), [len(own[k]) for k in alive])
-    order = np.argsort(flat, kind="stable")
-    flat, owner = flat[order], owner[order]
     found: list[tuple[int, int]] = []
-    for n, k in enumerate(alive[:-1]):
-        apart = component[members[n + 1 :]] != component[k]
-        if apart.sum() > 20:
-            # how many of this context's shingles each later one has, against the smallest set that a window of it can be, less what it may miss
-            u = np.unique(own[k])
-            hits = np.zeros(len(alive), np.int64)
-            for x, y in zip(np.searchsorted(flat, u, "left").tolist(), np.searchsorted(flat, u, "right").tolist(), strict=True):
-                hits[owner[x:y]] += 1
-            apart &= hits[n + 1 :] >= similarity * _fewest(own[k], width) - 1e-9
-        for other in members[n + 1 :][apart].tolist():
+    held = np.zeros(len(value) + 1, bool)
+    for n, k in enumerate(members[:-1].tolist()):
+        apart = members[n + 1 :][component[members[n + 1 :]] != component[k]]
+        if not len(apart):
+            continue
+        held[grid[k]] = True
+        held[-1] = False
+        least = np.maximum(similarity * fewest[apart], similarity / (1 + similarity) * (fewest[apart] + fewest[k])) - 1e-9
+        for other in apart[most(apart, held) >= least].tolist():
             if component[k] != component[other] and len(docs[k] | docs[other]) > 1 and verify(texts[k], texts[other], [(anchors[k], anchors[other])], words, similarity):
                 found.append((k, other))
                 component[component == component[other]] = component[k]
+        held[grid[k]] = False
     return found
 
 
@@ -342,8 +354,26 @@ def verify(x: np.ndarray, y: np.ndarray, anchors: list[tuple[int, int]], words:
             continue
         # words differ near by: windows of the shortest passage over the anchor, against y near the anchor
         near = sy[max(0, cy - width + 1 - SHINGLE) : cy + width + SHINGLE]
+        starts = _possible(sx, np.sort(near), cx, width, similarity, _fewest(near, width))
+        if not len(starts):
+            continue
         best = None
-        for p in _possible(sx, np.sort(near), cx, width, similarity, _fewest(near, width)).tolist():
+        p0, p1 = int(starts.min()), int(starts.max())
+        q0, q1 = max(0, p0 + shift - SHINGLE), min(len(sy) - width, p1 + shift + SHINGLE)
+        px, py = sx[p0 : p1 + width], sy[q0 : q1 + width]
+        if q1 >= q0 and len(np.unique(px)) == len(px) and len(np.unique(py)) == len(py):
+            # no shingle repeats: what each two windows share is a sum over a box
+            sums = np.zeros((len(px) + 1, len(py) + 1), np.int32)
+            np.cumsum(np.cumsum(px[:, None] == py[None, :], axis=0, dtype=np.int32), axis=1, out=sums[1:, 1:])
+            both = sums[width:, width:] - sums[:-width, width:] - sums[width:, :-width] + sums[:-width, :-width]
+            away = np.arange(q0, q1 + 1)[None, :] - np.arange(p0, p1 + 1)[:, None] - shift
+            both[np.abs(away) > SHINGLE] = 0
+            i, j = np.unravel_index(int(both.argmax()), both.shape)
+            top = int(both[i, j])
+            if top / (2 * width - top) >= similarity:
+                found.append((p0 + int(i), p0 + int(i) + words, q0 + int(j), q0 + int(j) + words, top / (2 * width - top)))
+            continue
+        for p in starts.tolist():
             sets = set(sx[p : p + width].tolist())
             for q in range(max(0, p + shift - SHINGLE), min(len(sy) - width, p + shift + SHINGLE) + 1):
                 other = set(sy[q : q + width].tolist())
