@@ -366,3 +366,14 @@ def test_link_contexts_joins_what_all_pairs_join():
     every = [(a, b) for a in range(40) for b in range(a) if substring_dedup.verify(texts[a], texts[b], [(50, 50)], 50)]
     found = substring_dedup.link_contexts(texts, [50] * 40, docs, 50, 0.8)
     assert groups(found) == groups(every) and 4 <= len(found) < 40
+
+
+def test_compact_windows_hold_each_range_s_first_smallest_place():
+    rnd = np.random.default_rng(6)
+    for n in (10, 40, 90):
+        for high in (2, 5, 1000):
+            h = rnd.integers(0, high, n).astype(np.uint64)
+            places = set(substring_dedup.compact_windows(h, 8))
+            for a in range(n - 7):
+                for b in range(a + 8, n + 1):
+                    assert a + int(h[a:b].argmin()) in places
