@@ -377,3 +377,13 @@ def test_compact_windows_hold_each_range_s_first_smallest_place():
             for a in range(n - 7):
                 for b in range(a + 8, n + 1):
                     assert a + int(h[a:b].argmin()) in places
+
+
+def test_verify_tries_windows_that_a_line_elsewhere_outscores():
+    line, passage = list(range(1, 21)), list(range(100, 150))
+    y_passage = list(passage)
+    y_passage[32] = 999
+    x = np.array([*range(500, 560), *line, *passage, *range(600, 660)], np.uint32)
+    y = np.array([*line, *range(700, 780), *y_passage, *range(800, 860)], np.uint32)
+    found = substring_dedup.verify(x, y, [(90, 110)], 50)
+    assert [(p[0], p[1], p[2], p[3]) for p in found] == [(80, 130, 100, 150)] and abs(found[0][4] - 41 / 51) < 1e-9
