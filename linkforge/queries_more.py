@@ -146,7 +146,7 @@ def pivot_coordinates(spark, d):
 
 @query()
 def pivot_quality(spark, d):
-    return _method_quality(spark, d, "pivot-euclid", "PL", d=4, tables=8)
+    return _method_quality(spark, d, "pivot-euclid", "PL")
 
 
 def _compare(spark, d, profile):

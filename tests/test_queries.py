@@ -41,3 +41,20 @@ def test_entry(spark):
 
 def test_every_oracle_has_a_query():
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_pivot_quality_runs_all_axes_and_tables(monkeypatch):
+    from linkforge import queries_more
+    from linkforge.baselines import pivot
+
+    class Asked(Exception):
+        pass
+
+    def link(a, b, scheme="PL", d=pivot.D, k=pivot.K, tables=None, scans=2):
+        raise Asked(d, tables or pivot.TABLES[scheme])
+
+    monkeypatch.setattr(queries_more.X, "pair", lambda *a: (None, None, None))
+    monkeypatch.setattr(queries_more.pivot, "link", link)
+    with pytest.raises(Asked) as asked:
+        queries_more.pivot_quality(None, None)
+    assert asked.value.args == (20, 29)
