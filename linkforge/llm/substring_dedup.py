@@ -1,32 +1,37 @@
 """Substring dedup: near-duplicate passages between documents, by compact windows.
 
-Every document is a sequence of 5-word shingles. Under each of K hash functions the Cartesian tree of the
-sequence groups its subsequences by their min-hash: a node (range, smallest hash) stands for all subsequences of
-the range that contain the place of that smallest hash. Only nodes at least as wide as the shortest passage are
-visited, about 2 n / width of them. Two documents that share a passage share the smallest hash of it under each
-function, so both have a window of that signature around it.
+Every document is a sequence of 5-word shingles. Under a hash function the Cartesian tree of the sequence groups its
+subsequences by their min-hash: a node stands for all subsequences of its range that hold the place of its smallest
+hash. Only nodes at least `run` wide matter; their places (anchors) are about 2 n / run. Frequent shingles, by a table of
+counts of fixed size, are ordered after all others, so that an anchor lies in a common line only where nothing else is near.
+
+How wide: two windows of 50 words with a similarity of 0.8 differ in 5 of 46 shingles at most. If neither repeats a
+shingle, that is one word changed, put in or left out, or words at the ends; so the two share an equal run of 21 shingles
+(25 words), and every function gives that run the same anchor in both. One function is enough; more may be asked for.
 
 The plan:
-1. A scan gives the windows of its documents, with a hash of the words around each (its context: all that a shortest
-   passage over the place can reach). Windows of one signature and context within a task are joined there to one another
-   as a star, and those that stand for the context travel.
-2. One shuffle by signature joins the travelling windows in the same way. Exact copies form stars, never all pairs.
-3. Signatures with several contexts are resolved: the words around one place of each are brought together by signature,
-   and every two contexts are linked, by a path of verified pairs, or rejected. Contexts that hold too many shingles no
-   other one has are dropped before any is compared, and linked ones aren't compared again.
-4. The pairs of two documents are put together over all hash functions, and their anchors (places of equal
-   signatures) are verified on the whole texts: the passages around them are extended word by word, and where words
-   differ, by windows of the shortest passage's width whose shingle sets have a Jaccard similarity of at least 0.8.
-
-The result has a row a verified passage pair, (doc_id, other_id) with word positions in both.
-
-Defined results: null and short texts have no passage. Documents without an id are left out. Equal rows
-are one document; a passage within one document isn't reported. An empty table gives an empty result. Other
+1. A scan counts shingles into the table, which is summed and broadcast.
+2. A scan gives the anchors of its documents, with a hash of the words around each (its context: all that a shortest
+   passage over the anchor can reach). Anchors of one signature and context within a task are joined there to the first
+   one, and only that one travels.
+3. One shuffle by signature joins the travelling anchors in the same way. Exact copies form stars, never all pairs.
+4. Signatures with several contexts are resolved: the words around one place of each are brought together by signature.
+   Contexts that share a whole window over the anchor are found by the hashes of all such windows. What is left apart is
+   compared pair by pair in small groups, and in large ones by the hashes of all two pieces of a window around a changed
+   word, so that time and memory follow the number of contexts. Every pair that comes out is verified on its words.
+5. The equal runs of two documents are put together where they overlap.
+
+The result has a row a verified passage pair, (doc_id, other_id) with word positions in both; doc_id is the smaller.
+Of the documents that hold one passage each is paired with some other, and any two are joined by a path of pairs.
+
+Defined results: null and short texts have no passage. Documents without an id are left out. Rows of one doc_id
+are one document, positions being those in the row's own text; a passage within one document isn't reported. An empty table gives an empty result. Other
 columns are not read.
 """
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -35,395 +40,503 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from linkforge.llm import textvec
+from linkforge.llm.ngram_join import PIECE, SKETCH, _sum_counts
 from linkforge.session import materialize
 
 SHINGLE = 5
+#: Signatures with more contexts than this are not compared pair by pair.
+SMALL = 512
+#: Contexts that are resolved together, where one signature has not more.
+BLOCK = 20_000
 
 
-def compact_windows(h: np.ndarray, width: int) -> list[int]:
-    """Places of the smallest hash of every Cartesian tree node at least `width` wide. Of equal smallest hashes each place that is the
-    first one of some range of `width` in the node is among them."""
-    out: list[int] = []
-    stack = [(0, len(h))] if len(h) >= width else []
-    while stack:
-        a, b = stack.pop()
-        part = h[a:b]
-        cuts = [a - 1, *(np.flatnonzero(part == part.min()) + a).tolist(), b]
-        out += [c for above, c in zip(cuts[:-2], cuts[1:-1], strict=True) if b - above - 1 >= width]
-        stack += [(x + 1, y) for x, y in zip(cuts[:-1], cuts[1:], strict=True) if y - x - 1 >= width]
-    return out
-
-
-def _contexts(h: np.ndarray, places: np.ndarray, words: int) -> np.ndarray:
-    """A hash of the words around each place that any window of `words` words over its shingle can reach, cut at the text's ends."""
-    start, end = np.maximum(places - words, 0), np.minimum(places + SHINGLE + words, len(h))
-    sums = np.zeros(len(h) + 1, np.uint64)
-    np.cumsum(h * textvec._power_table("up", textvec._BASE, len(h)), out=sums[1:])
-    total = (sums[end] - sums[start]) * textvec._power_table("down", textvec._INVERSE, len(h) + 1)[start]
-    return textvec.mix(total ^ ((places - start).astype(np.uint64) << np.uint64(48)) ^ ((end - places).astype(np.uint64) << np.uint64(32)))
+def slack(words: int, similarity: float) -> int:
+    """In how many shingles at most two windows of `words` words at this similarity differ."""
+    width = words - SHINGLE + 1
+    return width - int(np.ceil(2 * width * similarity / (1 + similarity) - 1e-9))
 
 
-def _stars(v: np.ndarray, c: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Of windows sorted by (signature, context, document): rows that stand for their context, and row pairs of equal contexts.
+def equal_run(words: int, similarity: float) -> int:
+    """The shingles of the longest run that two such windows share, if none repeats."""
+    most = slack(words, similarity)
+    if most >= 2 * (SHINGLE - 1):
+        raise ValueError("windows so long may differ in several places: lower `words` or raise `similarity`")
+    return (words - SHINGLE + 2 - most) // 2
 
-    Each row is joined to the first document of its context, those of the first document itself to the last. A context of one
-    document is stood for by all its places, another by the first place of its first and of its last document.
-    """
-    n = len(v)
-    rows = np.arange(n)
-    if not n:
-        return rows, rows, rows
-    first = np.concatenate([[True], (v[1:] != v[:-1]) | (c[1:] != c[:-1])])
-    group = np.cumsum(first) - 1
-    head = np.flatnonzero(first)
-    tail = np.append(head[1:], n) - 1
-    new = first | np.concatenate([[True], doc[1:] != doc[:-1]])
-    own = np.maximum.accumulate(np.where(new, rows, 0))  # the first row of each row's document in its context
-    lo, hi = head[group], own[tail][group]
-    one = doc[lo] == doc[hi]
-    to = np.where(doc == doc[lo], hi, lo)
-    pairs = ~one & (rows != lo)
-    return rows[one | (rows == lo) | (rows == hi)], rows[pairs], to[pairs]
 
+def first_smallest(h: np.ndarray, width: int) -> np.ndarray:
+    """The first place of the smallest hash of every range of `width`, by ranges of doubled width."""
+    if len(h) < width:
+        return np.zeros(0, np.int64)
+    best, span = np.arange(len(h)), 1
+    while 2 * span <= width:
+        a, b = best[:-span], best[span:]
+        best, span = np.where(h[b] < h[a], b, a), 2 * span
+    n = len(h) - width + 1
+    a, b = best[:n], best[width - span : width - span + n]
+    return np.where(h[b] < h[a], b, a)
 
-_PAIRS = "doc_id long, pos int, other_id long, other_pos int"
-_WINDOWS = f"kind byte, v long, c long, {_PAIRS}"
 
+def compact_windows(h: np.ndarray, width: int) -> np.ndarray:
+    """Places of the smallest hash of every Cartesian tree node at least `width` wide. Of equal smallest hashes each place that is the
+    first one of some range of `width` in the node is among them."""
+    return np.unique(first_smallest(h, width))
 
-def _pair_batch(doc: np.ndarray, pos: np.ndarray, i: np.ndarray, j: np.ndarray) -> list[pa.Array]:
-    return [pa.array(doc[i]), pa.array(pos[i].astype(np.int32)), pa.array(doc[j]), pa.array(pos[j].astype(np.int32))]
 
+def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    counts = np.zeros(SKETCH, np.int64)
+    for batch in batches:
+        for _, _, data, offsets in textvec.slices(batch.column(0)):
+            starts, ends, _ = textvec.word_spans(data, offsets, textvec.NOT_SPACE)
+            s = textvec.shingles(textvec.span_hashes(data, starts, ends, lower=True), SHINGLE)
+            counts += np.bincount((s & np.uint64(SKETCH - 1)).astype(np.int64), minlength=SKETCH)
+    some = [k for k in range(0, SKETCH, PIECE) if counts[k : k + PIECE].any()]
+    yield pa.record_batch([pa.array([k // PIECE for k in some], pa.int64()), pa.array([zlib.compress(counts[k : k + PIECE].tobytes(), 1) for k in some], pa.binary())], names=["k", "counts"])
 
-def _scan(k: int, words: int):
-    width = words - SHINGLE + 1
 
-    def flush(vs: list, cs: list, docs: list, poss: list) -> Iterator[pa.RecordBatch]:
-        if not vs:
-            return
-        v, c, doc, pos = np.concatenate(vs).view(np.int64), np.concatenate(cs).view(np.int64), np.concatenate(docs), np.concatenate(poss)
-        order = np.lexsort((pos, doc, c, v))
-        v, c, doc, pos = v[order], c[order], doc[order], pos[order]
-        travel, i, j = _stars(v, c, doc)
-        for kind, left, right in ((0, travel, travel), (1, i, j)):
-            for a in range(0, len(left), 200_000):
-                x, y = left[a : a + 200_000], right[a : a + 200_000]
-                yield pa.record_batch([pa.array(np.full(len(x), kind, np.int8)), pa.array(v[x]), pa.array(c[x]), *_pair_batch(doc, pos, x, y)], names=["kind", "v", "c", "doc_id", "pos", "other_id", "other_pos"])
+def frequency_levels(texts: DataFrame) -> np.ndarray:
+    """For each bucket of shingles 0 to 4: how far it is above the mean. SKETCH bytes, whatever the corpus."""
+    counts = np.zeros(SKETCH, np.int64)
+    for row in texts.select("text").mapInArrow(_count, "k long, counts binary").repartition("k").mapInArrow(_sum_counts, "k long, counts binary").toLocalIterator():
+        counts[row["k"] * PIECE : (row["k"] + 1) * PIECE] = np.frombuffer(zlib.decompress(row["counts"]), np.int64)
+    mean = counts.sum() / SKETCH
+    return sum((counts > 4**k * mean + 8 * k).astype(np.uint8) for k in range(1, 5))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        vs, cs, docs, poss, held = [], [], [], [], 0
+
+def _stars(v: np.ndarray, c: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of rows sorted by (signature, context, document): the first row of each context, and pairs of another document's row and it."""
+    if not len(v):
+        return (np.zeros(0, np.int64),) * 3
+    head = np.flatnonzero(np.concatenate([[True], (v[1:] != v[:-1]) | (c[1:] != c[:-1])]))
+    of = np.repeat(head, np.diff(np.append(head, len(v))))
+    rows = np.flatnonzero(doc != doc[of])
+    return head, rows, of[rows]
+
+
+_ANCHORS = "kind byte, v long, c long, doc_id long, pos int, before byte, after byte, other_id long, other_pos int"
+
+
+def _anchor_rows(kind: int, cols: list[np.ndarray], left: np.ndarray, right: np.ndarray) -> Iterator[pa.RecordBatch]:
+    v, c, doc, pos, before, after = cols
+    for k in range(0, len(left), 200_000):
+        x, y = left[k : k + 200_000], right[k : k + 200_000]
+        parts = [np.full(len(x), kind, np.int8), v[x], c[x], doc[x], pos[x], before[x], after[x], doc[y], pos[y]]
+        yield pa.record_batch([pa.array(p) for p in parts], names=[f.split()[0] for f in _ANCHORS.split(", ")])
+
+
+def _scan(hashes: int, words: int, run: int, levels):
+    """Kind 0: anchors that stand for their context; kind 1: pairs of anchors with equal contexts."""
+    reach = words - SHINGLE
+
+    def flush(held: list[list[np.ndarray]]) -> Iterator[pa.RecordBatch]:
+        if held:
+            cols = [np.concatenate(x) for x in zip(*held, strict=True)]
+            order = np.lexsort((cols[3], cols[2], cols[1], cols[0]))
+            cols = [x[order] for x in cols]
+            head, i, j = _stars(*cols[:3])
+            yield from _anchor_rows(0, cols, head, head)
+            yield from _anchor_rows(1, cols, i, j)
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        level = levels.value
+        held: list[list[np.ndarray]] = []
+        n_held = 0
         for batch in batches:
-            ids = batch.column(0).to_pylist()
+            ids = batch.column(0).to_numpy()
             for at, to, data, offsets in textvec.slices(batch.column(1)):
                 starts, ends, first = textvec.word_spans(data, offsets, textvec.NOT_SPACE)
                 w = textvec.span_hashes(data, starts, ends, lower=True)
+                if len(w) < words:
+                    continue
+                of = np.repeat(np.arange(to - at), np.diff(first))
+                long = np.diff(first) >= words
                 s = textvec.shingles(w, SHINGLE)
-                for j in range(k):
+                rank = level[(s & np.uint64(SKETCH - 1)).astype(np.int64)].astype(np.uint64) << np.uint64(61)
+                sums = np.zeros(len(w) + 1, np.uint64)
+                np.cumsum(w * textvec._power_table("up", textvec._BASE, len(w)), out=sums[1:])
+                down = textvec._power_table("down", textvec._INVERSE, len(w) + 1)
+                for j in range(hashes):
                     h = textvec.mix(s, 100 + j)
-                    for d in range(at, to):
-                        a, b = first[d - at], first[d - at + 1]
-                        if ids[d] is None or b - a < words:
-                            continue
-                        part = h[a : b - SHINGLE + 1]
-                        places = np.array(compact_windows(part, width))
-                        vs.append(part[places])
-                        cs.append(_contexts(w[a:b], places, words))
-                        docs.append(np.full(len(places), ids[d], np.int64))
-                        poss.append(places)
-                        held += len(places)
-            if held > 2_000_000:
-                yield from flush(vs, cs, docs, poss)
-                vs, cs, docs, poss, held = [], [], [], [], 0
-        yield from flush(vs, cs, docs, poss)
-
-    return run
-
-
-def _whole_signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[list]:
-    """The columns of rows that come sorted by their first one, in runs that hold all rows of their signatures."""
-    left: list | None = None
+                    place = first_smallest((h >> np.uint64(3)) | rank, run)
+                    begin = of[: len(place)]
+                    place = place[(begin == of[run + SHINGLE - 2 :]) & long[begin]]
+                    place = place[np.concatenate([[True], place[1:] != place[:-1]])] if len(place) else place
+                    d = of[place]
+                    a, b = np.maximum(place - reach, first[d]), np.minimum(place + SHINGLE + reach, first[d + 1])
+                    c = textvec.mix((sums[b] - sums[a]) * down[a] ^ ((place - a).astype(np.uint64) << np.uint64(48)) ^ ((b - a).astype(np.uint64) << np.uint64(32)))
+                    held.append([h[place].view(np.int64), c.view(np.int64), ids[at + d], (place - first[d]).astype(np.int32), (place - a).astype(np.int8), (b - place).astype(np.int8)])
+                    n_held += len(place)
+            if n_held > 2_000_000:
+                yield from flush(held)
+                held, n_held = [], 0
+        yield from flush(held)
+
+    return scan
+
+
+def _whole_signatures(batches: Iterator[pa.RecordBatch], least: int) -> Iterator[list]:
+    """The rows, which come sorted by their first column, in runs of at least so many that hold all rows of their signatures."""
+    held: list[pa.RecordBatch] = []
+    n = 0
     for batch in batches:
-        cols = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
-        if left is not None:
-            cols = [np.concatenate([a, b]) for a, b in zip(left, cols, strict=True)]
-        if not len(cols[0]):
+        held.append(batch)
+        n += batch.num_rows
+        if n < least or not batch.num_rows:
+            continue
+        last = batch.column(0)[batch.num_rows - 1].as_py()
+        if held[0].column(0)[0].as_py() == last:  # one signature so far
             continue
-        cut = int(np.searchsorted(cols[0], cols[0][-1]))
-        left = [c[cut:] for c in cols]
-        if cut:
-            yield [c[:cut] for c in cols]
-    if left is not None:
-        yield left
+        rows = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+        cut = int(np.searchsorted(rows.column(0).to_numpy(), last))
+        yield rows.slice(0, cut).columns
+        held, n = [rows.slice(cut)], rows.num_rows - cut
+    if n:
+        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0].columns
 
 
 def _join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Joins windows that come sorted by (v, c, doc_id): pairs of equal contexts (kind 1), and the rows that stand for the contexts of
-    a signature that has several (kind 2)."""
-    names = ["kind", "v", "c", "doc_id", "pos", "other_id", "other_pos"]
-    for v, c, doc, pos in _whole_signatures(batches):
-        stand, i, j = _stars(v, c, doc)
-        sv, sc = v[stand], c[stand]
-        start = np.concatenate([[True], sv[1:] != sv[:-1]])
+    """Joins anchors that come sorted by (v, c, doc_id, pos): pairs of equal contexts (kind 1), and the first anchor of each context of
+    a signature that has several, in several documents (kind 2)."""
+    for columns in _whole_signatures(batches, 50_000):
+        cols = [x.to_numpy() for x in columns]
+        head, i, j = _stars(*cols[:3])
+        v, doc = cols[0][head], cols[2][head]
+        start = np.concatenate([[True], v[1:] != v[:-1]])
         group = np.cumsum(start) - 1
-        several = np.zeros(len(np.flatnonzero(start)), bool)
-        several[group[1:][(sv[1:] == sv[:-1]) & (sc[1:] != sc[:-1])]] = True
-        stand = stand[several[group]]
-        for kind, left, right in ((1, i, j), (2, stand, stand)):
-            for a in range(0, len(left), 200_000):
-                x, y = left[a : a + 200_000], right[a : a + 200_000]
-                yield pa.record_batch([pa.array(np.full(len(x), kind, np.int8)), pa.array(v[x]), pa.array(c[x]), *_pair_batch(doc, pos, x, y)], names=names)
-
-
-def _around(words: int):
-    """The words around each place of a document."""
+        several = np.zeros(group[-1] + 1, bool)
+        several[group[1:][~start[1:] & (doc[1:] != doc[:-1])]] = True
+        head = head[several[group]]
+        yield from _anchor_rows(1, cols, i, j)
+        yield from _anchor_rows(2, cols, head, head)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids, at = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            out: list[tuple] = []
-            for doc, places, w in zip(ids, at, _words(batch.column(2)), strict=True):
-                for p in places:
-                    start = max(0, p["pos"] - words)
-                    out.append((p["v"], p["c"], doc, p["pos"], p["pos"] - start, w[start : p["pos"] + SHINGLE + words].tobytes()))
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()]
-            for a in range(0, len(out), 20_000):
-                yield pa.record_batch([pa.array([r[k] for r in out[a : a + 20_000]], t) for k, t in enumerate(kinds)], names=[x.split()[0] for x in _AROUND.split(", ")])
-
-    return run
 
+_AROUND = "v long, doc_id long, pos int, before byte, words binary"
 
-_AROUND = "v long, c long, doc_id long, pos int, anchor int, words binary"
 
+def _around(words: int):
+    """The hashes, 3 bytes each, of the words around the places of a document."""
+    reach = words - SHINGLE
 
-def link_contexts(texts: list[np.ndarray], anchors: list[int], docs: list[set], words: int, similarity: float) -> list[tuple[int, int]]:
-    """Pairs of contexts of one signature that share a verified passage over it: any two that do are joined by a path of pairs.
-
-    A context whose windows all hold too many shingles that no other context has is dropped first; two that are joined already are
-    not compared.
+    def around(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids = batch.column(0).to_numpy()
+            places = batch.column(1)
+            n_places = places.value_lengths().to_numpy(zero_copy_only=False)
+            v_all, pos_all = (places.flatten().field(k).to_numpy(zero_copy_only=False) for k in range(2))
+            done = np.concatenate([[0], np.cumsum(n_places)])
+            for at, to, data, offsets in textvec.slices(batch.column(2)):
+                starts, ends, first = textvec.word_spans(data, offsets, textvec.NOT_SPACE)
+                raw = np.ascontiguousarray(textvec.span_hashes(data, starts, ends, lower=True).view(np.uint8).reshape(-1, 8)[:, 5:]).tobytes()
+                pos, v = pos_all[done[at] : done[to]].astype(np.int64), v_all[done[at] : done[to]]
+                d = np.repeat(np.arange(to - at), n_places[at:to])
+                there = pos + SHINGLE <= np.diff(first)[d]  # else the place is in another row of this doc_id
+                pos, v, d = pos[there], v[there], d[there]
+                a, b = np.maximum(pos - reach, 0), np.minimum(pos + SHINGLE + reach, np.diff(first)[d])
+                near = [raw[3 * x : 3 * y] for x, y in zip((first[d] + a).tolist(), (first[d] + b).tolist(), strict=True)]
+                for k in range(0, len(near), 20_000):
+                    part = slice(k, k + 20_000)
+                    yield pa.record_batch([pa.array(v[part]), pa.array(ids[at + d[part]]), pa.array(pos[part].astype(np.int32)), pa.array((pos - a)[part].astype(np.int8)), pa.array(near[part], pa.binary())], names=[f.split()[0] for f in _AROUND.split(", ")])
+
+    return around
+
+
+def _labels(n: int, i: np.ndarray, j: np.ndarray, label: np.ndarray | None = None) -> np.ndarray:
+    """The smallest of the n rows that each is joined to by pairs (and by an earlier labelling)."""
+    label = np.arange(n) if label is None else label.copy()
+    while True:
+        before = label.copy()
+        low = np.minimum(label[i], label[j])
+        np.minimum.at(label, label[i], low)
+        np.minimum.at(label, label[j], low)
+        label = label[label]
+        if (label == before).all():
+            return label
+
+
+def _shared(key: np.ndarray, row: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(row, smallest row of its key), once each, where these differ."""
+    order = np.lexsort((row, key))
+    key, row = key[order], row[order]
+    head = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, np.int64)
+    low = np.repeat(row[head], np.diff(np.append(head, len(key))))
+    pairs = np.unique((row[row != low].astype(np.int64) << 32) | low[row != low])
+    return pairs >> 32, pairs & 0xFFFFFFFF
+
+
+class Contexts:
+    """The words around anchors, a row each, the anchor's SHINGLE words in the middle; `lo` and `hi` bound what a row has of the text."""
+
+    def __init__(self, m: np.ndarray, lo: np.ndarray, hi: np.ndarray, words: int, similarity: float):
+        self.m, self.lo, self.hi, self.words, self.similarity = m, lo, hi, words, similarity
+        self.reach = words - SHINGLE
+        self.size = 2 * self.reach + SHINGLE
+        self.sums = np.zeros((len(m), self.size + 1), np.uint64)
+        np.cumsum(m * textvec._power_table("up", textvec._BASE, self.size)[None, :], axis=1, out=self.sums[:, 1:])
+        self.down = textvec._power_table("down", textvec._INVERSE, self.size + 1)
+
+    def take(self, rows: np.ndarray) -> Contexts:
+        return Contexts(self.m[rows], self.lo[rows], self.hi[rows], self.words, self.similarity)
+
+    def flip(self) -> Contexts:
+        return Contexts(np.ascontiguousarray(self.m[:, ::-1]), self.size - self.hi, self.size - self.lo, self.words, self.similarity)
+
+    def piece(self, a: int, b: int) -> np.ndarray:
+        """A hash of columns a to b of every row."""
+        return textvec.mix((self.sums[:, b] - self.sums[:, a]) * self.down[a], b - a)
+
+    def windows(self, words: int, group: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(key, row) of every window of so many words over the anchor, equal keys in one group for equal windows."""
+        first = np.arange(self.reach + SHINGLE - words, self.reach + 1)
+        h = (self.sums[:, first + words] - self.sums[:, first]) * self.down[first][None, :]
+        good = (first[None, :] >= self.lo[:, None]) & (first[None, :] + words <= self.hi[:, None])
+        row = np.broadcast_to(np.arange(len(self.m))[:, None], h.shape)[good]
+        return textvec.mix(h[good] + textvec.mix(group.astype(np.uint64), 3)[row]), row
+
+    def runs(self, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The first column of the equal run over the anchors of two rows, and the one after it."""
+        a, b = np.empty(len(i), np.int64), np.empty(len(i), np.int64)
+        r = self.reach
+        for k in range(0, len(i), 20_000):
+            x, y = i[k : k + 20_000], j[k : k + 20_000]
+            col = np.arange(self.size)[None, :]
+            other = (self.m[x] != self.m[y]) | (col < np.maximum(self.lo[x], self.lo[y])[:, None]) | (col >= np.minimum(self.hi[x], self.hi[y])[:, None])
+            edge = np.ones((len(x), 1), bool)
+            off = other[:, r : r + SHINGLE].any(axis=1)  # not the same anchor
+            a[k : k + 20_000] = r - np.concatenate([other[:, :r][:, ::-1], edge], axis=1).argmax(axis=1)
+            b[k : k + 20_000] = r + SHINGLE + np.concatenate([other[:, r + SHINGLE :], edge], axis=1).argmax(axis=1)
+            b[k : k + 20_000][off] = a[k : k + 20_000][off]
+        return a, b
+
+    def _beyond(self, i: np.ndarray, j: np.ndarray, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Windows (first columns, -1 for none) of pairs whose run a to b is cut short on the left by one word changed, put in or left out."""
+        x, y = np.full(len(i), -1), np.full(len(i), -1)
+        at = a - 1  # the word that differs
+        need = self.words - 1 - (b - a)  # words wanted beyond it
+        for more_x, more_y in ((1, 1), (1, 0), (0, 1)):
+            left = np.flatnonzero((x < 0) & (at >= np.maximum(self.lo[i], self.lo[j])) & (need >= 0))
+            # the last words of both far pieces, and how many are equal from there
+            ex, ey = at[left] + 1 - more_x, at[left] + 1 - more_y
+            room = np.minimum(ex - self.lo[i[left]], ey - self.lo[j[left]])
+            left, ex, ey = (z[room >= need[left]] for z in (left, ex, ey))
+            if not len(left):
+                continue
+            back = np.arange(1, int(need[left].max(initial=0)) + 1)
+            px, py = np.maximum(ex[:, None] - back, 0), np.maximum(ey[:, None] - back, 0)
+            good = ((self.m[i[left][:, None], px] == self.m[j[left][:, None], py]) | (back[None, :] > need[left][:, None])).all(axis=1)
+            left, ex, ey = left[good], ex[good], ey[good]
+            fit = lambda start, rows: np.clip(start, self.lo[rows], self.hi[rows] - self.words)
+            x[left] = fit(ex - need[left] - (1 - more_x), i[left])
+            y[left] = fit(ey - need[left] - (1 - more_y), j[left])
+        return x, y
+
+    def near(self, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(which of the pairs share similar windows over the anchor, their first columns in both, the similarity)."""
+        a, b = self.runs(i, j)
+        kept = np.flatnonzero(b - a >= equal_run(self.words, self.similarity) + SHINGLE - 1)
+        i, j, a, b = i[kept], j[kept], a[kept], b[kept]
+        # a run so long that words at the ends may differ
+        whole = b - a >= self.words - slack(self.words, self.similarity)
+        fit = lambda rows: np.minimum(a, self.hi[rows] - self.words)
+        x, y = np.where(whole, fit(i), -1), np.where(whole, fit(j), -1)
+        rest = np.flatnonzero(~whole)
+        if len(rest):
+            x[rest], y[rest] = self._beyond(i[rest], j[rest], a[rest], b[rest])
+            rest = rest[x[rest] < 0]
+        if len(rest):
+            rows, back = np.unique(np.concatenate([i[rest], j[rest]]), return_inverse=True)
+            fx, fy = self.take(rows).flip()._beyond(back[: len(rest)], back[len(rest) :], self.size - b[rest], self.size - a[rest])
+            x[rest], y[rest] = np.where(fx < 0, -1, self.size - fx - self.words), np.where(fy < 0, -1, self.size - fy - self.words)
+        good = np.flatnonzero(x >= 0)
+        jaccard = self._jaccard(i[good], x[good], j[good], y[good])
+        similar = jaccard >= self.similarity - 1e-9
+        good = good[similar]
+        return kept[good], x[good], y[good], jaccard[similar]
+
+    def _jaccard(self, i, x, j, y) -> np.ndarray:
+        """The similarity of the shingle sets of two windows each."""
+        out = np.zeros(len(i))
+        span = np.arange(self.words - SHINGLE + 1)
+        steps = textvec._STEP_VALUES[:SHINGLE]
+
+        def distinct(s: np.ndarray) -> np.ndarray:
+            return 1 + (s[:, 1:] != s[:, :-1]).sum(axis=1)
+
+        for k in range(0, len(i), 20_000):
+            part = slice(k, k + 20_000)
+            s = [sum(self.m[rows[part][:, None], at[part][:, None] + span + k2] * steps[k2] for k2 in range(SHINGLE)) for rows, at in ((i, x), (j, y))]
+            total = distinct(np.sort(np.concatenate(s, axis=1), axis=1))
+            out[part] = (distinct(np.sort(s[0], axis=1)) + distinct(np.sort(s[1], axis=1)) - total) / total
+        return out
+
+
+def _changed_word_keys(c: Contexts) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(key, row) sets such that two rows whose windows over the anchor differ in one word inside share a key of one set: the hashes of
+    the pieces on both sides of a word, and of two pieces with nothing between. The longer piece holds the anchor."""
+    r, n = c.reach, c.words
+    for side in (c, c.flip()):
+        for a in range(r):
+            at = r - 1 - a
+            for m in range(SHINGLE, min(n - 1 - (equal_run(n, c.similarity) + SHINGLE - 1), at, n - 1 - SHINGLE - a) + 1):
+                end = at + n - m
+                right = side.piece(at + 1, end)
+                keys, rows = [], []
+                for left in (at, at + 1):
+                    good = np.flatnonzero((side.lo <= left - m) & (side.hi >= end))
+                    keys.append((right + side.piece(left - m, left) * np.uint64(3))[good])
+                    rows.append(good)
+                yield np.concatenate(keys), np.concatenate(rows)
+
+
+def link_contexts(c: Contexts, group: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Pairs of rows of one group that share a window over the anchor: (i, j, first and end column in i, first column in j, similarity).
+
+    Any two rows that do are joined by a path of pairs. group is ascending.
     """
-    width = words - SHINGLE + 1
-    if len(texts) == 2:
-        return [(0, 1)] if len(docs[0] | docs[1]) > 1 and verify(texts[0], texts[1], [(anchors[0], anchors[1])], words, similarity) else []
-    own = [_shingle32(t) for t in texts]
-    value, code = np.unique(np.concatenate(own), return_inverse=True)
-    side = words  # shingles on each side of the anchor
-    grid = np.full((len(texts), 2 * side + 1), len(value), np.int32)
-    at = 0
-    for k, s in enumerate(own):
-        grid[k, side - anchors[k] : side - anchors[k] + len(s)] = code[at : at + len(s)]
-        at += len(s)
-    ordered = np.sort(grid, axis=1)
-    again = ((ordered[:, 1:] == ordered[:, :-1]) & (ordered[:, 1:] < len(value))).any(axis=1)
-    fewest = np.array([_fewest(s, width) if r else min(width, len(s)) for s, r in zip(own, again.tolist(), strict=True)])
-    unit = np.concatenate([np.ones((len(texts), 1), bool), ordered[:, 1:] != ordered[:, :-1]], axis=1)
-
-    def most(rows: np.ndarray, held: np.ndarray) -> np.ndarray:
-        """How many shingles of a set the fullest window over the anchor has."""
-        sums = np.cumsum(held[grid[rows, side - width : side + width]], axis=1, dtype=np.int16)
-        return (sums[:, width:] - sums[:, :-width]).max(axis=1)
-
-    members = np.arange(len(texts))
-    while len(members) > 1:
-        count = np.bincount(ordered[members][unit[members]], minlength=len(value) + 1)
-        shared = count > 1
-        shared[-1] = False
-        keep = members[most(members, shared) >= similarity * fewest[members] - 1e-9]
-        if len(keep) == len(members):
-            break
-        members = keep
-    component = np.arange(len(texts))
-    found: list[tuple[int, int]] = []
-    held = np.zeros(len(value) + 1, bool)
-    for n, k in enumerate(members[:-1].tolist()):
-        apart = members[n + 1 :][component[members[n + 1 :]] != component[k]]
-        if not len(apart):
-            continue
-        held[grid[k]] = True
-        held[-1] = False
-        least = np.maximum(similarity * fewest[apart], similarity / (1 + similarity) * (fewest[apart] + fewest[k])) - 1e-9
-        for other in apart[most(apart, held) >= least].tolist():
-            if component[k] != component[other] and len(docs[k] | docs[other]) > 1 and verify(texts[k], texts[other], [(anchors[k], anchors[other])], words, similarity):
-                found.append((k, other))
-                component[component == component[other]] = component[k]
-        held[grid[k]] = False
-    return found
+    n = len(group)
+    i, j = _shared(*c.windows(c.words, group))
+    a, b = c.runs(i, j)
+    exact = b - a >= c.words  # but for a collision of hashes
+    out = [(i[exact], j[exact], a[exact], b[exact], a[exact], np.ones(int(exact.sum())))]
+    label = _labels(n, i[exact], j[exact])
+
+    def add(x: np.ndarray, y: np.ndarray) -> None:
+        """Compares pairs; of those that are similar the ones that join something new are kept."""
+        nonlocal label
+        for k in range(0, len(x), 50_000):
+            p, q = x[k : k + 50_000], y[k : k + 50_000]
+            apart = label[p] != label[q]
+            p, q = p[apart], q[apart]
+            which, px, qx, similarity = c.near(p, q)
+            parent = {}
+
+            def root(z: int) -> int:
+                while parent.get(z, z) != z:
+                    z = parent[z]
+                return z
+
+            kept = []
+            for e, (u, w) in enumerate(zip(label[p[which]].tolist(), label[q[which]].tolist(), strict=True)):
+                u, w = root(u), root(w)
+                if u != w:
+                    parent[max(u, w)] = min(u, w)
+                    kept.append(e)
+            if kept:
+                which, px, qx, similarity = which[kept], px[kept], qx[kept], similarity[kept]
+                out.append((p[which], q[which], px, px + c.words, qx, similarity))
+                label = _labels(n, p[which], q[which], label)
+
+    # rows that share the longest equal run with a row of another label
+    key, row = c.windows(equal_run(c.words, c.similarity) + SHINGLE - 1, group)
+    order = np.argsort(key, kind="stable")
+    key, row = key[order], row[order]
+    head = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, np.int64)
+    if len(head):
+        of = label[row]
+        mixed = np.minimum.reduceat(of, head) != np.maximum.reduceat(of, head)
+        left = np.unique(row[np.repeat(mixed, np.diff(np.append(head, len(key))))])
+        starts = np.flatnonzero(np.concatenate([[True], group[left][1:] != group[left][:-1]])) if len(left) else left
+        sizes = np.diff(np.append(starts, len(left)))
+        before = np.arange(len(left)) - np.repeat(starts, sizes)  # rows of the group before each
+        before[np.repeat(sizes > SMALL, sizes)] = 0
+        for part in np.split(np.arange(len(left)), np.flatnonzero(np.diff(np.cumsum(before) // (1 << 20))) + 1):
+            x = np.repeat(part, before[part])
+            y = np.arange(len(x)) - np.repeat(np.cumsum(before[part]) - before[part], before[part]) + np.repeat(part - before[part], before[part])
+            add(left[x], left[y])
+        for s, size in zip(starts.tolist(), sizes.tolist(), strict=True):
+            if size > SMALL:
+                rows = left[s : s + size]
+                for key, row in _changed_word_keys(c.take(rows)):
+                    x, y = _shared(key, row)
+                    apart = label[rows[x]] != label[rows[y]]
+                    if apart.any():
+                        add(rows[x[apart]], rows[y[apart]])
+                # and words at the ends
+                x, y = _shared(*c.take(rows).windows(c.words - slack(c.words, c.similarity), np.zeros(size)))
+                add(rows[x], rows[y])
+    return tuple(np.concatenate([o[k] for o in out]) for k in range(6))
+
+
+_SEGMENTS = "doc_id long, other_id long, start_word int, end_word int, other_start int, other_end int, jaccard double"
+
+
+def _segment_rows(doc, other, start, end, other_start, jaccard) -> pa.RecordBatch:
+    """The smaller id first."""
+    other_end = other_start + end - start
+    turn = doc > other
+    pick = lambda x, y: np.where(turn, y, x)
+    parts = [pick(doc, other), pick(other, doc), pick(start, other_start).astype(np.int32), pick(end, other_end).astype(np.int32), pick(other_start, start).astype(np.int32), pick(other_end, end).astype(np.int32), jaccard]
+    return pa.record_batch([pa.array(p) for p in parts], names=[f.split()[0] for f in _SEGMENTS.split(", ")])
 
 
 def _resolve(words: int, similarity: float):
-    """Pairs of places by the contexts around them, of rows that come sorted by (v, c, doc_id, pos)."""
+    """Passages by the contexts around them, of rows that come sorted by (v, doc_id, pos)."""
+    reach = words - SHINGLE
+    size = 2 * reach + SHINGLE
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for v, c, doc, pos, anchor, packed in _whole_signatures(batches):
-            edge = np.flatnonzero(np.concatenate([[True], v[1:] != v[:-1], [True]]))
-            out: list[tuple] = []
-            for a, b in zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True):
-                starts = (np.flatnonzero(np.concatenate([[True], c[a + 1 : b] != c[a : b - 1]])) + a).tolist()
-                rows = [list(range(x, y)) for x, y in zip(starts, [*starts[1:], b], strict=True)]
-                texts = [np.frombuffer(packed[x], np.uint32) for x in starts]
-                docs = [set(doc[r].tolist()) for r in rows]
-                for x, y in link_contexts(texts, [int(anchor[k]) for k in starts], docs, words, similarity):
-                    for i in rows[x]:
-                        j = next((j for j in rows[y] if doc[j] != doc[i]), None)
-                        out += [] if j is None else [(doc[i], pos[i], doc[j], pos[j])]
-                    for j in rows[y]:
-                        i = next((i for i in rows[x] if doc[i] != doc[j]), None)
-                        out += [] if i is None else [(doc[i], pos[i], doc[j], pos[j])]
-            yield pa.record_batch([pa.array([r[k] for r in out], t) for k, t in enumerate([pa.int64(), pa.int32(), pa.int64(), pa.int32()])], names=["doc_id", "pos", "other_id", "other_pos"])
+        for columns in _whole_signatures(batches, BLOCK):
+            v, doc, pos, before = (x.to_numpy() for x in columns[:4])
+            data, offsets = textvec.string_buffers(columns[4])
+            counts = np.diff(offsets) // 3
+            wide = np.zeros((len(data) // 3, 4), np.uint8)
+            wide[:, :3] = data.reshape(-1, 3)
+            lo = reach - before.astype(np.int64)
+            m = np.zeros((len(v), size), np.uint64)
+            row = np.repeat(np.arange(len(v)), counts)
+            m[row, np.arange(len(row)) - np.repeat(np.cumsum(counts) - counts, counts) + lo[row]] = wide.view(np.uint32).reshape(-1)
+            group = np.cumsum(np.concatenate([[0], v[1:] != v[:-1]]))
+            i, j, a, b, other_a, jaccard = link_contexts(Contexts(m, lo, lo + counts, words, similarity), group)
+            far = doc[i] != doc[j]
+            i, j, a, b, other_a, jaccard = (x[far] for x in (i, j, a, b, other_a, jaccard))
+            for k in range(0, len(i), 200_000):
+                p = slice(k, k + 200_000)
+                yield _segment_rows(doc[i[p]], doc[j[p]], pos[i[p]] + a[p] - reach, pos[i[p]] + b[p] - reach, pos[j[p]] + other_a[p] - reach, jaccard[p])
 
     return run
 
 
-def _words(text: pa.Array) -> Iterator[np.ndarray]:
-    for at, to, data, offsets in textvec.slices(text):
-        starts, ends, first = textvec.word_spans(data, offsets, textvec.NOT_SPACE)
-        h = (textvec.span_hashes(data, starts, ends, lower=True) >> np.uint64(32)).astype(np.uint32)
-        for k in range(to - at):
-            yield h[first[k] : first[k + 1]]
-
-
-def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The 32-bit hashes of a document's words beside its anchors."""
-    for batch in batches:
-        # a document's rows follow one another: its words are taken once
-        ids = batch.column(0).to_numpy(zero_copy_only=False)
-        new = np.concatenate([[True], ids[1:] != ids[:-1]]) if len(ids) else np.zeros(0, bool)
-        own = [w.tobytes() for w in _words(batch.column(3).filter(pa.array(new)))]
-        yield pa.record_batch([*batch.columns[:3], pa.array([own[k] for k in (np.cumsum(new) - 1).tolist()], pa.binary())], names=["doc_id", "other_id", "anchors", "words"])
-
-
-def _shingle32(w: np.ndarray) -> np.ndarray:
-    return textvec.shingles(w.astype(np.uint64), SHINGLE)
+def _equal(words: int):
+    """Passages of pairs of anchors with equal contexts."""
 
-
-def _before(s: np.ndarray) -> np.ndarray:
-    """The place of each value's last occurrence before, -1 for none."""
-    order = np.argsort(s, kind="stable")
-    out = np.full(len(s), -1)
-    again = s[order[1:]] == s[order[:-1]]
-    out[order[1:][again]] = order[:-1][again]
-    return out
-
-
-def _fewest(s: np.ndarray, width: int) -> int:
-    """The fewest distinct shingles that a window of `width` has."""
-    before = _before(s)
-    if before.max(initial=-1) < 0 or len(s) < width:
-        return min(width, len(s))
-    return int((np.lib.stride_tricks.sliding_window_view(before, width) < np.arange(len(s) - width + 1)[:, None]).sum(1).min())
-
-
-def _possible(s: np.ndarray, others: np.ndarray, at: int, width: int, similarity: float, fewest: int) -> np.ndarray:
-    """Starts of the windows over the shingle at a place that can be similar to a window of `fewest` or more distinct shingles out of
-    others (sorted), those that hold most of these first."""
-    first, last = max(0, at - width + 1), min(at, len(s) - width)
-    if last < first or not len(others):
-        return np.zeros(0, np.int64)
-    part = s[first : last + width]
-    inside = others[np.minimum(np.searchsorted(others, part), len(others) - 1)] == part
-    if inside.sum() < similarity * width and len(np.unique(part)) == len(part):
-        return np.zeros(0, np.int64)
-    before = _before(part)
-    distinct = np.lib.stride_tricks.sliding_window_view(before, width) < np.arange(last - first + 1)[:, None]
-    have = (distinct & np.lib.stride_tricks.sliding_window_view(inside, width)).sum(1)
-    total = distinct.sum(1)
-    good = np.flatnonzero(have >= np.maximum(similarity * total, similarity / (1 + similarity) * (total + fewest)) - 1e-9)
-    return first + good[np.argsort(-have[good], kind="stable")]
-
-
-def verify(x: np.ndarray, y: np.ndarray, anchors: list[tuple[int, int]], words: int, similarity: float = 0.8) -> list[tuple[int, int, int, int, float]]:
-    """Passages (start, end, other start, other end, Jaccard) of at least `words` words around anchors."""
-    found: list[tuple[int, int, int, int, float]] = []
-    width = words - SHINGLE + 1
-    if len(x) < words or len(y) < words:
-        return found
-    sx, sy = _shingle32(x), _shingle32(y)
-    for cx, cy in sorted(anchors):
-        if any(a <= cx and cx + SHINGLE <= b and c <= cy and cy + SHINGLE <= d for a, b, c, d, _ in found):
-            continue
-        shift = cy - cx
-        lo, hi = max(0, -shift), min(len(x), len(y) - shift)
-        same = x[lo:hi] == y[lo + shift : hi + shift]
-        c = cx - lo
-        if c < 0 or c + SHINGLE > len(same) or not same[c : c + SHINGLE].all():
-            continue
-        wrong = np.flatnonzero(~same)
-        k = int(np.searchsorted(wrong, c))
-        a = int(wrong[k - 1]) + 1 if k else 0
-        b = int(wrong[k]) if k < len(wrong) else len(same)
-        if b - a >= words:
-            found.append((lo + a, lo + b, lo + a + shift, lo + b + shift, 1.0))
-            continue
-        # words differ near by: windows of the shortest passage over the anchor, against y near the anchor
-        near = sy[max(0, cy - width + 1 - SHINGLE) : cy + width + SHINGLE]
-        starts = _possible(sx, np.sort(near), cx, width, similarity, _fewest(near, width))
-        if not len(starts):
-            continue
-        best = None
-        p0, p1 = int(starts.min()), int(starts.max())
-        q0, q1 = max(0, p0 + shift - SHINGLE), min(len(sy) - width, p1 + shift + SHINGLE)
-        px, py = sx[p0 : p1 + width], sy[q0 : q1 + width]
-        if q1 >= q0 and len(np.unique(px)) == len(px) and len(np.unique(py)) == len(py):
-            # no shingle repeats: what each two windows share is a sum over a box
-            sums = np.zeros((len(px) + 1, len(py) + 1), np.int32)
-            np.cumsum(np.cumsum(px[:, None] == py[None, :], axis=0, dtype=np.int32), axis=1, out=sums[1:, 1:])
-            both = sums[width:, width:] - sums[:-width, width:] - sums[width:, :-width] + sums[:-width, :-width]
-            away = np.arange(q0, q1 + 1)[None, :] - np.arange(p0, p1 + 1)[:, None] - shift
-            both[np.abs(away) > SHINGLE] = 0
-            i, j = np.unravel_index(int(both.argmax()), both.shape)
-            top = int(both[i, j])
-            if top / (2 * width - top) >= similarity:
-                found.append((p0 + int(i), p0 + int(i) + words, q0 + int(j), q0 + int(j) + words, top / (2 * width - top)))
-            continue
-        for p in starts.tolist():
-            sets = set(sx[p : p + width].tolist())
-            for q in range(max(0, p + shift - SHINGLE), min(len(sy) - width, p + shift + SHINGLE) + 1):
-                other = set(sy[q : q + width].tolist())
-                j = len(sets & other) / len(sets | other)
-                if j >= similarity and (best is None or j > best[4]):
-                    best = p, p + words, q, q + words, j
-            if best:
-                break
-        if best:
-            found.append(best)
-    return sorted(set(found))
-
-
-_FOUND = "doc_id long, other_id long, start_word int, end_word int, other_start int, other_end int, jaccard double"
-
-
-def _check(words: int, similarity: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known: tuple | None = None
         for batch in batches:
-            out: list[tuple] = []
-            text = batch.column(4)
-            ids, others, anchors, packed = (batch.column(k).to_pylist() for k in range(4))
-            for k in range(batch.num_rows):
-                if known is None or known[0] != others[k]:
-                    known = others[k], next(_words(text.slice(k, 1)))
-                x = np.frombuffer(packed[k], np.uint32)
-                out += [(ids[k], others[k], *p) for p in verify(x, known[1], [(a["pos"], a["other_pos"]) for a in anchors[k]], words, similarity)]
-            yield pa.record_batch([pa.array([r[c] for r in out], t) for c, t in enumerate([pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.float64()])], names=[x.split()[0] for x in _FOUND.split(", ")])
+            doc, pos, before, after, other, other_pos = (x.to_numpy().astype(np.int64) for x in batch.columns)
+            yield _segment_rows(doc, other, pos - before, pos + after, other_pos - before, np.ones(len(doc)))
 
     return run
 
 
-def shared_passages(docs: DataFrame, words: int = 50, hashes: int = 3, similarity: float = 0.8) -> DataFrame:
+def _merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Puts overlapping equal runs together, of rows that come sorted by (doc_id, other_id, place in one less that in the other, start)."""
+    for columns in _whole_signatures(batches, 50_000):
+        doc, other, start, end, other_start, other_end, jaccard = (x.to_numpy() for x in columns[:7])
+        shift = other_start - start
+        new = np.concatenate([[True], (doc[1:] != doc[:-1]) | (other[1:] != other[:-1]) | (shift[1:] != shift[:-1]) | (jaccard[1:] != jaccard[:-1])])
+        # the furthest end so far within a run of rows that only differ in their place
+        part = np.cumsum(new) - 1
+        furthest = np.maximum.accumulate(end + part * (1 << 32)) - part * (1 << 32)
+        alike = np.concatenate([[False], (start[1:] == start[:-1]) & (end[1:] == end[:-1])])
+        fresh = new | np.concatenate([[True], start[1:] > furthest[:-1]]) | ((jaccard < 1) & ~alike)
+        head = np.flatnonzero(fresh)
+        last = np.append(head[1:], len(doc)) - 1
+        yield _segment_rows(doc[head], other[head], start[head], furthest[last], other_start[head], jaccard[head])
+
+
+def shared_passages(docs: DataFrame, words: int = 50, hashes: int = 1, similarity: float = 0.8) -> DataFrame:
     """(doc_id, other_id, start_word, end_word, other_start, other_end, jaccard) of verified passages of at least `words` words."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     bodies = texts.filter("doc_id is not null and text is not null")
-    windows = materialize(texts.mapInArrow(_scan(hashes, words), _WINDOWS), "windows")
-    travelling = windows.filter("kind = 0").select("v", "c", "doc_id", "pos")
-    met = materialize(travelling.repartition("v").sortWithinPartitions("v", "c", "doc_id", "pos").mapInArrow(_join, _WINDOWS), "met")
-    places = met.filter("kind = 2").groupBy("doc_id").agg(F.collect_list(F.struct("v", "c", "pos")).alias("places"))
+    levels = docs.sparkSession.sparkContext.broadcast(frequency_levels(bodies))
+    anchors = materialize(bodies.mapInArrow(_scan(hashes, words, equal_run(words, similarity), levels), _ANCHORS), "anchors")
+    order = ["v", "c", "doc_id", "pos"]
+    travelling = anchors.filter("kind = 0").select(*order, "before", "after")
+    met = materialize(travelling.repartition("v").sortWithinPartitions(*order).mapInArrow(_join, _ANCHORS), "met")
+    places = met.filter("kind = 2").groupBy("doc_id").agg(F.collect_set(F.struct("v", "pos")).alias("places"))
     around = bodies.join(places.hint("shuffle_hash"), "doc_id").select("doc_id", "places", "text").mapInArrow(_around(words), _AROUND)
-    similar = around.repartition("v").sortWithinPartitions("v", "c", "doc_id", "pos").mapInArrow(_resolve(words, similarity), _PAIRS)
-    equal = windows.unionByName(met).filter("kind = 1").select("doc_id", "pos", "other_id", "other_pos")
-    anchored = materialize(similar.unionByName(equal).groupBy("doc_id", "other_id").agg(F.collect_set(F.struct("pos", "other_pos")).alias("anchors")), "anchors")
-    left = bodies.join(anchored.hint("shuffle_hash"), "doc_id").select("doc_id", "other_id", "anchors", "text")
-    packed = left.mapInArrow(_pack, "doc_id long, other_id long, anchors array<struct<pos:int,other_pos:int>>, words binary")
-    other = bodies.select(F.col("doc_id").alias("other_id"), F.col("text").alias("other_text"))
-    both = other.join(packed.hint("shuffle_hash"), "other_id").select("doc_id", "other_id", "anchors", "words", "other_text")
-    return both.mapInArrow(_check(words, similarity), _FOUND).distinct()
+    similar = around.repartition("v").sortWithinPartitions("v", "doc_id", "pos").mapInArrow(_resolve(words, similarity), _SEGMENTS)
+    equal = anchors.unionByName(met).filter("kind = 1 and before + after >= %d" % words).select("doc_id", "pos", "before", "after", "other_id", "other_pos").mapInArrow(_equal(words), _SEGMENTS)
+    found = similar.unionByName(equal).repartition("doc_id", "other_id")
+    return found.sortWithinPartitions("doc_id", "other_id", F.col("other_start") - F.col("start_word"), "jaccard", "start_word", "end_word").mapInArrow(_merge, _SEGMENTS)
 
 
 def cut_passages(docs: DataFrame, passages: DataFrame) -> DataFrame:

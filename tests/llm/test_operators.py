@@ -345,27 +345,81 @@ def test_substring_dedup_tries_versions_that_neither_end_of_a_signature_holds(sp
     assert {(r.start_word, r.end_word, r.other_start, r.other_end, r.jaccard) for r in out} == {(60, 110, 60, 110, 1.0)}
 
 
-def test_link_contexts_joins_what_all_pairs_join():
-    rnd = random.Random(8)
-    base = [list(range(1000 * v, 1000 * v + 105)) for v in range(4)]
+def similar_windows(x, y, words_=50, similarity=0.8):
+    """Whether two word lists share windows of so many words at this similarity."""
+    sets = lambda t: [{tuple(t[k + i : k + i + 5]) for i in range(words_ - 4)} for k in range(len(t) - words_ + 1)]
+    return any(len(a & b) >= similarity * len(a | b) for a in sets(x) for b in sets(y))
+
+
+def edited(rnd, t, most, fresh):
+    t = list(t)
+    for _ in range(rnd.randint(0, most)):
+        p, op = rnd.randrange(len(t)), rnd.choice("sid")
+        if op == "d":
+            del t[p]
+        else:
+            t[p : p + (op == "s")] = [next(fresh)]
+    return t
+
+
+def merged(n, pairs):
+    of = list(range(n))
+    for a, b in pairs:
+        of = [of[a] if x == of[b] else x for x in of]
+    return {frozenset(k for k in range(n) if of[k] == x) for x in of}
+
+
+@pytest.mark.parametrize("small", [512, 2])  # 2: by pieces around a changed word
+@pytest.mark.parametrize("seed", [1, 2, 3])
+def test_link_contexts_joins_what_all_pairs_join(monkeypatch, small, seed):
+    monkeypatch.setattr(substring_dedup, "SMALL", small)
+    rnd, fresh, n = random.Random(seed), iter(range(10**6, 10**7)), 60
+    rows = []
+    for k in range(n):
+        left, right = (edited(rnd, range(1000 * (k % 3) + at, 1000 * (k % 3) + at + 45), 2, fresh) for at in (0, 50))
+        pad = [next(fresh) for _ in range(90)]
+        rows.append((pad[:45] + left)[-45:] + [1, 2, 3, 4, 5] + (right + pad[45:])[:45])
+    held = substring_dedup.Contexts(np.array(rows, np.uint64), np.zeros(n, np.int64), np.full(n, 95), 50, 0.8)
+    i, j, start, end, other, jaccard = substring_dedup.link_contexts(held, np.zeros(n, np.int64))
+
+    def run(x, y):
+        k = next((k for k in range(45) if x[44 - k] != y[44 - k]), 45)
+        return k + 5 + next((k for k in range(45) if x[50 + k] != y[50 + k]), 45)
+
+    every = [(a, b) for a in range(n) for b in range(a) if run(rows[a], rows[b]) >= 25 and similar_windows(rows[a], rows[b])]
+    assert merged(n, zip(i.tolist(), j.tolist(), strict=True)) == merged(n, every) and any(x < 1 for x in jaccard)
+    for a, b, s, e, o, x in zip(i, j, start, end, other, jaccard, strict=True):
+        assert rows[a][s:e] == rows[b][o : o + e - s] and e - s >= 50 if x == 1 else similar_windows(rows[a][s:e], rows[b][o : o + e - s])
+
+
+@pytest.mark.parametrize("seed", [5, 6])
+def test_substring_dedup_against_brute_force(spark, seed):
+    rnd, fresh = random.Random(seed), iter(range(10**6, 10**7))
+    passages = [range(1000 * k, 1000 * k + rnd.randint(50, 60)) for k in range(3)]
     texts = []
-    for k in range(40):
-        t = list(base[k % 4])
-        t[50:55] = range(5)
-        for p in rnd.sample([*range(50), *range(55, 105)], rnd.choice((0, 1, 2, 9))):
-            t[p] = 10_000 + 200 * k + p
-        texts.append(np.array(t, np.uint32))
-    docs = [{k} for k in range(40)]
+    for k in range(16):
+        t = [next(fresh) for _ in range(rnd.randint(0, 30))] + edited(rnd, passages[k % 3], 3, fresh) + [next(fresh) for _ in range(rnd.randint(0, 30))]
+        texts.append(t)
+    found = substring_dedup.shared_passages(frame(spark, [(k, " ".join(f"w{x}" for x in t)) for k, t in enumerate(texts)])).collect()
+    every = [(a, b) for a in range(16) for b in range(a) if similar_windows(texts[a], texts[b])]
+    assert every and merged(16, [(r.doc_id, r.other_id) for r in found]) == merged(16, every)
+    for r in found:
+        assert similar_windows(texts[r.doc_id][r.start_word : r.end_word], texts[r.other_id][r.other_start : r.other_end], 50, r.jaccard)
 
-    def groups(pairs):
-        of = list(range(40))
-        for a, b in pairs:
-            of = [of[a] if x == of[b] else x for x in of]
-        return {frozenset(k for k in range(40) if of[k] == x) for x in of}
 
-    every = [(a, b) for a in range(40) for b in range(a) if substring_dedup.verify(texts[a], texts[b], [(50, 50)], 50)]
-    found = substring_dedup.link_contexts(texts, [50] * 40, docs, 50, 0.8)
-    assert groups(found) == groups(every) and 4 <= len(found) < 40
+def test_substring_dedup_reports_whole_runs_and_rows_of_one_id(spark):
+    long = [f"a{k}" for k in range(400)]
+    rows = [(3, " ".join(["x", *long, "y"])), (9, " ".join(long)), (9, " ".join(f"b{k}" for k in range(70))), (4, " ".join(f"b{k}" for k in range(60))), (None, " ".join(long))]
+    got = sorted(tuple(r) for r in substring_dedup.shared_passages(frame(spark, rows)).collect())
+    assert got == [(3, 9, 1, 401, 0, 400, 1.0), (4, 9, 0, 60, 0, 60, 1.0)]
+
+
+def test_cut_passages(spark):
+    docs = frame(spark, [(1, "a b  c d"), (2, "x a b c y"), (3, None), (None, "a b c"), (4, "")])
+    spans = spark.createDataFrame([(1, 2, 0, 3, 1, 4), (1, 2, 0, 2, 1, 3)], "doc_id long, other_id long, start_word int, end_word int, other_start int, other_end int")
+    out = substring_dedup.cut_passages(docs, spans)
+    assert out.columns == docs.columns
+    assert {r.doc_id: r.text for r in out.collect()} == {1: "a b  c d", 2: "x y", 3: None, None: "a b c", 4: ""}
 
 
 def test_compact_windows_hold_each_range_s_first_smallest_place():
@@ -379,11 +433,10 @@ def test_compact_windows_hold_each_range_s_first_smallest_place():
                     assert a + int(h[a:b].argmin()) in places
 
 
-def test_verify_tries_windows_that_a_line_elsewhere_outscores():
-    line, passage = list(range(1, 21)), list(range(100, 150))
-    y_passage = list(passage)
-    y_passage[32] = 999
-    x = np.array([*range(500, 560), *line, *passage, *range(600, 660)], np.uint32)
-    y = np.array([*line, *range(700, 780), *y_passage, *range(800, 860)], np.uint32)
-    found = substring_dedup.verify(x, y, [(90, 110)], 50)
-    assert [(p[0], p[1], p[2], p[3]) for p in found] == [(80, 130, 100, 150)] and abs(found[0][4] - 41 / 51) < 1e-9
+def test_substring_dedup_finds_a_passage_beside_a_line_that_is_elsewhere(spark):
+    line, passage = [f"l{k}" for k in range(20)], [f"p{k}" for k in range(50)]
+    changed = [*passage[:32], "other", *passage[33:]]
+    fill = lambda tag, n: [f"{tag}{k}" for k in range(n)]
+    x, y = [*fill("a", 60), *line, *passage, *fill("b", 60)], [*line, *fill("c", 80), *changed, *fill("d", 80)]
+    found = substring_dedup.shared_passages(frame(spark, [(1, " ".join(x)), (2, " ".join(y))])).collect()
+    assert [tuple(r)[:6] for r in found] == [(1, 2, 80, 130, 100, 150)] and abs(found[0].jaccard - 41 / 51) < 1e-9
