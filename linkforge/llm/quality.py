@@ -69,14 +69,20 @@ def _removed(text: Column, characters: str) -> Column:
     return (F.length(text) - F.length(F.translate(text, characters, ""))).cast("long")
 
 
+def _once(value: Column) -> Column:
+    """The value, computed where it is named: the optimizer copies nothing that asks for a row's number into the filters and
+    projections that use it, each of which would spell out anew what a measure is made of until the plan is past optimizing."""
+    return F.when(F.monotonically_increasing_id() >= 0, value)
+
+
 def measure(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """docs with the measures as further columns; a column of the same name is replaced."""
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     lines = F.filter(F.split(text, "\n", -1), lambda x: F.length(F.translate(x, SPACES, "")) > 0)
     first = docs.withColumns(
         {
-            "_words": F.array_remove(F.split(text, SPACE), ""),
-            "_lines": lines,
+            "_words": _once(F.array_remove(F.split(text, SPACE), "")),
+            "_lines": _once(lines),
             "word_chars": F.length(F.translate(text, SPACES, "")).cast("long"),
             "n_symbols": _removed(text, SYMBOLS),
             "n_exclamations": _removed(text, "!"),
@@ -90,17 +96,17 @@ def measure(docs: DataFrame, text_col: str = "text") -> DataFrame:
             "n_stop_words": F.size(F.array_intersect("_words", F.array(*map(F.lit, STOP_WORDS)))).cast("long"),
             "n_lines": F.size("_lines").cast("long"),
             "n_dup_lines": (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long"),
-            "_hashes": F.when(n > WINDOW, F.transform(F.sequence(F.lit(0), F.greatest(n - WINDOW, F.lit(0))), lambda i: F.xxhash64(*(F.get("_words", i + k) for k in range(WINDOW))))).otherwise(F.array().cast("array<bigint>")),
+            "_hashes": _once(F.when(n > WINDOW, F.transform(F.sequence(F.lit(0), F.greatest(n - WINDOW, F.lit(0))), lambda i: F.xxhash64(*(F.get("_words", i + k) for k in range(WINDOW))))).otherwise(F.array().cast("array<bigint>"))),
         }
     )
     # most texts repeat no window: only the others sort theirs
     ordered = F.when(F.size(F.array_distinct("_hashes")) < F.size("_hashes"), F.sort_array(F.transform("_hashes", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))).otherwise(F.array().cast("array<struct<h:bigint,i:int>>"))
-    third = second.withColumn("_ordered", ordered)
+    third = second.withColumn("_ordered", _once(ordered))
     twice = F.filter("_ordered", lambda x, k: (x["h"] == F.get("_ordered", k - 1)["h"]).eqNullSafe(True) | (x["h"] == F.get("_ordered", k + 1)["h"]).eqNullSafe(True))
-    fourth = third.withColumn("_starts", F.sort_array(F.transform(twice, lambda x: x["i"])))
+    fourth = third.withColumn("_starts", _once(F.sort_array(F.transform(twice, lambda x: x["i"]))))
     zero = F.struct(F.lit(0).alias("n"), F.lit(-WINDOW).alias("last"))
     covered = F.aggregate("_starts", zero, lambda a, p: F.struct((a["n"] + F.least(F.lit(WINDOW), p - a["last"])).alias("n"), p.alias("last")), lambda a: a["n"])
-    return fourth.withColumn("n_repeat_words", covered.cast("long")).drop("_words", "_lines", "_hashes", "_ordered", "_starts")
+    return fourth.withColumn("n_repeat_words", _once(covered.cast("long"))).drop("_words", "_lines", "_hashes", "_ordered", "_starts")
 
 
 def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text") -> DataFrame:
@@ -110,13 +116,8 @@ def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "tex
 
 
 def keep_good(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
-    """The rows of docs that are kept, with their own columns.
-
-    A filter on kept would be pushed below the projections, each use of a measure spelt out anew until the plan is past
-    optimizing. It isn't pushed through a projection that numbers its rows, so the filter asks for the number too.
-    """
-    judged = judge(docs.select(F.struct("*").alias("_row"), F.col("text")), rules).select("_row", "kept")
-    return judged.withColumn("_number", F.monotonically_increasing_id()).filter(F.col("kept") & (F.col("_number") >= 0)).select("_row.*")
+    """The rows of docs that are kept, with their own columns."""
+    return judge(docs.select(F.struct("*").alias("_row"), F.col("text")), rules).filter("kept").select("_row.*")
 
 
 def duckdb_sql(rules: tuple[Rule, ...] = RULES, kept_only: bool = False) -> str:

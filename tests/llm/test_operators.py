@@ -128,6 +128,15 @@ def test_quality(spark):
     assert quality.keep_good(frame(spark)).columns == SCHEMA.replace(" long", "").replace(" string", "").replace(" int", "").split(", ")
 
 
+def test_quality_can_be_filtered(spark):
+    rows = {r.doc_id: r for r in quality.judge(frame(spark)).collect()}
+    kept = {i for i, r in rows.items() if r.kept}
+    assert kept and {r.doc_id for r in quality.judge(frame(spark)).filter("kept").collect()} == kept
+    assert {r.doc_id for r in quality.keep_good(frame(spark)).collect()} == kept
+    few = quality.judge(frame(spark)).filter("n_repeat_words > 0 and n_dup_lines = 0").select("doc_id")
+    assert {r.doc_id for r in few.collect()} == {i for i, r in rows.items() if r.n_repeat_words and not r.n_dup_lines}
+
+
 def test_quality_is_native(spark):
     plan = quality.judge(frame(spark))._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Arrow|Pandas", plan)
