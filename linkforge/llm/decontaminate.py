@@ -8,7 +8,8 @@ comparing its words' hashes and then its bytes. Texts are cut into lanes that ar
 one vector operation over all lanes; a lane starts where the one before it ends, so none is missed.
 
 Nothing is shuffled. The tables are broadcast while the items' text is under `limit` bytes, which is checked;
-beyond that the items are searched in groups under the limit, one scan each, and hits are joined by document.
+beyond that the items are searched in groups under the limit: the rows go through one search after another, each adding
+what it finds, so that a row's result is the same below and above the limit, whatever other row has its doc_id.
 
 Defined results: null text has no words. Null item texts are no items; a null item_id marks hits but is not
 listed. Rows of one item_id are one item. Equal rows give equal rows. No items or an empty table give no hits.
@@ -117,11 +118,17 @@ def build(items: list[tuple[str | None, str | None]], length: int) -> list[Searc
     return [Search(size, windows) for size, windows in sorted(by_length.items())]
 
 
-def _scan(searches):
+_FOUND = "doc_id long, n_words long, hit_words array<int>, items array<string>"
+
+
+def _scan(searches, more: bool = False):
+    """Adds what is found to what the rows have from a search before; with `more` the text goes on to another."""
+
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tables: list[Search] = searches.value
         for batch in batches:
             n_words, hits, items = [], [], []
+            earlier = [c.to_pylist() for c in batch.columns[3:5]]
             for at, to, data, offsets in textvec.slices(batch.column(1)):
                 data = textvec.LOWER[data]
                 starts, ends, first = textvec.word_spans(data, offsets, textvec.ALNUM)
@@ -144,7 +151,10 @@ def _scan(searches):
                     some = inside[first[k + 1]] > inside[first[k]]
                     hits.append(np.flatnonzero(np.diff(inside[first[k] : first[k + 1] + 1])).tolist() if some else [])
                     items.append(sorted(found.get(k, ())))
-            yield pa.record_batch([batch.column(0), pa.array(n_words, pa.int64()), pa.array(hits, pa.list_(pa.int32())), pa.array(items, pa.list_(pa.string()))], names=["doc_id", "n_words", "hit_words", "items"])
+            if earlier:
+                hits, items = ([sorted({*x, *y}) if x and y else x or y for x, y in zip(now, before, strict=True)] for now, before in zip((hits, items), earlier, strict=True))
+            columns = [batch.column(0), *[batch.column(1)] * more, pa.array(n_words, pa.int64()), pa.array(hits, pa.list_(pa.int32())), pa.array(items, pa.list_(pa.string()))]
+            yield pa.record_batch(columns, names=["doc_id", *["text"] * more, "n_words", "hit_words", "items"])
 
     return scan
 
@@ -163,14 +173,12 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, length: int = 10, limit: i
     """(doc_id, n_words, hit_words, items) of every row of docs: positions of hit words, sorted ids of occurring items."""
     spark: SparkSession = docs.sparkSession
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    found = [texts.mapInArrow(_scan(spark.sparkContext.broadcast(build(items, length))), "doc_id long, n_words long, hit_words array<int>, items array<string>") for items in _groups(benchmark, limit)]
-    if len(found) == 1:
-        return found[0]
-    out = found[0]
-    for more in found[1:]:
-        out = out.unionByName(more)
-    merged = out.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("hit_words")))).alias("hit_words"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
-    return texts.select("doc_id").join(merged, texts.doc_id.eqNullSafe(merged.doc_id)).select(merged.doc_id, "n_words", "hit_words", "items")
+    searches = [spark.sparkContext.broadcast(build(items, length)) for items in _groups(benchmark, limit)]
+    out = texts
+    for n, search in enumerate(searches):
+        more = n + 1 < len(searches)
+        out = out.mapInArrow(_scan(search, more), _FOUND.replace("doc_id long", "doc_id long, text string") if more else _FOUND)
+    return out
 
 
 def leak_digest(docs: DataFrame, benchmark: DataFrame, length: int = 10, limit: int = LIMIT) -> DataFrame:
