@@ -11,8 +11,9 @@ a partition edge, and the summaries (two a partition at most, whatever the data)
 Each document gets a zlib-compressed bitmap of the lines it keeps; documents that lose nothing get none.
 
 Defined results: null or empty text is one empty line. Short lines and lines in few documents stay. Rows
-that share a doc_id count as one document. A null doc_id is ordered below every other and is itself one
-document. An empty table gives an empty result. Other columns are not read.
+that share a doc_id count as one document where holders of a line are counted or the largest is sought, but each keeps
+and loses lines of its own: bitmaps go by doc_id and the text's hash. A null doc_id is ordered below every other and is
+itself one document. An empty table gives an empty result. Other columns are not read.
 """
 
 from __future__ import annotations
@@ -43,13 +44,15 @@ def line_key(line: Column) -> Column:
 
 
 def _long_lines(docs: DataFrame, min_chars: int) -> DataFrame:
-    """(h1, h2, doc_id, line) of the lines whose key is long enough."""
-    lines = docs.select("doc_id", F.posexplode(F.split("text", "\n", -1)).alias("line", "text")).filter(F.length("text") >= min_chars)
-    keyed = lines.select("doc_id", "line", line_key(F.col("text")).alias("key")).filter(F.length("key") >= min_chars)
-    return keyed.select(F.xxhash64("key").alias("h1"), F.xxhash64(F.lit(7), "key").alias("h2"), "doc_id", "line")
+    """(h1, h2, doc_id, line, own) of the lines whose key is long enough; own is the hash of the row's text."""
+    lines = docs.select("doc_id", F.xxhash64("text").alias("own"), F.posexplode(F.split("text", "\n", -1)).alias("line", "text")).filter(F.length("text") >= min_chars)
+    keyed = lines.select("doc_id", "line", "own", line_key(F.col("text")).alias("key")).filter(F.length("key") >= min_chars)
+    return keyed.select(F.xxhash64("key").alias("h1"), F.xxhash64(F.lit(7), "key").alias("h2"), "doc_id", "line", "own")
 
 
-_OUT = "kind byte, h1 long, h2 long, doc_id long, line int, part int, last_doc long, n_docs long, spans boolean"
+_OUT = "kind byte, h1 long, h2 long, doc_id long, line int, own long, part int, last_doc long, n_docs long, spans boolean"
+#: A line's number and the hash of the text it is in.
+_LINE = np.dtype([("line", np.int32), ("own", np.int64)])
 
 
 def _stream(min_docs: int):
@@ -61,7 +64,7 @@ def _stream(min_docs: int):
     def rows(kind: int, h: tuple[int, int], docs, lines, part: int, last: int = 0, n: int = 0, spans: bool = False) -> pa.RecordBatch:
         size = len(docs)
         fill = lambda v, t: pa.array(np.full(size, v, dtype=t))
-        return pa.record_batch([fill(kind, np.int8), fill(h[0], np.int64), fill(h[1], np.int64), pa.array(docs), pa.array(lines), fill(part, np.int32), fill(last, np.int64), fill(n, np.int64), fill(spans, bool)], names=["kind", "h1", "h2", "doc_id", "line", "part", "last_doc", "n_docs", "spans"])
+        return pa.record_batch([fill(kind, np.int8), fill(h[0], np.int64), fill(h[1], np.int64), pa.array(docs), pa.array(lines["line"].copy()), pa.array(lines["own"].copy()), fill(part, np.int32), fill(last, np.int64), fill(n, np.int64), fill(spans, bool)], names=["kind", "h1", "h2", "doc_id", "line", "own", "part", "last_doc", "n_docs", "spans"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
@@ -74,8 +77,9 @@ def _stream(min_docs: int):
 
         # a run that may go on in the next batch: (h1, h2), its first and last doc, its count, rows not sent yet
         for batch in batches:
-            h1, h2, doc, line = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
-            line = line.astype(np.int32)
+            h1, h2, doc, number, own = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
+            line = np.empty(len(number), _LINE)
+            line["line"], line["own"] = number, own
             if not len(h1):
                 continue
             cut = np.flatnonzero(np.concatenate([[True], (h1[1:] != h1[:-1]) | (h2[1:] != h2[:-1])]))
@@ -118,7 +122,7 @@ def _stream(min_docs: int):
         if carry is not None:
             # the last run may go on in the next partition: its rows here stay open unless they are dropped already
             held += [open_run(carry["h"], d, x) for d, x in zip(carry["docs"], carry["lines"], strict=True)]
-            held.append(rows(2, carry["h"], np.array([carry["first"]]), np.array([0], np.int32), part, carry["last"], carry["n"], bool(first_run)))
+            held.append(rows(2, carry["h"], np.array([carry["first"]]), np.zeros(1, _LINE), part, carry["last"], carry["n"], bool(first_run)))
         yield from _joined(held)
 
     return run
@@ -132,7 +136,7 @@ def _joined(held: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def _close(carry: dict, min_docs: int, part: int, rows, first_run: bool) -> list[pa.RecordBatch]:
     """What a run that ends within the partition gives."""
     if first_run:
-        return [rows(2, carry["h"], np.array([carry["first"]]), np.array([0], np.int32), part, carry["last"], carry["n"], False)]
+        return [rows(2, carry["h"], np.array([carry["first"]]), np.zeros(1, _LINE), part, carry["last"], carry["n"], False)]
     out = []
     if carry["n"] >= min_docs:
         for d, x in zip(carry["docs"], carry["lines"], strict=True):
@@ -143,7 +147,7 @@ def _close(carry: dict, min_docs: int, part: int, rows, first_run: bool) -> list
 
 
 def dropped_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
-    """(doc_id, line) of the lines to drop; doc_id NO_ID stands for null."""
+    """(doc_id, own, line) of the lines to drop, own being the hash of the row's text; doc_id NO_ID stands for null."""
     texts = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     lines = materialize(_long_lines(texts, min_chars), "lines")
     order = [F.col("h1"), F.col("h2"), F.col("doc_id").desc(), F.col("line")]
@@ -157,7 +161,7 @@ def dropped_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> Da
     found = [(h1, h2, first) for (h1, h2), (first, _, n) in edges.items() if n >= min_docs]
     stitched = docs.sparkSession.createDataFrame(found, "h1 long, h2 long, first long")
     opened = streamed.filter("kind = 1").join(F.broadcast(stitched), ["h1", "h2"]).filter("doc_id != first")
-    return streamed.filter("kind = 0").select("doc_id", "line").unionByName(opened.select("doc_id", "line"))
+    return streamed.filter("kind = 0").select("doc_id", "own", "line").unionByName(opened.select("doc_id", "own", "line"))
 
 
 def pack_bitmap(lines: np.ndarray) -> bytes:
@@ -176,24 +180,29 @@ def unpack_bitmap(packed: bytes, n_lines: int) -> np.ndarray:
 
 
 def _bitmaps(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    doc, lines = None, []
+    row, lines = None, []
     for batch in batches:
-        ids, packed = [], []
-        for d, x in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            if d != doc:
+        rows, packed = [], []
+        for *r, x in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
+            if r != row:
                 if lines:
-                    ids.append(doc)
+                    rows.append(row)
                     packed.append(pack_bitmap(np.array(lines)))
-                doc, lines = d, []
+                row, lines = r, []
             lines.append(x)
-        yield pa.record_batch([pa.array(ids, pa.int64()), pa.array(packed, pa.binary())], names=["doc_id", "keep_bitmap"])
+        yield _bitmap_rows(rows, packed)
     if lines:
-        yield pa.record_batch([pa.array([doc], pa.int64()), pa.array([pack_bitmap(np.array(lines))], pa.binary())], names=["doc_id", "keep_bitmap"])
+        yield _bitmap_rows([row], [pack_bitmap(np.array(lines))])
+
+
+def _bitmap_rows(rows: list[list[int]], packed: list[bytes]) -> pa.RecordBatch:
+    return pa.record_batch([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), pa.array(packed, pa.binary())], names=["doc_id", "own", "keep_bitmap"])
 
 
 def keep_bitmaps(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
-    """(doc_id, keep_bitmap) of the documents that lose lines; a null doc_id is NO_ID here."""
-    return dropped_lines(docs, min_chars, min_docs).repartition("doc_id").sortWithinPartitions("doc_id", "line").mapInArrow(_bitmaps, "doc_id long, keep_bitmap binary")
+    """(doc_id, own, keep_bitmap) of the rows that lose lines, own being the hash of the row's text; a null doc_id is NO_ID here."""
+    keys = ["doc_id", "own"]
+    return dropped_lines(docs, min_chars, min_docs).repartition(*keys).sortWithinPartitions(*keys, "line").mapInArrow(_bitmaps, "doc_id long, own long, keep_bitmap binary")
 
 
 @F.pandas_udf(T.StringType())
@@ -212,9 +221,9 @@ def apply_bitmap(text: pd.Series, packed: pd.Series) -> pd.Series:
 
 def with_kept_text(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
     """Every row of docs with all its columns in _row, its whole text, keep_bitmap, and kept_text."""
-    bitmaps = materialize(keep_bitmaps(docs, min_chars, min_docs), "bitmaps").withColumnRenamed("doc_id", "_doc")
-    rows = docs.select(F.struct("*").alias("_row"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("_id"))
-    joined = rows.join(bitmaps.hint("shuffle_hash"), F.col("_id") == F.col("_doc"), "left").drop("_id", "_doc")
+    bitmaps = materialize(keep_bitmaps(docs, min_chars, min_docs), "bitmaps").withColumnsRenamed({"doc_id": "_doc", "own": "_text"})
+    rows = docs.select(F.struct("*").alias("_row"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("_id")).withColumn("_own", F.xxhash64("text"))
+    joined = rows.join(bitmaps.hint("shuffle_hash"), (F.col("_id") == F.col("_doc")) & (F.col("_own") == F.col("_text")), "left").drop("_id", "_doc", "_own", "_text")
     some = F.col("keep_bitmap").isNotNull()
     return joined.withColumn("_cut", apply_bitmap(F.when(some, F.col("text")), F.col("keep_bitmap"))).withColumn("kept_text", F.coalesce("_cut", "text")).drop("_cut")
 

@@ -170,6 +170,15 @@ def test_line_dedup_odd_tables(spark):
     assert {r.doc_id: r.text for r in out} == {None: "", **dict.fromkeys(range(4), "y"), 4: f"{line}\ny"}
 
 
+@pytest.mark.parametrize("parts", [1, 4])
+def test_line_dedup_rows_of_one_id_keep_lines_of_their_own(spark, parts):
+    line = "a line that is shared by all of these documents, if by nothing else"
+    rows = [(1, f"{line}\nfirst"), (1, f"keep me first\n{line}\nsecond line"), (None, f"{line}\nan own line"), (None, f"other own line\n{line}"), *((k, f"{k}\n{line}") for k in range(2, 6))]
+    want = ["1 first", "1 keep me first second line", "None an own line", "None other own line", "2 2", "3 3", "4 4", f"5 5 {line}"]
+    out = line_dedup.drop_shared_lines(frame(spark, rows, parts)).collect()
+    assert sorted(f"{r.doc_id} {r.text}".replace("\n", " ") for r in out) == sorted(want)
+
+
 def test_bitmaps():
     for n, lost in ((1, [0]), (9, [8]), (40, [0, 7, 8, 31])):
         keep = line_dedup.unpack_bitmap(line_dedup.pack_bitmap(np.array(lost)), n)
@@ -193,6 +202,15 @@ def test_decontamination(spark):
     assert decontaminate.leak_digest(empty(spark), bench).count() == 0
 
 
+@pytest.mark.parametrize("limit", [1 << 20, 30])
+def test_decontamination_of_rows_that_share_an_id(spark, limit):
+    rows = [(None, "say the hidden words"), (None, "nothing of it is in this text"), (4, "hidden words"), (4, "clean"), (4, None)]
+    bench = spark.createDataFrame([(1, "The hidden words"), (2, "hidden words"), (3, "quite another item"), (None, "and one more of them")], "item_id long, text string")
+    want = [decontaminate.brute_force([r], [("1", "The hidden words"), ("2", "hidden words"), ("3", "quite another item"), ("x", "and one more of them")])[r[0]] for r in rows]
+    got = decontaminate.leak_digest(frame(spark, rows), bench, limit=limit).collect()
+    assert sorted((str(r.doc_id), *r[1:]) for r in got) == sorted((str(i), *w) for (i, _), w in zip(rows, want, strict=True))
+
+
 # tokenizers
 
 
