@@ -255,11 +255,16 @@ def _labels(n: int, i: np.ndarray, j: np.ndarray, label: np.ndarray | None = Non
 
 def _shared(key: np.ndarray, row: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(row, smallest row of its key), once each, where these differ."""
-    order = np.lexsort((row, key))
+    if not len(key):
+        return row, row
+    order = np.argsort(key)
     key, row = key[order], row[order]
-    head = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, np.int64)
-    low = np.repeat(row[head], np.diff(np.append(head, len(key))))
-    pairs = np.unique((row[row != low].astype(np.int64) << 32) | low[row != low])
+    head = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+    size = np.diff(np.append(head, len(key)))
+    several = np.repeat(size > 1, size)
+    low = np.repeat(np.minimum.reduceat(row, head), size)[several].astype(np.int64)
+    row = row[several].astype(np.int64)
+    pairs = np.unique((row[row != low] << 32) | low[row != low])
     return pairs >> 32, pairs & 0xFFFFFFFF
 
 
@@ -329,8 +334,8 @@ class Contexts:
             y[left] = fit(ey - need[left] - (1 - more_y), j[left])
         return x, y
 
-    def near(self, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """(which of the pairs share similar windows over the anchor, their first columns in both, the similarity)."""
+    def near(self, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(which of the pairs have windows over the anchor that differ in one place or at the ends, the windows' first columns in both)."""
         a, b = self.runs(i, j)
         kept = np.flatnonzero(b - a >= equal_run(self.words, self.similarity) + SHINGLE - 1)
         i, j, a, b = i[kept], j[kept], a[kept], b[kept]
@@ -347,15 +352,12 @@ class Contexts:
             fx, fy = self.take(rows).flip()._beyond(back[: len(rest)], back[len(rest) :], self.size - b[rest], self.size - a[rest])
             x[rest], y[rest] = np.where(fx < 0, -1, self.size - fx - self.words), np.where(fy < 0, -1, self.size - fy - self.words)
         good = np.flatnonzero(x >= 0)
-        jaccard = self._jaccard(i[good], x[good], j[good], y[good])
-        similar = jaccard >= self.similarity - 1e-9
-        good = good[similar]
-        return kept[good], x[good], y[good], jaccard[similar]
+        return kept[good], x[good], y[good]
 
-    def _jaccard(self, i, x, j, y) -> np.ndarray:
+    def jaccard(self, i, x, j, y) -> np.ndarray:
         """The similarity of the shingle sets of two windows each."""
         out = np.zeros(len(i))
-        span = np.arange(self.words - SHINGLE + 1)
+        span, width = np.arange(self.words), self.words - SHINGLE + 1
         steps = textvec._STEP_VALUES[:SHINGLE]
 
         def distinct(s: np.ndarray) -> np.ndarray:
@@ -363,7 +365,8 @@ class Contexts:
 
         for k in range(0, len(i), 20_000):
             part = slice(k, k + 20_000)
-            s = [sum(self.m[rows[part][:, None], at[part][:, None] + span + k2] * steps[k2] for k2 in range(SHINGLE)) for rows, at in ((i, x), (j, y))]
+            held = (self.m[rows[part][:, None], at[part][:, None] + span] for rows, at in ((i, x), (j, y)))
+            s = [sum(w[:, z : z + width] * steps[z] for z in range(SHINGLE)) for w in held]
             total = distinct(np.sort(np.concatenate(s, axis=1), axis=1))
             out[part] = (distinct(np.sort(s[0], axis=1)) + distinct(np.sort(s[1], axis=1)) - total) / total
         return out
@@ -400,34 +403,45 @@ def link_contexts(c: Contexts, group: np.ndarray) -> tuple[np.ndarray, ...]:
     label = _labels(n, i[exact], j[exact])
 
     def add(x: np.ndarray, y: np.ndarray) -> None:
-        """Compares pairs; of those that are similar the ones that join something new are kept."""
+        """Compares pairs of different labels; those that are similar and join something new are kept."""
         nonlocal label
-        for k in range(0, len(x), 50_000):
-            p, q = x[k : k + 50_000], y[k : k + 50_000]
+        for k in range(0, len(x), 20_000):
+            p, q = x[k : k + 20_000], y[k : k + 20_000]
             apart = label[p] != label[q]
             p, q = p[apart], q[apart]
-            which, px, qx, similarity = c.near(p, q)
-            parent = {}
-
-            def root(z: int) -> int:
-                while parent.get(z, z) != z:
-                    z = parent[z]
-                return z
-
-            kept = []
-            for e, (u, w) in enumerate(zip(label[p[which]].tolist(), label[q[which]].tolist(), strict=True)):
-                u, w = root(u), root(w)
-                if u != w:
-                    parent[max(u, w)] = min(u, w)
-                    kept.append(e)
-            if kept:
-                which, px, qx, similarity = which[kept], px[kept], qx[kept], similarity[kept]
-                out.append((p[which], q[which], px, px + c.words, qx, similarity))
-                label = _labels(n, p[which], q[which], label)
+            which, px, qx = c.near(p, q)
+            p, q = p[which], q[which]
+            # one pair of each two labels first: most of the others are joined by it
+            for all_others in (False, True):
+                if not len(p):
+                    break
+                u, w = np.minimum(label[p], label[q]), np.maximum(label[p], label[q])
+                first = np.arange(len(p)) if all_others else np.unique(u << 32 | w, return_index=True)[1]
+                similarity = c.jaccard(p[first], px[first], q[first], qx[first])
+                parent: dict[int, int] = {}
+
+                def root(z: int) -> int:
+                    while parent.get(z, z) != z:
+                        z = parent[z]
+                    return z
+
+                good, kept = np.flatnonzero(similarity >= c.similarity - 1e-9), []
+                for e, s, t in zip(good.tolist(), u[first[good]].tolist(), w[first[good]].tolist(), strict=True):
+                    s, t = root(s), root(t)
+                    if s != t:
+                        parent[max(s, t)] = min(s, t)
+                        kept.append(e)
+                e = first[kept]
+                out.append((p[e], q[e], px[e], px[e] + c.words, qx[e], similarity[kept]))
+                label = _labels(n, p[e], q[e], label)
+                left = np.ones(len(p), bool)
+                left[first] = False
+                left &= label[p] != label[q]
+                p, q, px, qx = p[left], q[left], px[left], qx[left]
 
     # rows that share the longest equal run with a row of another label
     key, row = c.windows(equal_run(c.words, c.similarity) + SHINGLE - 1, group)
-    order = np.argsort(key, kind="stable")
+    order = np.argsort(key)
     key, row = key[order], row[order]
     head = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, np.int64)
     if len(head):
