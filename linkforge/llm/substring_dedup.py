@@ -47,7 +47,9 @@ SHINGLE = 5
 #: Signatures with more contexts than this are not compared pair by pair.
 SMALL = 512
 #: Contexts that are resolved together, where one signature has not more.
-BLOCK = 20_000
+BLOCK = 8_000
+#: Pairs of contexts that are compared together.
+PAIRS = 8_000
 
 
 def slack(words: int, similarity: float) -> int:
@@ -166,7 +168,7 @@ def _scan(hashes: int, words: int, run: int, levels):
                     c = textvec.mix((sums[b] - sums[a]) * down[a] ^ ((place - a).astype(np.uint64) << np.uint64(48)) ^ ((b - a).astype(np.uint64) << np.uint64(32)))
                     held.append([h[place].view(np.int64), c.view(np.int64), ids[at + d], (place - first[d]).astype(np.int32), (place - a).astype(np.int8), (b - place).astype(np.int8)])
                     n_held += len(place)
-            if n_held > 2_000_000:
+            if n_held > 1_000_000:
                 yield from flush(held)
                 held, n_held = [], 0
         yield from flush(held)
@@ -233,8 +235,8 @@ def _around(words: int):
                 pos, v, d = pos[there], v[there], d[there]
                 a, b = np.maximum(pos - reach, 0), np.minimum(pos + SHINGLE + reach, np.diff(first)[d])
                 near = [raw[3 * x : 3 * y] for x, y in zip((first[d] + a).tolist(), (first[d] + b).tolist(), strict=True)]
-                for k in range(0, len(near), 20_000):
-                    part = slice(k, k + 20_000)
+                for k in range(0, len(near), 5_000):
+                    part = slice(k, k + 5_000)
                     yield pa.record_batch([pa.array(v[part]), pa.array(ids[at + d[part]]), pa.array(pos[part].astype(np.int32)), pa.array((pos - a)[part].astype(np.int8)), pa.array(near[part], pa.binary())], names=[f.split()[0] for f in _AROUND.split(", ")])
 
     return around
@@ -276,7 +278,8 @@ class Contexts:
         self.reach = words - SHINGLE
         self.size = 2 * self.reach + SHINGLE
         self.sums = np.zeros((len(m), self.size + 1), np.uint64)
-        np.cumsum(m * textvec._power_table("up", textvec._BASE, self.size)[None, :], axis=1, out=self.sums[:, 1:])
+        np.multiply(m, textvec._power_table("up", textvec._BASE, self.size)[None, :], out=self.sums[:, 1:])
+        np.cumsum(self.sums, axis=1, out=self.sums)
         self.down = textvec._power_table("down", textvec._INVERSE, self.size + 1)
 
     def take(self, rows: np.ndarray) -> Contexts:
@@ -301,15 +304,15 @@ class Contexts:
         """The first column of the equal run over the anchors of two rows, and the one after it."""
         a, b = np.empty(len(i), np.int64), np.empty(len(i), np.int64)
         r = self.reach
-        for k in range(0, len(i), 20_000):
-            x, y = i[k : k + 20_000], j[k : k + 20_000]
+        for k in range(0, len(i), PAIRS):
+            x, y = i[k : k + PAIRS], j[k : k + PAIRS]
             col = np.arange(self.size)[None, :]
             other = (self.m[x] != self.m[y]) | (col < np.maximum(self.lo[x], self.lo[y])[:, None]) | (col >= np.minimum(self.hi[x], self.hi[y])[:, None])
             edge = np.ones((len(x), 1), bool)
             off = other[:, r : r + SHINGLE].any(axis=1)  # not the same anchor
-            a[k : k + 20_000] = r - np.concatenate([other[:, :r][:, ::-1], edge], axis=1).argmax(axis=1)
-            b[k : k + 20_000] = r + SHINGLE + np.concatenate([other[:, r + SHINGLE :], edge], axis=1).argmax(axis=1)
-            b[k : k + 20_000][off] = a[k : k + 20_000][off]
+            a[k : k + PAIRS] = r - np.concatenate([other[:, :r][:, ::-1], edge], axis=1).argmax(axis=1)
+            b[k : k + PAIRS] = r + SHINGLE + np.concatenate([other[:, r + SHINGLE :], edge], axis=1).argmax(axis=1)
+            b[k : k + PAIRS][off] = a[k : k + PAIRS][off]
         return a, b
 
     def _beyond(self, i: np.ndarray, j: np.ndarray, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -363,8 +366,8 @@ class Contexts:
         def distinct(s: np.ndarray) -> np.ndarray:
             return 1 + (s[:, 1:] != s[:, :-1]).sum(axis=1)
 
-        for k in range(0, len(i), 20_000):
-            part = slice(k, k + 20_000)
+        for k in range(0, len(i), PAIRS):
+            part = slice(k, k + PAIRS)
             held = (self.m[rows[part][:, None], at[part][:, None] + span] for rows, at in ((i, x), (j, y)))
             s = [sum(w[:, z : z + width] * steps[z] for z in range(SHINGLE)) for w in held]
             total = distinct(np.sort(np.concatenate(s, axis=1), axis=1))
@@ -405,8 +408,8 @@ def link_contexts(c: Contexts, group: np.ndarray) -> tuple[np.ndarray, ...]:
     def add(x: np.ndarray, y: np.ndarray) -> None:
         """Compares pairs of different labels; those that are similar and join something new are kept."""
         nonlocal label
-        for k in range(0, len(x), 20_000):
-            p, q = x[k : k + 20_000], y[k : k + 20_000]
+        for k in range(0, len(x), PAIRS):
+            p, q = x[k : k + PAIRS], y[k : k + PAIRS]
             apart = label[p] != label[q]
             p, q = p[apart], q[apart]
             which, px, qx = c.near(p, q)
@@ -452,7 +455,7 @@ def link_contexts(c: Contexts, group: np.ndarray) -> tuple[np.ndarray, ...]:
         sizes = np.diff(np.append(starts, len(left)))
         before = np.arange(len(left)) - np.repeat(starts, sizes)  # rows of the group before each
         before[np.repeat(sizes > SMALL, sizes)] = 0
-        for part in np.split(np.arange(len(left)), np.flatnonzero(np.diff(np.cumsum(before) // (1 << 20))) + 1):
+        for part in np.split(np.arange(len(left)), np.flatnonzero(np.diff(np.cumsum(before) // (1 << 18))) + 1):
             x = np.repeat(part, before[part])
             y = np.arange(len(x)) - np.repeat(np.cumsum(before[part]) - before[part], before[part]) + np.repeat(part - before[part], before[part])
             add(left[x], left[y])
@@ -492,12 +495,14 @@ def _resolve(words: int, similarity: float):
             v, doc, pos, before = (x.to_numpy() for x in columns[:4])
             data, offsets = textvec.string_buffers(columns[4])
             counts = np.diff(offsets) // 3
-            wide = np.zeros((len(data) // 3, 4), np.uint8)
-            wide[:, :3] = data.reshape(-1, 3)
             lo = reach - before.astype(np.int64)
-            m = np.zeros((len(v), size), np.uint64)
-            row = np.repeat(np.arange(len(v)), counts)
-            m[row, np.arange(len(row)) - np.repeat(np.cumsum(counts) - counts, counts) + lo[row]] = wide.view(np.uint32).reshape(-1)
+            m = np.zeros((len(v), size), np.uint32)
+            for k in range(0, len(v), BLOCK):
+                n = counts[k : k + BLOCK]
+                wide = np.zeros((int(n.sum()), 4), np.uint8)
+                wide[:, :3] = data[offsets[k] : offsets[min(k + BLOCK, len(v))]].reshape(-1, 3)
+                row = np.repeat(np.arange(k, k + len(n)), n)
+                m[row, np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n) + lo[row]] = wide.view(np.uint32).reshape(-1)
             group = np.cumsum(np.concatenate([[0], v[1:] != v[:-1]]))
             i, j, a, b, other_a, jaccard = link_contexts(Contexts(m, lo, lo + counts, words, similarity), group)
             far = doc[i] != doc[j]
