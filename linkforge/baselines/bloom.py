@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
+import hashlib
+from functools import cache
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from linkforge.functions.normalize import FIELDS
-from linkforge.operators.compact import _pack
+from linkforge.functions.normalize import ALPHABETS, FIELDS
+from linkforge.operators.compact import _pack, gram_numbers, gram_words, looked_up, packed
 from linkforge.plans.rulelsh import BlockPlan
 from linkforge.plans.bitlsh import draw_masks
 from linkforge.plans.rules import And, Rule, Within
-from linkforge.plans.sizing import WORD, Attribute, SizePlan
+from linkforge.plans.sizing import Attribute, SizePlan
 
 #: Filter bits a field, hash functions, sampled bits, table counts of the two schemes.
 BITS, HASHES, K, TABLES = 500, 15, 30, {"PL": 4, "PH": 43}
@@ -29,21 +32,34 @@ def filter_positions(value: Column, bits: int = BITS, hashes: int = HASHES, q: i
     return F.when(n >= 1, F.array_distinct(each)).otherwise(F.array().cast("array<bigint>"))
 
 
+def gram_positions(gram: str, bits: int = BITS, hashes: int = HASHES) -> list[int]:
+    """The positions of one gram."""
+    x, y = (int(h(gram.encode()).hexdigest()[:15], 16) % bits for h in (hashlib.md5, hashlib.sha1))
+    return [(x + i * y) % bits for i in range(hashes)]
+
+
+@cache
+def _tables(offset: int, alphabet: str = "AZ_09") -> dict[int, list[int]]:
+    letters = ALPHABETS[alphabet]
+    return gram_words(lambda g: [p + offset for p in gram_positions(letters[g // len(letters)] + letters[g % len(letters)])], len(letters) ** 2, offset, offset + BITS - 1)
+
+
 def embed(records: DataFrame, plan: SizePlan = PLAN) -> DataFrame:
-    """(id, v0..): the fields' filters end to end, in 60-bit words."""
-    def moved(a: Attribute) -> Column:
-        return F.transform(filter_positions(F.col(a.name)), lambda p: p + a.offset)
-
-    per_field = records.select("id", *(moved(a).alias(f"_p{i}") for i, a in enumerate(plan.attributes)))
-    out = []
-    for w in range(plan.words):
-        total = None
-        for i, a in enumerate(plan.attributes):
-            if a.offset // WORD <= w <= (a.offset + a.m - 1) // WORD:
-                x = _pack(F.col(f"_p{i}"), w)
-                total = x if total is None else total.bitwiseOR(x)
-        out.append(total.alias(f"v{w}"))
-    return per_field.select("id", *out)
+    """(id, v0..): the fields' filters end to end, in 60-bit words.
+
+    The words a gram adds are looked up by its number. A field with a letter that the tables don't have is hashed gram by gram.
+    """
+    known = f"^[{ALPHABETS['AZ_09']}]*$"
+    fields = [a.name for a in plan.attributes]
+    grams = [gram_numbers(F.when(F.col(f).rlike(known), F.col(f)), 2, "AZ_09").alias(f"_g{i}") for i, f in enumerate(fields)]
+
+    def hashed(a: Attribute) -> Column:
+        odd = F.transform(filter_positions(F.col(a.name)), lambda p: p + a.offset)
+        return F.when(F.coalesce(F.col(a.name).rlike(known), F.lit(True)), F.array().cast("array<bigint>")).otherwise(odd)
+
+    per_field = records.select("id", *grams, *(hashed(a).alias(f"_p{i}") for i, a in enumerate(plan.attributes)))
+    parts = [{w: looked_up(F.col(f"_g{i}"), t).bitwiseOR(_pack(F.col(f"_p{i}"), w)) for w, t in _tables(a.offset).items()} for i, a in enumerate(plan.attributes)]
+    return packed(per_field, ("id",), parts, plan.words)
 
 
 def block_plan(scheme: str = "PL", tables: int | None = None, seed: int = 31) -> BlockPlan:

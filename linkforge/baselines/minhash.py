@@ -48,30 +48,53 @@ def signatures(records: DataFrame, k: int = K, tables: int = 30, seed: int = 41)
     return sets.select("id", F.explode(F.array(*keys)).alias("x")).select("id", "x.*")
 
 
-def link(a: DataFrame, b: DataFrame, k: int = K, tables: int = 30, theta: float = 0.35, prune: bool = True, max_probe: int | None = None, seed: int = 41, cut_every: int = 6) -> tuple[DataFrame, DataFrame]:
-    """(matched pairs, candidate pairs), (id_a, id_b, jaccard) each. With prune, tables are taken one by one and the
-    records of a table's matches leave the tables after it; without, all tables are joined at once."""
-    left = record_set(a).filter(F.size("grams") > 0).select(F.col("id").alias("id_a"), F.col("grams").alias("ga"))
-    right = record_set(b).filter(F.size("grams") > 0).select(F.col("id").alias("id_b"), F.col("grams").alias("gb"))
-    perms = permutations(k, tables, seed)
-    pair = lambda df: df.select("id_a", "id_b", jaccard_distance(F.col("ga"), F.col("gb")).alias("jaccard"))
+def _leavers(events: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(id_a, gone) and (id_b, gone): the table after which a record leaves, of (id_a, id_b, l) matches of records while they are there.
+
+    A match whose table is the first one of all matches left of both its records is real; both records leave after it, and what
+    they have in later tables is void. Repeated until no match is left, which takes as many rounds as matches hang on one another.
+    """
+    left, out = materialize(events, "events"), None
+    while out is None or not left.isEmpty():
+        first = left.join(left.groupBy("id_a").agg(F.min("l").alias("la")), "id_a").join(left.groupBy("id_b").agg(F.min("l").alias("lb")), "id_b")
+        real = materialize(first.filter("l = la and l = lb").select("id_a", "id_b", "l"), "events")
+        out = real if out is None else out.unionByName(real)
+        gone_a, gone_b = (real.groupBy(c).agg(F.min("l").alias(f"g{c}")) for c in ("id_a", "id_b"))
+        open_ = left.join(real, ["id_a", "id_b", "l"], "left_anti").join(gone_a, "id_a", "left").join(gone_b, "id_b", "left")
+        left = materialize(open_.filter("l <= coalesce(gid_a, l) and l <= coalesce(gid_b, l)").select("id_a", "id_b", "l"), "events")
+    return tuple(out.groupBy(c).agg(F.min("l").alias("gone")) for c in ("id_a", "id_b"))
+
+
+def link(a: DataFrame, b: DataFrame, k: int = K, tables: int = 30, theta: float = 0.35, prune: bool = True, max_probe: int | None = None, seed: int = 41, wave: int = 10) -> tuple[DataFrame, DataFrame]:
+    """(matched pairs, candidate pairs), (id_a, id_b, jaccard) each.
+
+    With prune, the records of a table's matches leave the tables after it. Tables are joined `wave` at a time; which pairs would not
+    have met had the tables been taken one by one is found from the wave's matches alone. Without it all tables are one wave.
+    """
+    left = materialize(record_set(a).filter(F.size("grams") > 0).select(F.col("id").alias("id_a"), F.col("grams").alias("ga")), "sets")
+    right = materialize(record_set(b).filter(F.size("grams") > 0).select(F.col("id").alias("id_b"), F.col("grams").alias("gb")), "sets")
+    numbered = list(enumerate(permutations(k, tables, seed)))
+
+    def keyed(df: DataFrame, g: str, i: str, part: list) -> DataFrame:
+        keys = F.array(*(F.struct(F.lit(n).alias("l"), table_key(F.col(g), p, max_probe, F.col(i)).alias("key")) for n, p in part))
+        return df.select(i, g, F.explode(keys).alias("x")).select(i, g, "x.l", "x.key")
+
     if not prune:
-        keyed = lambda df, g, i: df.withColumn("x", F.explode(F.array(*(F.struct(F.lit(n).alias("l"), table_key(F.col(g), p, max_probe, F.col(i)).alias("key")) for n, p in enumerate(perms))))).select("*", "x.l", "x.key").drop("x")
-        seen = keyed(left, "ga", "id_a").join(keyed(right, "gb", "id_b"), ["l", "key"]).dropDuplicates(["id_a", "id_b"])
-        cand = pair(seen)
-        return cand.filter(F.col("jaccard") <= theta), cand
-    left, right = materialize(left, "sets"), materialize(right, "sets")
+        wave = tables
     matched, cand = None, None
-    for n, p in enumerate(perms):
-        x = left.withColumn("key", table_key(F.col("ga"), p, max_probe, F.col("id_a")))
-        y = right.withColumn("key", table_key(F.col("gb"), p, max_probe, F.col("id_b")))
-        now = materialize(pair(x.join(y, "key")), "round")
-        good = now.filter(F.col("jaccard") <= theta)
-        matched, cand = (good, now) if cand is None else (matched.unionByName(good), cand.unionByName(now))
-        left = left.join(good.select("id_a").distinct(), "id_a", "left_anti")
-        right = right.join(good.select("id_b").distinct(), "id_b", "left_anti")
-        if n % cut_every == cut_every - 1:
+    for at in range(0, tables, wave):
+        part = numbered[at : at + wave]
+        met = keyed(left, "ga", "id_a", part).join(keyed(right, "gb", "id_b", part), ["l", "key"])
+        if not prune:
+            cand = met.dropDuplicates(["id_a", "id_b"]).select("id_a", "id_b", jaccard_distance(F.col("ga"), F.col("gb")).alias("jaccard"))
+            return cand.filter(F.col("jaccard") <= theta), cand
+        met = materialize(met.select("id_a", "id_b", "l", jaccard_distance(F.col("ga"), F.col("gb")).alias("jaccard")), "met")
+        gone_a, gone_b = (materialize(g, "gone") for g in _leavers(met.filter(F.col("jaccard") <= theta).select("id_a", "id_b", "l")))
+        there = met.join(gone_a.withColumnRenamed("gone", "ua"), "id_a", "left").join(gone_b.withColumnRenamed("gone", "ub"), "id_b", "left").filter("l <= coalesce(ua, l) and l <= coalesce(ub, l)")
+        now = there.select("id_a", "id_b", "jaccard").distinct()
+        cand = now if cand is None else cand.unionByName(now)
+        left, right = left.join(gone_a, "id_a", "left_anti"), right.join(gone_b, "id_b", "left_anti")
+        if at + wave < tables:
             left, right = materialize(left, "sets"), materialize(right, "sets")
-            if left.isEmpty() or right.isEmpty():
-                break
-    return matched, cand.dropDuplicates(["id_a", "id_b"])
+    cand = cand.dropDuplicates(["id_a", "id_b"])
+    return cand.filter(F.col("jaccard") <= theta), cand

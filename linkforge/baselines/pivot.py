@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+import json
 import math
 import random
+from collections.abc import Iterator
+from typing import NamedTuple
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -13,6 +18,8 @@ from linkforge.session import materialize
 
 #: Axes a field, base hashes, tables and thresholds of the two schemes, and the bucket width.
 D, K, TABLES, WIDTH = 20, 5, {"PL": 29, "PH": 194}, 8.79
+#: Axes after which coordinates are written.
+KEEP = 4
 THETA = {"PL": (4.5, 4.5, 4.5, 4.5), "PH": (4.5, 4.5, 7.7)}
 
 
@@ -23,71 +30,118 @@ def collision_prob(distance: float, width: float = WIDTH) -> float:
     return 1 - 2 * phi - 2 / (math.sqrt(2 * math.pi) * t) * (1 - math.exp(-t * t / 2))
 
 
-def _residual(value: Column, coords: Column, pivot: str, at: list[float]) -> Column:
+class Axis(NamedTuple):
+    """Two pivot strings with their coordinates on the axes before, and their squared distance beyond those."""
+
+    p: str
+    at: list[float]
+    q: str
+    far: list[float]
+    dist: float
+
+
+def edit_distance(s: str, t: str) -> int:
+    row = list(range(len(t) + 1))
+    for i, c in enumerate(s, 1):
+        last, row[0] = row[0], i
+        for j, e in enumerate(t, 1):
+            last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (c != e))
+    return row[-1]
+
+
+def point(value: str, found: list[Axis]) -> list[float]:
+    """coordinates() of one string, on the driver."""
+    out: list[float] = []
+    for x in found:
+        near, far = (max(edit_distance(value, s) ** 2 - sum((u - v) * (u - v) for u, v in zip(out, at, strict=True)), 0.0) for s, at in ((x.p, x.at), (x.q, x.far)))
+        out.append((near + x.dist - far) / (2 * math.sqrt(x.dist)))
+    return out
+
+
+def _residual(value: Column, coords: Column, pivot: Column, at: Column) -> Column:
     """Squared edit distance to a pivot less what the axes so far account for."""
-    own = F.levenshtein(value, F.lit(pivot)).cast("double")
-    done = F.lit(0.0)
-    for k, x in enumerate(at):
-        done = done + (F.get(coords, F.lit(k)) - x) * (F.get(coords, F.lit(k)) - x)
+    own = F.levenshtein(value, pivot).cast("double")
+    done = F.aggregate(F.zip_with(coords, at, lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, v: s + v)
     return F.greatest(own * own - done, F.lit(0.0))
 
 
-def axes(values: DataFrame, d: int = D, scans: int = 2) -> list[tuple[str, list[float], str, list[float], float]]:
-    """The pivots of each axis and their distance, from the distinct strings of column `value`. Each pivot is the string
-    farthest from the last one, found by a scan; a scan returns one row to the driver."""
-    found: list = []
-    frame = materialize(values.select("value").filter("value is not null").distinct(), "strings")
-    coords = F.array().cast("array<double>")
-    start = frame.agg(F.min("value")).first()[0]
-    if start is None:
-        return []
-    for _ in range(d):
-        here = frame.select("value", coords.alias("c"))
-        p, at = start, list(here.filter(F.col("value") == start).first()["c"])
-        q, far, dist = p, at, 0.0
+def coordinates(value: Column, found: list[Axis], done: Column | None = None) -> Column:
+    """The point of a string: one coordinate an axis, from its distances to the axis's pivots, after those already done. One fold
+    over a literal, so the expression doesn't grow with the axes."""
+    none = F.array().cast("array<double>") if done is None else done
+    if not found:
+        return none
+    literal = F.from_json(F.lit(json.dumps([x._asdict() for x in found])), "array<struct<p:string,at:array<double>,q:string,far:array<double>,dist:double>>")
+
+    def step(acc: Column, x: Column) -> Column:
+        return F.concat(acc, F.array((_residual(value, acc, x["p"], x["at"]) + x["dist"] - _residual(value, acc, x["q"], x["far"])) / (2 * F.sqrt(x["dist"]))))
+
+    return F.aggregate(literal, none, step)
+
+
+def axes(strings: DataFrame, d: int = D, scans: int = 2) -> dict[str, list[Axis]]:
+    """The axes of every column of strings. Each pivot is the string farthest from the last one, found by a scan, which looks for all
+    columns at once and returns a row to the driver."""
+    columns = strings.columns
+    frame = materialize(strings, "strings").withColumns({f"{c}_at": F.array().cast("array<double>") for c in columns})
+    first = frame.agg(*(F.min(c).alias(c) for c in columns)).first()
+    found: dict[str, list[Axis]] = {c: [] for c in columns}
+    start = {c: first[c] for c in columns if first[c] is not None}
+    going = set(start)
+    for k in range(d):
+        if k and k % KEEP == 0:  # coordinates so far are written, so that a scan computes the last few axes only
+            frame = materialize(frame.select(*columns, *(coordinates(F.col(c), found[c][k - KEEP : k], F.col(f"{c}_at")).alias(f"{c}_at") for c in columns)), "strings")
+        here: dict[str, tuple[str, str, float]] = {c: (start[c], start[c], 0.0) for c in going}
         for _ in range(scans):
-            p, at = q, far
-            r = _residual(F.col("value"), F.col("c"), p, at)
-            row = here.agg(F.max(F.struct(r.alias("r"), "value", "c")).alias("x")).first()["x"]
-            q, far, dist = row["value"], list(row["c"]), row["r"]
-        if dist <= 0:
-            break
-        found.append((p, at, q, far, dist))
-        coords = coordinates(F.col("value"), found)
+            best = []
+            for c in sorted(going):
+                last = here[c][1]
+                at = F.array(*(F.lit(x) for x in point(last, found[c]))).cast("array<double>")
+                r = _residual(F.col(c), coordinates(F.col(c), found[c][k - k % KEEP :], F.col(f"{c}_at")), F.lit(last), at)
+                best.append(F.max(F.when(F.col(c).isNotNull(), F.struct(r.alias("r"), F.col(c).alias("value")))).alias(c))
+            row = frame.agg(*best).first() if best else {}
+            here = {c: (here[c][1], row[c]["value"], row[c]["r"]) for c in going}
+        for c in sorted(going):
+            p, q, dist = here[c]
+            if dist <= 0:
+                going = going - {c}
+            else:
+                found[c].append(Axis(p, point(p, found[c]), q, point(q, found[c]), dist))
     return found
 
 
-def coordinates(value: Column, found: list) -> Column:
-    """The point of a string: one coordinate an axis, from its distances to the axis's pivots."""
-    out = F.array().cast("array<double>")
-    for p, at, q, far, dist in found:
-        x = (_residual(value, out, p, at) + dist - _residual(value, out, q, far)) / (2 * math.sqrt(dist))
-        out = F.concat(out, F.array(F.coalesce(x, F.lit(0.0))))
-    return out
+def embed(a: DataFrame, b: DataFrame, d: int = D, fields=FIELDS, scans: int = 2) -> tuple[DataFrame, DataFrame]:
+    """(id, x0, x1..): a point a field, the axes drawn from both sets; a null field is the point of the empty string."""
+    found = axes(a.select(*fields).unionByName(b.select(*fields)), d, scans)
+    points = lambda df: df.select("id", *(coordinates(F.coalesce(F.col(f), F.lit("")), found[f]).alias(f"x{i}") for i, f in enumerate(fields)))
+    return points(a), points(b)
 
 
-def embed(a: DataFrame, b: DataFrame, d: int = D, fields=FIELDS, scans: int = 2) -> tuple[DataFrame, DataFrame]:
-    """(id, x0, x1..): a point a field, the axes drawn from both sets. Coordinates are computed a few axes at a time."""
-    for i, f in enumerate(fields):
-        found = axes(a.select(F.col(f).alias("value")).unionByName(b.select(F.col(f).alias("value"))), d, scans)
-        point = lambda df, f=f, i=i, found=found: df.withColumn(f"x{i}", coordinates(F.coalesce(F.col(f), F.lit("")), found))
-        a, b = materialize(point(a), "points"), materialize(point(b), "points")
-    names = ["id", *(f"x{i}" for i in range(len(fields)))]
-    return a.select(*names), b.select(*names)
+def directions(dim: int, k: int = K, tables: int = 29, width: float = WIDTH, seed: int = 61) -> tuple[list[list[float]], list[float]]:
+    """k directions and shifts a table."""
+    rng = random.Random(seed)
+    drawn = [([round(rng.gauss(0, 1), 9) for _ in range(dim)], round(rng.uniform(0, width), 9)) for _ in range(k * tables)]
+    return [x for x, _ in drawn], [s for _, s in drawn]
 
 
 def euclid_keys(points: DataFrame, col: str, dim: int, k: int = K, tables: int = 29, width: float = WIDTH, seed: int = 61) -> DataFrame:
-    """(id, l, key): K buckets of random projections a table."""
-    rng = random.Random(seed)
-    keys = []
-    for n in range(tables):
-        hashes = []
-        for _ in range(k):
-            direction, shift = F.array(*(F.lit(round(rng.gauss(0, 1), 9)) for _ in range(dim))), round(rng.uniform(0, width), 9)
-            dot = F.aggregate(F.zip_with(col, direction, lambda x, y: F.coalesce(x, F.lit(0.0)) * F.coalesce(y, F.lit(0.0))), F.lit(0.0), lambda s, x: s + x)
-            hashes.append(F.floor((dot + shift) / width).cast("string"))
-        keys.append(F.struct(F.lit(n).alias("l"), F.concat_ws(",", *hashes).alias("key")))
-    return points.select("id", F.explode(F.array(*keys)).alias("x")).select("id", "x.*")
+    """(id, l, key): k buckets of random projections a table, 4 bytes each in the key. All projections of a batch are one matrix product."""
+    vectors, shifts = (np.array(x) for x in directions(dim, k, tables, width, seed))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, 2048):
+                part = batch.slice(at, 2048)
+                x = part.column(1).flatten().to_numpy(zero_copy_only=False).reshape(part.num_rows, dim)
+                bins = np.floor((np.nan_to_num(x) @ vectors.T + shifts) / width).astype("<i4")
+                keys = np.ascontiguousarray(bins).reshape(-1, k).view(f"S{4 * k}")  # a view of fixed width: k * 4 bytes a key
+                raw = keys.tobytes()
+                offsets = np.arange(0, len(raw) + 1, 4 * k, dtype=np.int32)
+                key = pa.Array.from_buffers(pa.binary(), len(offsets) - 1, [None, pa.py_buffer(offsets), pa.py_buffer(raw)])
+                ids = np.repeat(part.column(0).to_numpy(), tables)
+                yield pa.record_batch([pa.array(ids), pa.array(np.tile(np.arange(tables, dtype=np.int32), part.num_rows)), key], names=["id", "l", "key"])
+
+    return points.select(F.col("id").cast("long").alias("id"), F.col(col).cast("array<double>").alias("x")).filter("id is not null").filter(F.size("x") == dim).mapInArrow(run, "id long, l int, key binary")
 
 
 def euclid_distance(x: Column, y: Column) -> Column:
@@ -96,17 +150,15 @@ def euclid_distance(x: Column, y: Column) -> Column:
 
 def link(a: DataFrame, b: DataFrame, scheme: str = "PL", d: int = D, k: int = K, tables: int | None = None, scans: int = 2) -> tuple[DataFrame, DataFrame]:
     """(matched pairs, candidate pairs)."""
-    pa, pb = embed(a, b, d, FIELDS, scans)
+    pa_, pb = embed(a, b, d, FIELDS, scans)
     joint = F.concat(*(F.col(f"x{i}") for i in range(len(FIELDS))))
-    pa, pb = materialize(pa.withColumn("x", joint), "points"), materialize(pb.withColumn("x", joint), "points")
-    dim = pa.select(F.size("x").alias("n")).first()
-    dim = dim["n"] if dim else 1
-    n = tables or TABLES[scheme]
-    left = euclid_keys(pa, "x", dim, k, n).withColumnRenamed("id", "id_a")
-    right = euclid_keys(pb, "x", dim, k, n).withColumnRenamed("id", "id_b")
-    cand = materialize(left.join(right, ["l", "key"]).select("id_a", "id_b").distinct(), "candidates")
+    left, right = materialize(pa_.withColumn("x", joint), "points"), materialize(pb.withColumn("x", joint), "points")
+    one = left.select(F.size("x").alias("n")).first()
+    dim, n = (one["n"] if one else 1), tables or TABLES[scheme]
+    keys = lambda df, name: euclid_keys(df, "x", dim, k, n).withColumnRenamed("id", name)
+    cand = materialize(keys(left, "id_a").join(keys(right, "id_b"), ["l", "key"]).select("id_a", "id_b").distinct(), "candidates")
     xs = [f"x{i}" for i in range(len(FIELDS))]
-    both = cand.join(pa.select(F.col("id").alias("id_a"), *(F.col(x).alias(f"a_{x}") for x in xs)), "id_a").join(pb.select(F.col("id").alias("id_b"), *(F.col(x).alias(f"b_{x}") for x in xs)), "id_b")
+    both = cand.join(left.select(F.col("id").alias("id_a"), *(F.col(x).alias(f"a_{x}") for x in xs)), "id_a").join(right.select(F.col("id").alias("id_b"), *(F.col(x).alias(f"b_{x}") for x in xs)), "id_b")
     near = F.lit(True)
     for i, t in enumerate(THETA[scheme]):
         near &= euclid_distance(F.col(f"a_x{i}"), F.col(f"b_x{i}")) <= t

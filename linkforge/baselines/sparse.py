@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from linkforge.functions.normalize import FIELDS
-from linkforge.functions.qgram import gram_set, record_grams
+from linkforge.functions.qgram import gram_set, record_grams, sparse_distance
 
 SIZE = 27**2
 
@@ -30,7 +30,16 @@ def bucket_stats(keys: DataFrame) -> DataFrame:
     return sizes.groupBy("l").agg(F.count(F.lit(1)).alias("buckets"), F.max("n").alias("largest"), F.round(F.avg("n"), 6).alias("mean"))
 
 
-def link(a: DataFrame, b: DataFrame, k: int = 30, tables: int = 6, seed: int = 53) -> DataFrame:
-    """(id_a, id_b): candidate pairs."""
-    left, right = block_keys(a, k, tables, seed).withColumnRenamed("id", "id_a"), block_keys(b, k, tables, seed).withColumnRenamed("id", "id_b")
-    return left.join(right, ["l", "key"]).select("id_a", "id_b").distinct()
+def link(a: DataFrame, b: DataFrame, k: int = 30, tables: int = 6, seed: int = 53, theta: int = 4) -> DataFrame:
+    """(id_a, id_b, matched): candidate pairs, each from the first table it meets in, decided on all keys of both, and whether their
+    vectors differ in theta positions at most. Buckets are overfull by nature: expect about all pairs."""
+
+    def keyed(df: DataFrame, i: str, g: str, all_: str) -> DataFrame:
+        grams = df.select(F.col("id").alias(i), record_grams([gram_set(f, 2, "AZ_") for f in FIELDS]).alias(g))
+        keys = [F.hash(F.array_sort(F.array_intersect(g, F.array(*(F.lit(x).cast("long") for x in p))))) for p in draw_positions(k, tables, seed)]
+        return grams.select(i, g, F.array(*keys).alias(all_)).select(i, g, all_, F.posexplode(all_).alias("l", "key"))
+
+    pairs = keyed(a, "id_a", "ga", "ka").join(keyed(b, "id_b", "gb", "kb"), ["l", "key"])
+    first = pairs.filter(F.array_position(F.zip_with("ka", "kb", lambda x, y: x == y), F.lit(True)) == F.col("l") + 1)
+
+    return first.select("id_a", "id_b", (sparse_distance(F.col("ga"), F.col("gb")) <= theta).alias("matched"))

@@ -113,7 +113,7 @@ def candidates_cte(block: BlockPlan, name: str = "cand") -> str:
 
 def distance(plan: SizePlan, i: int | None = None) -> str:
     mask = plan.attribute_mask(i) if i is not None else None
-    return "(" + " + ".join(f"bit_count(xor(a{w}, b{w}){'' if mask is None else f' & {mask[w]}'})" for w in range(plan.words) if mask is None or mask[w]) + ")"
+    return "(" + " + ".join(f"bit_count(xor(a{w}, b{w}){'' if mask is None else f' & {mask[w]}'})::int" for w in range(plan.words) if mask is None or mask[w]) + ")"
 
 
 def rule_sql(rule: Rule, plan: SizePlan) -> str:
