@@ -9,6 +9,7 @@ from collections.abc import Iterator
 from typing import NamedTuple
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -163,3 +164,22 @@ def link(a: DataFrame, b: DataFrame, scheme: str = "PL", d: int = D, k: int = K,
     for i, t in enumerate(THETA[scheme]):
         near &= euclid_distance(F.col(f"a_x{i}"), F.col(f"b_x{i}")) <= t
     return both.filter(near).select("id_a", "id_b"), cand
+
+
+def near_pairs(points: DataFrame, col: str, dim: int, theta: float, k: int = K, tables: int = 29, seed: int = 61, group: int = 20_000) -> DataFrame:
+    """(id_a, id_b, distance) of points within theta that share a bucket, the smaller id first; buckets are as wide for theta as the
+    published ones for theirs. Distances are computed by numpy in
+    groups of about `group` pairs, dealt by a hash of the pair, so that no bucket is gathered."""
+    keys = euclid_keys(points, col, dim, k, tables, WIDTH * theta / THETA["PL"][0], seed)
+    pairs = materialize(keys.withColumnRenamed("id", "id_a").join(keys.withColumnRenamed("id", "id_b"), ["l", "key"]).filter("id_a < id_b").select("id_a", "id_b").distinct(), "pairs")
+    parts = max(1, -(-pairs.count() // group))
+    x = points.select("id", F.col(col).cast("array<double>").alias("x"))
+    both = pairs.join(x.withColumnsRenamed({"id": "id_a", "x": "xa"}), "id_a").join(x.withColumnsRenamed({"id": "id_b", "x": "xb"}), "id_b")
+
+    def verify(df: pd.DataFrame) -> pd.DataFrame:
+        gap = np.stack(df["xa"].to_list()) - np.stack(df["xb"].to_list())
+        out = df[["id_a", "id_b"]].assign(distance=np.sqrt((gap * gap).sum(axis=1)))
+        return out[out["distance"] <= theta]
+
+    dealt = both.withColumn("part", F.pmod(F.xxhash64("id_a", "id_b"), F.lit(parts)))
+    return dealt.groupBy("part").applyInPandas(verify, "id_a long, id_b long, distance double")

@@ -31,10 +31,20 @@ def hamming_pairs(va: DataFrame, vb: DataFrame, plan: SizePlan, rule: Rule) -> D
     return classify(left.crossJoin(right).filter(rule.to_column(plan)), plan, rule)
 
 
-def length_window(a: DataFrame, b: DataFrame, field: str, theta: int, bin_width: int = 4) -> DataFrame:
+def length_window(a: DataFrame, b: DataFrame, field: str, theta: int, bin_width: int = 4, salt: int = 16) -> DataFrame:
     """(id_a, id_b) of pairs whose field lengths differ by theta at most: an equi-join on length bins, each A row in
-    the bins its window touches, and the range as a filter."""
-    left = a.select(F.col("id").alias("id_a"), F.length(field).alias("n_a"))
+    the bins its window touches, and the range as a filter. Bins are few and hot: A's rows of one are spread over `salt`
+    keys and B's repeated for each."""
+    left = a.select(F.col("id").alias("id_a"), F.length(field).alias("n_a"), F.pmod(F.xxhash64("id"), F.lit(salt)).cast("int").alias("salt"))
     left = left.withColumn("bin", F.explode(F.sequence(F.floor((F.col("n_a") - theta) / bin_width), F.floor((F.col("n_a") + theta) / bin_width))))
     right = b.select(F.col("id").alias("id_b"), F.length(field).alias("n_b")).withColumn("bin", F.floor(F.col("n_b") / bin_width))
-    return left.join(right, "bin").filter(F.abs(F.col("n_a") - F.col("n_b")) <= theta).select("id_a", "id_b")
+    right = right.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1))))
+    return left.join(right, ["bin", "salt"]).filter(F.abs(F.col("n_a") - F.col("n_b")) <= theta).select("id_a", "id_b")
+
+
+def length_window_count(a: DataFrame, b: DataFrame, field: str, theta: int) -> DataFrame:
+    """(n) of the pairs that length_window() gives: lengths are counted before they are joined, so a common length is one row a side."""
+    left = a.groupBy(F.length(field).alias("n_a")).agg(F.count(F.lit(1)).alias("c_a"))
+    left = left.withColumn("n_b", F.explode(F.sequence(F.col("n_a") - theta, F.col("n_a") + theta)))
+    right = b.groupBy(F.length(field).alias("n_b")).agg(F.count(F.lit(1)).alias("c_b"))
+    return left.join(right, "n_b").agg(F.sum(F.col("c_a") * F.col("c_b")).alias("n"))

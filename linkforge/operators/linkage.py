@@ -7,6 +7,8 @@ filter on the vectors at hand, so no pair is shuffled.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -14,11 +16,16 @@ from linkforge.operators.compact import embed
 from linkforge.operators.components import connected_components
 from linkforge.plans.bitlsh import Table, mask_frame
 from linkforge.plans.rulelsh import BlockPlan
-from linkforge.plans.rules import Rule, distance
+from linkforge.plans.rulelsh import compile as compile_rule
+from linkforge.plans.rules import Rule, distance, ignoring_missing, only, withins
 from linkforge.plans.sizing import SizePlan
 from linkforge.session import materialize
 
 
+#: The most index rows (of 24 to 100 bytes) that strategy="broadcast" takes.
+BROADCAST_ROWS = 2_000_000
+
+
 def _words(df: DataFrame, letter: str = "v") -> list[str]:
     return [c for c in df.columns if c.startswith(letter) and c[len(letter) :].isdigit()]
 
@@ -35,10 +42,10 @@ def build_index(vectors: DataFrame, masks: list[Table]) -> DataFrame:
     return keys.repartition("s", "l", *[c for c in keys.columns if c[0] == "k" and c[1:].isdigit()])
 
 
-def save_index(index: DataFrame, name: str, buckets: int = 16) -> None:
-    """A bucketed, sorted table: later probes shuffle their own side only."""
+def save_index(index: DataFrame, name: str, buckets: int = 16, path: str | None = None) -> None:
+    """A bucketed, sorted table, in a folder that all executors share: later probes shuffle their own side only."""
     keys = ["s", "l", *[c for c in index.columns if c[0] == "k" and c[1:].isdigit()]]
-    index.write.mode("overwrite").bucketBy(buckets, *keys).sortBy(*keys).saveAsTable(name)
+    index.write.mode("overwrite").bucketBy(buckets, *keys).sortBy(*keys).saveAsTable(name, path=path)
 
 
 def _mask_array(masks: list[Table]) -> Column:
@@ -70,7 +77,8 @@ def meets_any(structures: tuple[tuple[Table, ...], ...]) -> Column:
 def raw_pairs(a: DataFrame, b: DataFrame, masks: list[Table], strategy: str = "auto", salt: int = 1) -> DataFrame:
     """(s, l, id_a, id_b, a0.., b0..): a row for each table in which two records meet.
 
-    strategy: auto, shuffle_hash, merge or broadcast (A is broadcast only by that explicit choice). salt > 1 spreads
+    strategy: auto, shuffle_hash, merge or broadcast. broadcast sends A's rows of all tables to every executor and is refused beyond
+    BROADCAST_ROWS of them. salt > 1 spreads
     each key of A over that many and repeats B's rows as often, for keys hotter than skew splitting can level.
     """
     n, keys = len(masks[0].words), [f"k{w}" for w in range(len(masks[0].words))]
@@ -81,6 +89,8 @@ def raw_pairs(a: DataFrame, b: DataFrame, masks: list[Table], strategy: str = "a
         left = left.withColumn("salt", F.pmod(F.xxhash64("id_a"), F.lit(salt)))
         right = right.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(salt - 1).cast("long"))))
         on = [*on, "salt"]
+    if strategy == "broadcast" and (rows := a.count() * len(masks)) > BROADCAST_ROWS:
+        raise ValueError(f"{rows} index rows are too many to broadcast: take another strategy")
     if strategy != "auto":
         left = left.hint(strategy)
     return right.join(left, on).drop("salt", *keys)
@@ -95,6 +105,7 @@ def candidates(a: DataFrame, b: DataFrame, plan: BlockPlan, dedup: str = "first_
             now = raw_pairs(a, b, [t], strategy, salt).drop("s", "l")
             if out is not None:
                 now = now.join(out.select("id_a", "id_b"), ["id_a", "id_b"], "left_anti").select(*out.columns)
+            now = materialize(now, "table")
             out = now if out is None else out.unionByName(now)
         pairs = out
     else:
@@ -118,6 +129,27 @@ def link(a: DataFrame, b: DataFrame, plan: SizePlan, block: BlockPlan, rule: Rul
     return classify(candidates(embed(a, plan), embed(b, plan), block, **how), plan, rule).filter("matched")
 
 
+def link_with_missing(a: DataFrame, b: DataFrame, plan: SizePlan, rule: Rule, policy: str = "zero") -> DataFrame:
+    """Matched pairs of record sets with missing values, (id_a, id_b, d0.., matched).
+
+    policy: zero compares a missing field as one without any gram; exclude leaves out records that miss a field of the rule;
+    wildcard takes a threshold as met where the field is missing on either side (blocking is then by the fields that nobody misses).
+    """
+    attrs = sorted({w.attr for w in withins(rule)})
+    va, vb = embed(a, plan), embed(b, plan)
+    lacks = lambda i: reduce(lambda x, y: x & y, (F.col(f"v{w}").bitwiseAND(F.lit(m)) == 0 for w, m in enumerate(plan.attribute_mask(i)) if m))
+    if policy == "exclude":
+        whole = reduce(lambda x, y: x & y, (~lacks(i) for i in attrs))
+        va, vb = va.filter(whole), vb.filter(whole)
+    if policy != "wildcard":
+        return classify(candidates(va, vb, compile_rule(rule, plan)), plan, rule).filter("matched")
+    counts = va.unionByName(vb).agg(*(F.count_if(lacks(i)).alias(f"m{i}") for i in attrs)).first()
+    there = [i for i in attrs if not counts[f"m{i}"]]
+    block = compile_rule(only(rule, there), plan)
+    pairs = candidates(va, vb, block).filter(ignoring_missing(rule, plan))
+    return classify(pairs, plan, rule)
+
+
 def link_waves(a: DataFrame, b: DataFrame, plan: SizePlan, block: BlockPlan, rule: Rule, tables_a_wave: int = 16) -> DataFrame:
     """link() with the tables taken a few at a time, each wave written before the next: disk for one wave's rows is enough.
 
@@ -138,7 +170,7 @@ def link_waves(a: DataFrame, b: DataFrame, plan: SizePlan, block: BlockPlan, rul
 
 def link_many(records: DataFrame, plan: SizePlan, block: BlockPlan, rule: Rule) -> DataFrame:
     """(src_a, src_b, id_a, id_b, d0.., matched) over a union of record sets with a column src: pairs of different sets, each once."""
-    v = embed(records, plan, keep=("id", "src"))
+    v = materialize(embed(records, plan, keep=("id", "src")), "vectors")
     masks, n = block.tables(), plan.words
     keys = block_keys(v, masks)
     on = ["s", "l", *(f"k{w}" for w in range(n))]
@@ -172,12 +204,14 @@ def best_match(pairs: DataFrame) -> DataFrame:
     return best.select("id_b", "best.id_a", "best.dist")
 
 
-def one_to_one(pairs: DataFrame) -> DataFrame:
+def one_to_one(pairs: DataFrame, tie: str = "hash") -> DataFrame:
     """Greedy assignment: mutual best pairs are taken and their records removed, until none is left.
 
-    Ties are broken by a hash of the pair, the same for both sides, so that a round takes many pairs of an equally near group.
+    Ties are broken by a hash of the pair, the same for both sides, so that a round takes many pairs of an equally near group; with
+    tie="id" by the smallest ids, which any engine can repeat but takes one pair of such a group a round.
     """
-    rank = F.struct("dist", F.xxhash64("id_a", "id_b").alias("tie"), "id_a", "id_b")
+    keys = F.xxhash64("id_a", "id_b") if tie == "hash" else F.lit(0).cast("long")
+    rank = F.struct("dist", keys.alias("tie"), "id_a", "id_b")
     left = materialize(pairs.select("id_a", "id_b", total_distance(pairs).alias("dist")).filter("id_a is not null and id_b is not null"), "assign")
     out = None
     while out is None or not left.isEmpty():
@@ -189,6 +223,12 @@ def one_to_one(pairs: DataFrame) -> DataFrame:
     return out
 
 
+def salted_counts(rows: DataFrame, keys: list[str], salt: int = 32) -> DataFrame:
+    """(keys, n): sizes of groups, hot ones counted in `salt` parts that are then put together."""
+    parts = rows.withColumn("_salt", F.pmod(F.monotonically_increasing_id(), F.lit(salt))).groupBy(*keys, "_salt").agg(F.count(F.lit(1)).alias("n"))
+    return parts.groupBy(*keys).agg(F.sum("n").alias("n"))
+
+
 def attach_fields(pairs: DataFrame, a: DataFrame, b: DataFrame, fields) -> DataFrame:
     """Final matches with both records' fields, joined late so that wide columns are shuffled for matches only."""
     left = a.select(F.col("id").alias("id_a"), *(F.col(f).alias(f"{f}_a") for f in fields))

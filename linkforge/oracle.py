@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from linkforge.functions.normalize import ALPHABETS, FIELDS, PROFILES
+from linkforge.functions.normalize import ALPHABETS, FIELDS, PROFILES, STRIDE
 from linkforge.operators.perturb import COPY, DRAWS, LETTERS, MODULUS, OPS, steps
 from linkforge.plans.bitlsh import Table
 from linkforge.plans.rulelsh import BlockPlan
@@ -18,7 +18,7 @@ def records_cte(profile: str = "voter", name: str = "rec", words: str = "words")
     step, span, most = PROFILES[profile]
     f3 = f"ws[{step} * i + 7]" if profile == "voter" else "((1950 + (doc_id * 7 + i * 13) % 75)::bigint)::varchar"
     return (
-        f"{name} as (select doc_id * 100000 + i as id, ws[{step} * i + 1] as f0, ws[{step} * i + 2] as f1, substr(array_to_string(ws[{step} * i + 3:{step} * i + {2 + span}], '_'), 1, {most}) as f2, {f3} as f3, doc_id "
+        f"{name} as (select doc_id * {STRIDE} + i as id, ws[{step} * i + 1] as f0, ws[{step} * i + 2] as f1, substr(array_to_string(ws[{step} * i + 3:{step} * i + {2 + span}], '_'), 1, {most}) as f2, {f3} as f3, doc_id "
         f"from (select doc_id, ws, unnest(range(0, len(ws) // {step})) as i from {words} where len(ws) >= {step}))"
     )
 
@@ -49,9 +49,9 @@ def pack_cte(joined: str, words: int, source: str, name: str, keep: str = "id")
     return f"{name} as materialized (select {keep}, {packed} from (select {keep}, {joined} as ps from {source}))"
 
 
-def draw(name: str, salt: str | int = 0, id_: str = "id") -> str:
+def draw(name: str, salt: str | int = 0, id_: str = "id", seed: int = 0) -> str:
     a, b = DRAWS[name]
-    return f"((({id_} % {MODULUS}) * {a} + {b} + ({salt})::bigint * 7368787) % {MODULUS})"
+    return f"((({id_} % {MODULUS}) * {a} + {b + seed * 15487} + ({salt})::bigint * 7368787) % {MODULUS})"
 
 
 def _edit(s: str, op: str, pos: str, letter: str) -> str:
@@ -62,19 +62,19 @@ def _edit(s: str, op: str, pos: str, letter: str) -> str:
     return f"case {op} when 'sub' then {head} || {other} || substr({s}, {at} + 2) when 'ins' then {head} || {any_} || substr({s}, {at} + 1) else {head} || substr({s}, {at} + 2) end"
 
 
-def pair_ctes(scheme: str = "PL", ops: tuple[str, ...] = OPS, source: str = "dist") -> str:
+def pair_ctes(scheme: str = "PL", ops: tuple[str, ...] = OPS, source: str = "dist", seed: int = 0) -> str:
     """a, made, b and truth of make_pair() with one copy."""
-    out = [f"a as (select id, f0, f1, f2, f3 from {source} where {draw('half')} % 2 = 0)", f"e0 as (select id as id_a, f0, f1, f2, f3, '' as ops, '' as attrs from a where {draw('chosen')} % 2 = 0)"]
+    out = [f"a as (select id, f0, f1, f2, f3 from {source} where {draw('half')} % 2 = 0)", f"e0 as (select id as id_a, f0, f1, f2, f3, '' as ops, '' as attrs from a where {draw('chosen', seed=seed)} % 2 = 0)"]
     names = "[" + ", ".join(f"'{o}'" for o in ops) + "]"
     n = 0
     for attr, step in steps(scheme):
-        op = f"{names}[({draw('op', step, 'id_a')} % {len(ops)} + 1)::int]"
-        which = str(attr) if attr is not None else f"({draw('attr', step, 'id_a')} % 4)"
-        fields = ", ".join(f"case when {which} = {i} then {_edit(f, op, draw('pos', step, 'id_a'), draw('letter', step, 'id_a'))} else {f} end as {f}" if attr is None or attr == i else f for i, f in enumerate(FIELDS))
+        op = f"{names}[({draw('op', step, 'id_a', seed)} % {len(ops)} + 1)::int]"
+        which = str(attr) if attr is not None else f"({draw('attr', step, 'id_a', seed)} % 4)"
+        fields = ", ".join(f"case when {which} = {i} then {_edit(f, op, draw('pos', step, 'id_a', seed), draw('letter', step, 'id_a', seed))} else {f} end as {f}" if attr is None or attr == i else f for i, f in enumerate(FIELDS))
         out.append(f"e{n + 1} as (select id_a, {fields}, ops || '{',' if n else ''}' || {op} as ops, attrs || '{',' if n else ''}' || {which} as attrs from e{n})")
         n += 1
     out.append(f"made as (select id_a, id_a + {COPY} as id, f0, f1, f2, f3, ops, attrs from e{n})")
-    out.append(f"b as (select id, f0, f1, f2, f3 from made union all select id, f0, f1, f2, f3 from {source} where {draw('half')} % 2 = 1 and {draw('chosen')} % 2 = 0)")
+    out.append(f"b as (select id, f0, f1, f2, f3 from made union all select id, f0, f1, f2, f3 from {source} where {draw('half')} % 2 = 1 and {draw('chosen', seed=seed)} % 2 = 0)")
     out.append(f"truth as (select id_a, id as id_b, '{scheme}' as scheme, ops, attrs from made)")
     return ",\n".join(out)
 

@@ -67,7 +67,32 @@ def _flat_and(rule: Rule) -> list[Rule]:
     return [x for p in rule.parts for x in _flat_and(p)] if isinstance(rule, And) else [rule]
 
 
-def compile(rule: Rule, plan: SizePlan, delta: float = 0.1, seed: int = 23, or_tables: str = "independent", not_mode: str = "verify", record_k: int = 30) -> BlockPlan:
+def push_not(rule: Rule) -> Rule:
+    """The same rule with NOT at thresholds only."""
+    if isinstance(rule, Not):
+        x = rule.part
+        if isinstance(x, Not):
+            return push_not(x.part)
+        if isinstance(x, (And, Or)):
+            return (Or if isinstance(x, And) else And)(tuple(push_not(Not(p)) for p in x.parts))
+        return rule
+    if isinstance(rule, (And, Or)):
+        return type(rule)(tuple(push_not(p) for p in rule.parts))
+    return rule
+
+
+def blocks(rule: Rule) -> bool:
+    """Whether pairs that satisfy a rule (NOT at thresholds only) must be near in some way, so that keys can find them."""
+    if isinstance(rule, Not):
+        return False
+    if isinstance(rule, And):
+        return any(blocks(p) for p in rule.parts)
+    if isinstance(rule, Or):
+        return all(blocks(p) for p in rule.parts)
+    return True
+
+
+def compile(rule: Rule, plan: SizePlan, delta: float = 0.1, seed: int = 23, or_tables: str = "independent", not_mode: str = "verify", record_k: int = 30, allow_all_pairs: bool = False) -> BlockPlan:
     """The structures of a rule. or_tables: 'joint' uses one table count from the OR's probability, 'independent' one a branch.
     not_mode: 'blocking' drops pairs that share a bucket of the negated attribute, 'verify' leaves NOT to the exact rule."""
     counter = iter(range(1000))
@@ -93,21 +118,31 @@ def compile(rule: Rule, plan: SizePlan, delta: float = 0.1, seed: int = 23, or_t
         if isinstance(r, RecordWithin):
             s = next(counter)
             return [tuple(draw_masks(plan, record_k, table_count((1 - r.theta / plan.width) ** record_k, delta), seed, structure=s))]
+        if isinstance(r, And):  # what satisfies all parts satisfies the one that makes the fewest pairs
+            flat = _flat_and(r)
+            withins = [p for p in flat if isinstance(p, Within)]
+            options = ([[structure(withins, tables)]] if withins else []) + [positive(p, tables) for p in flat if isinstance(p, (Or, RecordWithin)) and blocks(p)]
+            if options:
+                return min(options, key=chance)
         raise ValueError(f"no blocking for {r}")
 
-    parts = _flat_and(rule)
-    within, ors, nots = [p for p in parts if isinstance(p, Within)], [p for p in parts if isinstance(p, (Or, RecordWithin))], [p for p in parts if isinstance(p, Not)]
-    groups = ([positive(And(tuple(within)) if len(within) > 1 else within[0])] if within else []) + [positive(o) for o in ors]
-    if not groups:
-        raise ValueError("a rule of negations alone blocks nothing: compare all pairs instead")
     # the group with the fewest expected pairs makes them: fewer bits agree by chance where more are sampled
     chance = lambda g: sum(0.5 ** min(sum(x.bit_count() for x in t.words) for t in s) * len(s) for s in g)
+
+    rule = push_not(rule)
+    if not blocks(rule):
+        if not allow_all_pairs:
+            raise ValueError("a rule that negations alone can satisfy blocks nothing: compare all pairs instead (allow_all_pairs)")
+        return BlockPlan(((Table(0, 0, (0,) * plan.words),),))
+    parts = _flat_and(rule)
+    within, ors, nots = [p for p in parts if isinstance(p, Within)], [p for p in parts if isinstance(p, (Or, RecordWithin)) and blocks(p)], [p for p in parts if isinstance(p, Not)]
+    groups = ([positive(And(tuple(within)) if len(within) > 1 else within[0])] if within else []) + [positive(o) for o in ors]
     groups.sort(key=chance)
     forbidden = []
     if not_mode == "blocking":
         for n in nots:
             if not isinstance(n.part, Within):
-                raise ValueError("only a single attribute can be negated in blocking")
+                continue  # only a single attribute can be negated in blocking; the rule itself does the rest
             forbidden.append(structure([n.part]))
     return BlockPlan(tuple(groups[0]), tuple(tuple(g) for g in groups[1:]), tuple(forbidden))
 

@@ -87,6 +87,40 @@ def all_within(theta: int, n: int = 4) -> Rule:
     return And(tuple(Within(i, theta) for i in range(n)))
 
 
+def withins(rule: Rule) -> list[Within]:
+    """The attribute thresholds in a rule."""
+    if isinstance(rule, Within):
+        return [rule]
+    if isinstance(rule, Not):
+        return withins(rule.part)
+    return [w for p in getattr(rule, "parts", ()) for w in withins(p)]
+
+
+def only(rule: And, attrs: list[int]) -> Rule:
+    """An AND rule's thresholds on these attributes."""
+    kept = tuple(w for w in withins(rule) if w.attr in attrs)
+    if not isinstance(rule, And) or not kept:
+        raise ValueError("missing values can be ignored in an AND of thresholds, one of which is on a field that is never missing")
+    return And(kept) if len(kept) > 1 else kept[0]
+
+
+def missing(plan: SizePlan, attr: int, letter: str) -> Column:
+    """The attribute has no bit set: it was null or too short."""
+    words = [F.col(f"{letter}{w}").bitwiseAND(F.lit(m)) for w, m in enumerate(plan.attribute_mask(attr)) if m]
+    return reduce(lambda x, y: x & y, (w == 0 for w in words))
+
+
+def ignoring_missing(rule: Rule, plan: SizePlan) -> Column:
+    """The rule with each attribute's threshold taken as met where the attribute is missing on either side."""
+    if isinstance(rule, Within):
+        return rule.to_column(plan) | missing(plan, rule.attr, "a") | missing(plan, rule.attr, "b")
+    if isinstance(rule, Not):
+        return ~ignoring_missing(rule.part, plan)
+    if isinstance(rule, (And, Or)):
+        return reduce(lambda x, y: x & y if isinstance(rule, And) else x | y, (ignoring_missing(p, plan) for p in rule.parts))
+    return rule.to_column(plan)
+
+
 def grade(value: Column, lo: int, hi: int) -> Column:
     """match, possible or non-match by two thresholds."""
     return F.when(value <= lo, "match").when(value <= hi, "possible").otherwise("non-match")

@@ -112,9 +112,14 @@ def gram_means(records: DataFrame, fields=FIELDS, q: int = 2, alphabet: str = "A
     return one.select(F.explode(F.array(*(F.struct(F.lit(i).alias("attr"), F.col(f).alias("b")) for i, f in enumerate(fields)))).alias("x")).select("x.*")
 
 
-def estimate_gram_means(records: DataFrame, fraction: float = 0.01, seed: int = 1, **kw) -> list[float]:
-    """The means from a uniform random sample; a mean of a bounded variable needs few rows."""
-    return [r["b"] for r in gram_means(records.sample(fraction=fraction, seed=seed), **kw).orderBy("attr").collect()]
+def sampled(records: DataFrame, fraction: float, seed: int = 1) -> DataFrame:
+    """A uniform sample by a hash of the id, the same in any engine and at any partitioning."""
+    return records.filter((F.col("id") % 1000003 * (7368787 + 2 * seed) + 104729) % 1000003 < int(fraction * 1000003))
+
+
+def estimate_gram_means(records: DataFrame, fraction: float = 0.01, seed: int = 1, **kw) -> DataFrame:
+    """(attr, b): the means from a uniform random sample; a mean of a bounded variable needs few rows."""
+    return gram_means(sampled(records, fraction, seed), **kw)
 
 
 #: Plans of the two profiles: mean distinct grams as measured on the record sets cut from documents.

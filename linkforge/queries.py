@@ -268,7 +268,6 @@ def compact_vectors(spark, d):
     return C.embed(records(spark, d), VOTER)
 
 
-query(_VEC + "select id, v0, v1 from v", "embed_compact")(lambda spark, d: C.embed(records(spark, d), VOTER))
 query(_VEC + "select id, v0, v1 from v", "embed_by_bit_or")(lambda spark, d: C.embed_agg(records(spark, d), VOTER))
 query(_VEC + "select id, v0, v1 from v", "embed_arrow")(lambda spark, d: C.embed_arrow(records(spark, d), VOTER))
 
@@ -316,17 +315,21 @@ def bucket_stats(spark, d):
     return M.bucket_stats(L.block_keys(C.embed(records(spark, d), VOTER), RECORD.tables()))
 
 
-query(ORACLES["bucket_stats"], "compact_bucket_stats")(lambda spark, d: bucket_stats(spark, d))
-
-
 @query(_VEC + f", {O.keys_cte(RECORD.tables(), 'v', 'k')}{_SIZES} select l, quantile_cont(n, 0.5) as median, quantile_cont(n, 0.99) as p99 from z group by l")
 def bucket_percentiles(spark, d):
     sizes = L.block_keys(C.embed(records(spark, d), VOTER), RECORD.tables()).groupBy("l", "k0", "k1").agg(F.count(F.lit(1)).alias("n"))
     return sizes.groupBy("l").agg(F.expr("percentile(n, 0.5)").alias("median"), F.expr("percentile(n, 0.99)").alias("p99"))
 
 
-@query()
+@query(_VEC + f", {O.keys_cte(RECORD.tables(), 'v', 'k')}{_SIZES} select l, true as near from z group by l")
 def bucket_ndv(spark, d):
+    """Whether both sketches are within 10 % of the exact number of keys in each table."""
+    n = M.bucket_stats(L.block_keys(C.embed(records(spark, d), VOTER), RECORD.tables())).select("l", "buckets")
+    off = lambda c: F.abs(F.col(c) - F.col("n")) <= 0.1 * F.col("n")
+    return bucket_sketches(spark, d).join(n.withColumnRenamed("buckets", "n"), "l").select("l", (off("buckets") & off("sketched")).alias("near"))
+
+
+def bucket_sketches(spark, d):
     return L.block_keys(C.embed(records(spark, d), VOTER), RECORD.tables()).groupBy("l").agg(F.approx_count_distinct(F.struct("k0", "k1")).alias("buckets"), F.hll_sketch_estimate(F.hll_sketch_agg(F.xxhash64("k0", "k1"))).alias("sketched"))
 
 
@@ -401,29 +404,29 @@ def rule_filter(spark, d):
 
 @query(_CAND + _MATCH + " select t.id_a, t.id_b, t.ops from truth t semi join found f on t.id_a = f.id_a and t.id_b = f.id_b")
 def true_found(spark, d):
-    return M.true_found(X.record_matches(spark, d), X.truth(spark, d)).select("id_a", "id_b", F.array_join("ops", ",").alias("ops"))
+    return M.true_found(*X.matches_and_truth(spark, d)).select("id_a", "id_b", F.array_join("ops", ",").alias("ops"))
 
 
 @query(_CAND + _MATCH + " select t.id_a, t.id_b, t.ops from truth t anti join found f on t.id_a = f.id_a and t.id_b = f.id_b")
 def missed_pairs(spark, d):
-    return M.missed(X.record_matches(spark, d), X.truth(spark, d)).select("id_a", "id_b", F.array_join("ops", ",").alias("ops"))
+    return M.missed(*X.matches_and_truth(spark, d)).select("id_a", "id_b", F.array_join("ops", ",").alias("ops"))
 
 
 @query(_CAND + _MATCH + " select id from a where id not in (select id_a from found)")
 def unmatched_records(spark, d):
-    a, _, _ = X.pair(spark, d)
-    return a.join(X.record_matches(spark, d).select(F.col("id_a").alias("id")), "id", "left_anti").select("id")
+    va, vb, _ = X.vectors(spark, d)
+    return va.join(X.light_matches(va, vb, VOTER).select(F.col("id_a").alias("id")), "id", "left_anti").select("id")
 
 
 @query(_CAND + _MATCH + " select case when f.id_a is null then 'missed' when t.id_a is null then 'extra' else 'found' end as outcome, count(*)::bigint as n from found f full join truth t on t.id_a = f.id_a and t.id_b = f.id_b group by 1")
 def match_report(spark, d):
-    return L.report(X.record_matches(spark, d), X.truth(spark, d))
+    return L.report(*X.matches_and_truth(spark, d))
 
 
 @query(_CAND + _MATCH + " select f.id_a, f.id_b, a.f0 as f0_a, a.f2 as f2_a, b.f0 as f0_b, b.f2 as f2_b from found f join a on a.id = f.id_a join b on b.id = f.id_b")
 def match_fields(spark, d):
     a, b, _ = X.pair(spark, d)
-    return L.attach_fields(X.record_matches(spark, d).select("id_a", "id_b"), a, b, ("f0", "f2")).select("id_a", "id_b", "f0_a", "f2_a", "f0_b", "f2_b")
+    return L.attach_fields(X.light_matches(C.embed(a, VOTER), C.embed(b, VOTER), VOTER).select("id_a", "id_b"), a, b, ("f0", "f2")).select("id_a", "id_b", "f0_a", "f2_a", "f0_b", "f2_b")
 
 
 @query(_CAND + _MATCH + " select id_b, id_a, dist from (select id_b, id_a, d0 + d1 + d2 + d3 as dist, row_number() over (partition by id_b order by d0 + d1 + d2 + d3, id_a) as r from found) where r = 1")
@@ -457,10 +460,8 @@ def quality_sql(method: str, scheme: str, found: str = "found", cand: str = "can
 
 @query(_CAND + _MATCH + quality_sql("compact", "PL"))
 def quality_measures(spark, d):
-    return X.quality(spark, d, "compact", "PL")
-
+    return X.method_quality(spark, d, "compact", "PL")
 
-query(_CAND + _MATCH + quality_sql("compact", "PL"), "reduction_frontier")(lambda spark, d: X.quality(spark, d, "compact", "PL"))
 
 _BY_OP = _CAND + _MATCH + " select {0}, count(*)::bigint as n, round(avg((f.id_a is not null)::int), 6) as pc from truth t left join found f on t.id_a = f.id_a and t.id_b = f.id_b {1}"
 
@@ -495,12 +496,15 @@ def method_matrix(spark, d):
     return out.select("lang", "sub", "ins", "del")
 
 
-@query(_CAND + f", t as (select {O.distance(VOTER)} as dist, count(*) as n from cand group by 1) select dist::int as dist, sum(n) over (order by dist)::bigint as so_far from t")
+@query(_CAND + f", h as (select {O.distance(VOTER)} as dist, count(*) as n from truth t join cand c on t.id_a = c.id_a and t.id_b = c.id_b group by 1) select dist::int as dist, round(sum(n) over (order by dist) / (select count(*) from truth), 6) as pc from h")
 def cumulative_pc(spark, d):
+    """PC of blocking by the distance up to which true pairs count."""
     from pyspark.sql import Window
 
-    h = M.distance_histogram(L.classify(L.candidates(*X.vectors(spark, d)[:2], RECORD), VOTER, rules.RecordWithin(4)))
-    return h.select("dist", F.sum("n").over(Window.orderBy("dist").rowsBetween(Window.unboundedPreceding, 0)).alias("so_far"))
+    va, vb, t = X.vectors(spark, d)
+    true = L.classify(L.candidates(va, vb, RECORD), VOTER, rules.RecordWithin(4)).join(t.select("id_a", "id_b"), ["id_a", "id_b"], "left_semi")
+    h = M.distance_histogram(true).crossJoin(t.agg(F.count(F.lit(1)).alias("all")))
+    return h.select("dist", F.round(F.sum("n").over(Window.orderBy("dist").rowsBetween(Window.unboundedPreceding, 0)) / F.col("all"), 6).alias("pc"))
 
 
 # rule-aware blocking ---------------------------------------------------------------------------------------------
@@ -526,12 +530,14 @@ _RULES = {
 for _name, (_rule, _how2) in _RULES.items():
     _rule_query(_name, _rule, **_how2)
 
-_RECORD_PH = R.record_plan(VOTER, theta=16)
-query(O.with_(*_PH, O.candidates_cte(_RECORD_PH)) + f", found as (select id_a, id_b from cand where {O.rule_sql(rules.E1, VOTER)})" + quality_sql("record_and", "PH"), "record_and_quality")(lambda spark, d: X.rule_quality(spark, d, "record_and", rules.E1, VOTER, _RECORD_PH))
+#: Record-level blocking as the foil of each rule: its threshold is the sum of the rule's, of an OR the larger branch's.
+for _name, _rule, _theta in (("record_and", rules.E1, 16), ("record_or", rules.E2, 8), ("record_not", rules.E3, 4)):
+    _block = R.record_plan(VOTER, theta=_theta)
+    query(O.with_(*_PH, O.candidates_cte(_block)) + f", found as (select id_a, id_b from cand where {O.rule_sql(_rule, VOTER)})" + quality_sql(_name, "PH"), f"{_name}_quality")(lambda spark, d, n=_name, r=_rule, b=_block: X.rule_quality(spark, d, n, r, VOTER, b))
 
 
 def queries() -> dict[str, Query]:
-    from linkforge import queries_more  # noqa: F401  registers the rest
+    from linkforge import queries_methods, queries_more, queries_surface  # noqa: F401  register the rest
 
     return dict(QUERIES)
 

@@ -23,7 +23,7 @@ from linkforge.plans import bitlsh as B
 from linkforge.plans import rulelsh as R
 from linkforge.plans import rules
 from linkforge.queries import _CAND, _D4, _MATCH, _PH, BIB, REC, RECORD, VOTER, docs, query, records, table
-from linkforge.session import materialize
+from linkforge.session import materialize, shared_path
 from linkforge.streaming import ops as St
 
 # baselines -------------------------------------------------------------------------------------------------------
@@ -45,33 +45,6 @@ def bloom_filters(spark, d):
     return bloom.embed(records(spark, d))
 
 
-query(O.with_(O.words_cte(), O.records_cte(), O.pack_cte(_BLOOM_JOINED, _NB, "rec", "v")) + f"select id, {_BLOOM_W} from v", "embed_bloom")(lambda spark, d: bloom.embed(records(spark, d)))
-
-
-def _bloom_setup(scheme):
-    return [O.words_cte(), O.records_cte(), O.distinct_cte(), O.pair_ctes(scheme), O.pack_cte(_BLOOM_JOINED, _NB, "a", "va"), O.pack_cte(_BLOOM_JOINED, _NB, "b", "vb"), O.candidates_cte(bloom.block_plan(scheme))]
-
-
-def _bloom_pairs(spark, d, scheme, profile="voter"):
-    a, b, t = X.pair(spark, d, scheme, profile)
-    pairs = L.classify(L.candidates(bloom.embed(a), bloom.embed(b), bloom.block_plan(scheme)), bloom.PLAN, bloom.RULES[scheme])
-    return pairs, a, b, t
-
-
-@query(O.with_(*_bloom_setup("PL")) + f"select id_a, id_b from cand where {O.rule_sql(bloom.RULES['PL'], bloom.PLAN)}")
-def bloom_pairs(spark, d):
-    return _bloom_pairs(spark, d, "PL")[0].filter("matched").select("id_a", "id_b")
-
-
-@query()
-def bloom_quality(spark, d):
-    out = None
-    for scheme in ("PL", "PH"):
-        one = X.measured(*_bloom_pairs(spark, d, scheme), "bloom", scheme)
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
 _LENGTHS = [("JOHN", "JAHN"), ("SCALABILITY", "SCELABILITY")]
 
 
@@ -88,84 +61,14 @@ def _minhash_sql(tables: int, source: str = "rec") -> str:
     return f"(select id, g, unnest([{', '.join(map(str, range(tables)))}]) as l, unnest([{', '.join(low(p) for p in perms)}]) as key from (select id, list_distinct({grams}) as g from {source}) where len(g) > 0)"
 
 
-@query(REC + f"select id, l, key from {_minhash_sql(4)}")
+@query(REC + f"select id, l, key from {_minhash_sql(30)}")
 def minhash_signatures(spark, d):
-    return minhash.signatures(records(spark, d), tables=4)
-
+    return minhash.signatures(records(spark, d))
 
-query(REC + f"select id, l, key from {_minhash_sql(4)}", "embed_minhash")(lambda spark, d: minhash.signatures(records(spark, d), tables=4))
 
-_JAC = "1 - len(list_intersect(x.g, y.g)) / len(list_distinct(x.g || y.g))"
 _PAIRED = O.with_(O.words_cte(), O.records_cte(), O.distinct_cte(), O.pair_ctes("PL"))
 
 
-@query(_PAIRED + f", sa as materialized (select * from {_minhash_sql(30, 'a')}), sb as materialized (select * from {_minhash_sql(30, 'b')}), ca as (select distinct x.id as id_a, y.id as id_b, x.g as ga, y.g as gb from sa x join sb y using (l, key)) select id_a, id_b, round(jaccard, 6) as jaccard from (select id_a, id_b, 1 - len(list_intersect(ga, gb)) / len(list_distinct(ga || gb)) as jaccard from ca) where jaccard <= 0.35")
-def minhash_pairs(spark, d):
-    a, b, _ = X.pair(spark, d)
-    return minhash.link(a, b, prune=False)[0].select("id_a", "id_b", F.round("jaccard", 6).alias("jaccard"))
-
-
-def _prune_sql(tables: int) -> str:
-    out = [f"sa as materialized (select * from {_minhash_sql(tables, 'a')})", f"sb as materialized (select * from {_minhash_sql(tables, 'b')})"]
-    gone_a, gone_b = "select null::bigint where false", "select null::bigint where false"
-    for n in range(tables):
-        out.append(f"r{n} as materialized (select x.id as id_a, y.id as id_b from sa x join sb y using (l, key) where l = {n} and {_JAC} <= 0.35 and x.id not in ({gone_a}) and y.id not in ({gone_b}))")
-        gone_a = " union all ".join(f"select id_a from r{k}" for k in range(n + 1))
-        gone_b = " union all ".join(f"select id_b from r{k}" for k in range(n + 1))
-    return _PAIRED + ", " + ", ".join(out) + " " + " union all ".join(f"select id_a, id_b from r{n}" for n in range(tables))
-
-
-@query(_prune_sql(4))
-def minhash_prune_pairs(spark, d):
-    a, b, _ = X.pair(spark, d)
-    return minhash.link(a, b, tables=4)[0].select("id_a", "id_b")
-
-
-def _method_quality(spark, d, method, scheme, profile="voter", **kw):
-    a, b, t = X.pair(spark, d, scheme, profile)
-    if method == "bloom":
-        return X.measured(*_bloom_pairs(spark, d, scheme, profile), method, scheme)
-    if method.startswith("minhash"):
-        found, cand = minhash.link(a, b, tables=kw.get("tables", minhash.TABLES[scheme]), theta=minhash.THETA[scheme], prune=method == "minhash-prune", max_probe=kw.get("max_probe"))
-    else:
-        found, cand = pivot.link(a, b, scheme, d=kw.get("d", pivot.D), tables=kw.get("tables"))
-    marked = cand.select("id_a", "id_b").join(found.select("id_a", "id_b", F.lit(True).alias("m")).distinct(), ["id_a", "id_b"], "left").select("id_a", "id_b", F.col("m").isNotNull().alias("matched"))
-    return X.measured(marked, a, b, t, method, scheme)
-
-
-@query()
-def minhash_quality(spark, d):
-    return _method_quality(spark, d, "minhash-prune", "PL").unionByName(_method_quality(spark, d, "minhash", "PL"))
-
-
-@query()
-def pivot_coordinates(spark, d):
-    a, b, _ = X.pair(spark, d)
-    return pivot.embed(a, b, d=2, fields=("f0",))[0].select("id", F.round(F.get("x0", F.lit(0)), 6).alias("x"), F.round(F.get("x0", F.lit(1)), 6).alias("y"))
-
-
-@query()
-def pivot_quality(spark, d):
-    return _method_quality(spark, d, "pivot-euclid", "PL")
-
-
-def _compare(spark, d, profile):
-    plan_quality = X.quality(spark, d, "compact", "PL", profile)
-    return plan_quality.unionByName(_method_quality(spark, d, "bloom", "PL", profile)).unionByName(_method_quality(spark, d, "minhash-prune", "PL", profile)).withColumn("profile", F.lit(profile))
-
-
-query(None, "compare_voter")(lambda spark, d: _compare(spark, d, "voter"))
-query(None, "compare_bib")(lambda spark, d: _compare(spark, d, "bib"))
-
-_EMB = "select vec_id as id, embedding as x from embeddings"
-
-
-@query()
-def euclid_buckets(spark, d):
-    e = table(spark, d, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("x"))
-    return pivot.euclid_keys(e, "x", 64, tables=4).groupBy("l").agg(F.count_distinct("key").alias("buckets"), F.count(F.lit(1)).alias("n"))
-
-
 # all pairs -------------------------------------------------------------------------------------------------------
 
 _ALL = O.with_(*O.pair_setup(VOTER)) + ", p as (select x.id as id_a, y.id as id_b, x.v0 as a0, x.v1 as a1, y.v0 as b0, y.v1 as b1 from va x, vb y)"
@@ -174,7 +77,8 @@ _ALL = O.with_(*O.pair_setup(VOTER)) + ", p as (select x.id as id_a, y.id as id_
 @query(_ALL + f"select id_a, id_b, {O.distance(VOTER)}::bigint as d from p where {O.rule_sql(rules.RecordWithin(4), VOTER)}")
 def allpairs_hamming(spark, d):
     va, vb, _ = X.vectors(spark, d)
-    return exact.hamming_pairs(va, vb, VOTER, rules.RecordWithin(4)).select("id_a", "id_b", L.total_distance(exact.hamming_pairs(va, vb, VOTER, rules.RecordWithin(4))).cast("long").alias("d"))
+    pairs = exact.hamming_pairs(va, vb, VOTER, rules.RecordWithin(4))
+    return pairs.select("id_a", "id_b", L.total_distance(pairs).cast("long").alias("d"))
 
 
 @query(_PAIRED + "select x.id as id_a, y.id as id_b from a x, b y where abs(length(x.f0) - length(y.f0)) <= 1 and abs(length(x.f1) - length(y.f1)) <= 1 and levenshtein(x.f0, y.f0) <= 1 and levenshtein(x.f1, y.f1) <= 1 and levenshtein(x.f2, y.f2) <= 2 and levenshtein(x.f3, y.f3) <= 1")
@@ -186,33 +90,12 @@ def exact_edit_pairs(spark, d):
 @query(_PAIRED + "select count(*)::bigint as n from a x join b y on abs(length(x.f2) - length(y.f2)) <= 1")
 def length_window_join(spark, d):
     a, b, _ = X.pair(spark, d)
-    return exact.length_window(a, b, "f2", 1).agg(F.count(F.lit(1)).alias("n"))
+    return exact.length_window_count(a, b, "f2", 1)
 
 
 # sweeps and repeated runs ----------------------------------------------------------------------------------------
 
 
-@query()
-def confidence_sweep(spark, d):
-    return X.sweep_r(spark, d)
-
-
-@query()
-def k_sweep(spark, d):
-    return X.sweep_k(spark, d)
-
-
-@query()
-def quality_repeated(spark, d):
-    return X.repeat(spark, d)
-
-
-@query()
-def sweep_delta(spark, d):
-    s = X.sweep_k(spark, d, grid=(20, 30, 40)).select("tables", "n_cand", "pc")
-    return s.select("*", (F.col("n_cand") - F.lag("n_cand").over(Window.orderBy("tables"))).alias("change"))
-
-
 @query(_CAND + _MATCH + f", p as (select t.id_a, t.id_b, x.v0 as a0, x.v1 as a1, y.v0 as b0, y.v1 as b1 from truth t join va x on x.id = t.id_a join vb y on y.id = t.id_b), w as (select id_a, id_b from p where {O.rule_sql(rules.RecordWithin(4), VOTER)}) select count(*)::bigint as n_within, (count(*) filter (f.id_a is not null))::bigint as n_found, round(avg((f.id_a is not null)::int), 6) as pc from w left join found f on f.id_a = w.id_a and f.id_b = w.id_b")
 def guarantee_check(spark, d):
     va, vb, t = X.vectors(spark, d)
@@ -222,22 +105,8 @@ def guarantee_check(spark, d):
     return x.agg(F.count(F.lit(1)).alias("n_within"), F.count_if("hit").alias("n_found"), F.round(F.avg(F.col("hit").cast("int")), 6).alias("pc"))
 
 
-@query()
-def k_choice(spark, d):
-    """Cost of each K: rows of the index and pairs expected from a histogram of sampled pairs' distances."""
-    from linkforge.plans.tuning import choose_k
-
-    a, b, _ = X.pair(spark, d)
-    va, vb = C.embed(a, VOTER), C.embed(b, VOTER)
-    return choose_k(va, vb, VOTER, theta=4)
-
-
 # rules as set operations -----------------------------------------------------------------------------------------
 
-_WIDE_OR = R.compile(rules.E2, VOTER)
-_G = [R.BlockPlan((g,)) for g in _WIDE_OR.generators]
-
-
 @query(_CAND + ", " + O.candidates_cte(R.record_plan(VOTER, seed=99), "c2").replace("ka as", "ka2 as").replace("kb as", "kb2 as").replace("raw as", "raw2 as").replace("from ka x join kb y", "from ka2 x join kb2 y").replace("from raw", "from raw2") + "select 'union' as op, count(*)::bigint as n from (select id_a, id_b from cand union select id_a, id_b from c2) union all select 'intersect', count(*) from (select id_a, id_b from cand intersect select id_a, id_b from c2) union all select 'except', count(*) from (select id_a, id_b from cand except select id_a, id_b from c2)")
 def candidate_overlap(spark, d):
     va, vb, _ = X.vectors(spark, d)
@@ -273,21 +142,9 @@ def passage_link(spark, d):
     return L.link(a, records(spark, d), VOTER, RECORD, rules.RecordWithin(4)).select("id_a", "id_b")
 
 
-@query("select p_name, count(*)::bigint as n from part group by p_name")
-def skewed_buckets(spark, d):
-    return table(spark, d, "part").groupBy("p_name").agg(F.count(F.lit(1)).alias("n"))
-
-
 _NULLED = "rn as (select id, f0, case when id % 11 = 0 then null else f1 end as f1, f2, case when id % 13 = 0 then substr(f3, 1, 1) else f3 end as f3 from rec)"
 
 
-@query(O.with_(O.words_cte(), O.records_cte(), _NULLED, O.vectors_cte(VOTER, "rn", "v")) + f"select id, v0, v1, {' + '.join(f'(bit_count(v{w} & {m}) = 0)::int' for w, m in [(0, VOTER.attribute_mask(1)[0])])} as missing from v")
-def null_policy_pairs(spark, d):
-    r = records(spark, d).withColumn("f1", F.when(F.col("id") % 11 != 0, F.col("f1"))).withColumn("f3", F.when(F.col("id") % 13 == 0, F.substring("f3", 1, 1)).otherwise(F.col("f3")))
-    v = C.embed(r, VOTER)
-    return v.select("id", "v0", "v1", (F.bit_count(F.col("v0").bitwiseAND(F.lit(VOTER.attribute_mask(1)[0]))) == 0).cast("int").alias("missing"))
-
-
 @query(_CAND + _MATCH + ", r as (select id_b, id_a, d0 + d1 + d2 + d3 as dist from found) select id_b, id_a, rank() over w as rnk, dense_rank() over w as dense, row_number() over (partition by id_b order by dist, id_a) as num, ntile(2) over (partition by id_b order by dist, id_a) as half from r window w as (partition by id_b order by dist)")
 def match_ranks(spark, d):
     p = X.record_matches(spark, d)
@@ -379,19 +236,20 @@ def gram_rows(spark, d):
     return spark.sql(f"select id, pos, gram, ind from {view}, lateral gram_rows(f0, 2)")
 
 
-@query(O.with_(*O.pair_setup(VOTER)) + ", " + O.keys_cte(RECORD.tables()[:1], "va", "ka") + " select k0, k1, array_to_string(list_sort(list(id))[1:50], ',') as members from ka group by k0, k1 having count(*) > 1")
+@query(O.with_(*O.pair_setup(VOTER)) + ", " + O.keys_cte(RECORD.tables()[:1], "va", "ka") + ", z as (select k0, k1 from ka group by k0, k1 having count(*) > 1) select k0, k1, id from ka join z using (k0, k1)")
 def bucket_members(spark, d):
-    """The first 50 ids of each bucket, a listing: linkage itself never gathers buckets."""
+    """(k0, k1, id) of every record that shares its bucket of the first table: sizes are joined back, no bucket is gathered."""
     va, _, _ = X.vectors(spark, d)
-    k = L.block_keys(va, RECORD.tables()[:1])
-    return k.groupBy("k0", "k1").agg(F.array_join(F.slice(F.array_sort(F.collect_list("id")), 1, 50), ",").alias("members"), F.count(F.lit(1)).alias("n")).filter("n > 1").drop("n")
+    k = L.block_keys(va, RECORD.tables()[:1]).select("k0", "k1", "id")
+    several = k.groupBy("k0", "k1").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").drop("n")
+    return k.join(several, ["k0", "k1"], "left_semi")
 
 
 @query(_CAND + "select id_a, id_b from cand")
 def index_reuse(spark, d):
     va, vb, _ = X.vectors(spark, d)
     name = f"linkforge_index_{uuid.uuid4().hex}"
-    L.save_index(L.block_keys(va, RECORD.tables()), name)
+    L.save_index(L.block_keys(va, RECORD.tables()), name, path=shared_path(spark, "index"))
     n, on = VOTER.words, ["s", "l", "k0", "k1"]
     left = spark.table(name).select(*on, F.col("id").alias("id_a"), *(F.col(f"v{w}").alias(f"a{w}") for w in range(n)))
     right = L.block_keys(vb, RECORD.tables()).select(*on, F.col("id").alias("id_b"), *(F.col(f"v{w}").alias(f"b{w}") for w in range(n)))
@@ -409,24 +267,9 @@ def sql_functions(spark, d):
     return spark.sql(f"select count(*) as n, round(sum(compact_distance(a0, a1, b0, b1)) / count(*), 6) as mean from {view}")
 
 
-@query()
-def distance_entropy(spark, d):
-    """A pandas aggregate: the entropy of the candidates' distances, by A-side parity."""
-
-    @F.pandas_udf(T.DoubleType())
-    def entropy(x: pd.Series) -> float:
-        import numpy as np
-
-        p = x.value_counts(normalize=True).to_numpy()
-        return float(-(p * np.log2(p)).sum())
-
-    p = L.candidates(*X.vectors(spark, d)[:2], RECORD)
-    return p.groupBy((F.col("id_a") % 2).alias("parity")).agg(entropy(rules.distance(VOTER).cast("double")).alias("entropy"))
-
-
 # streams ---------------------------------------------------------------------------------------------------------
 
-_EV = "ev as (select e.event_id as id, e.ts, e.user_id, e.event_type, r.f0, r.f1, r.f2, r.f3 from events e join rec r on r.id = (e.event_id % (select count(*) from documents)) * 100000)"
+_EV = f"ev as (select e.event_id as id, e.ts, e.user_id, e.event_type, r.f0, r.f1, r.f2, r.f3 from events e join rec r on r.id = (e.event_id % (select count(*) from documents)) * {N.STRIDE})"
 
 
 def _events(spark, d):
@@ -475,12 +318,7 @@ def stream_scan(spark, d):
     return St.run(_events(spark, d).agg(F.count(F.lit(1)).alias("n")), "complete", "scan")
 
 
-@query()
-def incremental_link(spark, d):
-    return St.run(St.incremental_link(_arrivals(spark, d), VOTER, RECORD, 4), label="incremental")
-
-
-@query(O.with_(O.words_cte(), O.records_cte(), _EV) + ", q as (select id, f0 as key, floor(epoch(ts))::bigint as t from ev) select x.id as id_a, y.id as id_b from q x join q y on x.key = y.key and y.t >= x.t and y.t <= x.t + 3600 and (x.t < y.t or x.id < y.id)")
+@query(O.with_(O.words_cte(), O.records_cte(), _EV) + ", q as (select id, f0 as key, floor(epoch(ts))::bigint as t from ev), l as (select *, unnest([t // 3600, t // 3600 + 1]) as bin from q) select x.id as id_a, y.id as id_b from l x join q y on x.key = y.key and x.bin = y.t // 3600 and y.t >= x.t and y.t <= x.t + 3600 and (x.t < y.t or x.id < y.id)")
 def interval_pairs(spark, d):
     return St.interval_pairs(_arrivals(spark, d, False), "f0")
 
@@ -492,5 +330,4 @@ def asof_registration(spark, d):
 
 @query("select event_id, (count(*) over (partition by event_type order by floor(epoch(ts))::bigint range between 86400 preceding and current row))::bigint as n from events")
 def moving_rate(spark, d):
-    w = Window.partitionBy("event_type").orderBy(F.unix_timestamp("ts")).rangeBetween(-86400, 0)
-    return table(spark, d, "events").select("event_id", F.count(F.lit(1)).over(w).alias("n"))
+    return St.moving_count(table(spark, d, "events"), "event_id", "event_type", 86400)
