@@ -22,7 +22,8 @@ document's component is the set of documents reachable by links. The plan:
 
 Defined results: text that is null or has no word: empty set, linked with nothing. Fewer than n words: the
 whole sequence is the one shingle. A null doc_id gets its own size and a null component_id, and links with
-nothing. Equal rows give equal rows. An empty table gives an empty result; other columns are not read.
+nothing. Rows that share a doc_id are one document: each has its own size, all the component that any of them reaches.
+Equal rows give equal rows. An empty table gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
@@ -47,6 +48,10 @@ PIECE = 1 << 14
 BLOCK_DOCS, BLOCK_SHINGLES = 256, 1 << 19
 
 
+#: At most so many groups count as hot, and only if they have so many rows.
+HOT_KEYS, HOT_ROWS = 2000, 1000
+
+
 def _scan(n: int):
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = np.zeros(SKETCH, dtype=np.int64)
@@ -260,14 +265,15 @@ def _tile_edges(docs: list[int], sides: list[int], sets: list[np.ndarray], perce
 
 def _multiply(percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tile, docs, sides, sets, out = None, [], [], [], []
+        tile, docs, sides, sets, out, last = None, [], [], [], [], None
         for batch in batches:
             for t, d, s, g in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3), strict=True):
                 if t != tile:
                     out += _tile_edges(docs, sides, sets, percent)
                     tile, docs, sides, sets = t, [], [], []
-                if docs and d == docs[-1]:
+                if docs and d == docs[-1] and g.as_buffer().equals(last):
                     continue  # a repeated row
+                last = g.as_buffer()
                 docs.append(d)
                 sides.append(s)
                 sets.append(np.frombuffer(g.as_buffer(), np.uint64).copy())
@@ -280,6 +286,21 @@ def _multiply(percent: int):
     return run
 
 
+def _hot(counts: DataFrame, keys: list[str], count: str) -> DataFrame:
+    """The keys of groups that hold more than a HOT_KEYS-th of all rows (and HOT_ROWS at least): HOT_KEYS of them at most."""
+    rows = counts.agg(F.sum(count)).first()[0] or 0
+    return counts.filter(F.col(count) > max(HOT_ROWS, rows // HOT_KEYS)).select(*keys)
+
+
+def _join_hot(left: DataFrame, right: DataFrame, keys: list[str], hot: DataFrame, how: str = "inner") -> DataFrame:
+    """left joined with right, which has a bounded number of rows a key: the hot keys' rows of right are broadcast, so that left's stay
+    where they are however many share a key, and the others meet by a shuffle."""
+    marks = F.broadcast(hot.withColumn("_hot", F.lit(True)))
+    x, y = left.join(marks, keys, "left"), right.join(marks, keys, "left")
+    few = F.broadcast(y.filter("_hot").drop("_hot"))
+    return x.filter("_hot").drop("_hot").join(few, keys, how).unionByName(x.filter("_hot is null").drop("_hot").join(y.filter("_hot is null").drop("_hot"), keys, how))
+
+
 def size_bands(percent: int, most: int) -> list[int]:
     """First sizes of bands such that sets which link lie in equal or adjacent bands."""
     first = [1]
@@ -291,7 +312,9 @@ def size_bands(percent: int, most: int) -> list[int]:
 def _tiles(members: DataFrame, percent: int) -> DataFrame:
     """(doc_id, tiles): the tiles each class representative takes part in, with its side there (2: the only block)."""
     groups = members.groupBy("component").agg(F.count(F.lit(1)).alias("g"), F.sum("n").alias("s")).filter("g > 1")
-    sized = materialize(members.join(groups, "component"), "members")
+    groups = materialize(groups, "neighbourhoods")
+    hot = _hot(groups, ["component"], "g")
+    sized = materialize(_join_hot(members, groups, ["component"], hot), "members")
     fits = (F.col("g") <= BLOCK_DOCS) & (F.col("s") <= BLOCK_SHINGLES)
     one = sized.filter(fits).select("doc_id", F.struct(F.col("component").alias("c"), F.lit(0).alias("p"), F.lit(0).alias("q"), F.lit(2).alias("side")).alias("tile"))
     most = sized.filter(~fits).agg(F.max("n")).first()[0]
@@ -303,9 +326,10 @@ def _tiles(members: DataFrame, percent: int) -> DataFrame:
         band = F.when(F.col("n") >= first, k).otherwise(band) if k else band
     large = sized.filter(~fits).withColumn("band", band)
     cells = large.groupBy("component", "band").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK_DOCS), F.ceil(F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("m"))
-    placed = large.join(cells, ["component", "band"]).withColumn("sub", F.pmod(F.xxhash64("doc_id"), F.col("m")).cast("int"))
+    cells = materialize(cells, "cells")  # a few bands a neighbourhood
+    placed = _join_hot(large, cells, ["component", "band"], cells.select("component", "band").join(F.broadcast(hot), "component", "left_semi")).withColumn("sub", F.pmod(F.xxhash64("doc_id"), F.col("m")).cast("int"))
     other = cells.select("component", F.col("band").alias("band2"), F.col("m").alias("m2"))
-    paired = placed.join(other, "component").filter("abs(band - band2) <= 1").withColumn("sub2", F.explode(F.sequence(F.lit(0), F.col("m2") - 1)))
+    paired = _join_hot(placed, other, ["component"], hot).filter("abs(band - band2) <= 1").withColumn("sub2", F.explode(F.sequence(F.lit(0), F.col("m2") - 1)))
     mine, theirs = F.col("band") * 1_000_000 + F.col("sub"), F.col("band2") * 1_000_000 + F.col("sub2")
     many = paired.select("doc_id", F.struct(F.col("component").alias("c"), F.least(mine, theirs).alias("p"), F.greatest(mine, theirs).alias("q"), F.when(mine == theirs, 2).when(mine < theirs, 0).otherwise(1).alias("side")).alias("tile"))
     return one.unionByName(many).groupBy("doc_id").agg(F.collect_list("tile").alias("tiles"))
@@ -324,8 +348,11 @@ def jaccard_components(docs: DataFrame, n: int = 3, percent: int = 90, id_col: s
     rare = counts <= max(8, 4 * counts.sum() // SKETCH)
     shared = spark.sparkContext.broadcast(np.where(rare, 16, 1).astype(np.int64))
     sizes = scanned.filter("kind = 0").drop("kind", "counts")
-    classes = sizes.filter("n > 0 and doc_id is not null").groupBy("fp1", "fp2").agg(F.min("doc_id").alias("rep"))
-    owned = materialize(sizes.join(classes, ["fp1", "fp2"], "left").select("doc_id", "n", F.when((F.col("n") > 0) & F.col("doc_id").isNotNull(), F.col("rep")).alias("rep")), "classes")
+    there = "n > 0 and doc_id is not null"
+    classes = materialize(sizes.filter(there).groupBy("fp1", "fp2").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies")), "fingerprints")
+    hot = _hot(classes, ["fp1", "fp2", "rep"], "copies")
+    known = _join_hot(sizes.filter(there), classes.drop("copies"), ["fp1", "fp2"], hot.drop("rep")).select("doc_id", "n", "rep")
+    owned = materialize(known.unionByName(sizes.filter(f"not ({there})").select("doc_id", "n", F.lit(None).cast("long").alias("rep"))), "classes")
 
     sent = texts.mapInArrow(_send(n, percent, shared), "h long, a long, b long")
     edges = sent.repartition("h").sortWithinPartitions("h").mapInArrow(_meet, "a long, b long")
@@ -337,5 +364,10 @@ def jaccard_components(docs: DataFrame, n: int = 3, percent: int = 90, id_col: s
     sets = texts.join(tiles.hint("shuffle_hash"), "doc_id").mapInArrow(_sets(n), "doc_id long, tiles array<struct<c:long,p:int,q:int,side:int>>, grams binary")
     rows = sets.select(F.explode("tiles").alias("t"), "doc_id", "grams").select(F.concat_ws("/", "t.c", "t.p", "t.q").alias("tile"), "doc_id", F.col("t.side").alias("side"), "grams")
     links = rows.repartition("tile").sortWithinPartitions("tile", "doc_id").mapInArrow(_multiply(percent), "a long, b long")
-    joined = connected_components(links, "a", "b").select(F.col("node").alias("rep"), F.col("component").alias("root"))
-    return owned.join(joined, "rep", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("root", "rep", "doc_id").alias("component_id"))
+    # rows of one doc_id are one document, whatever their texts
+    several = owned.filter("rep is not null").groupBy("doc_id").agg(F.min("rep").alias("b"), F.max("rep").alias("most")).filter("b < most")
+    same = owned.filter("rep is not null").join(several, "doc_id").filter("rep != b").select(F.col("rep").alias("a"), "b")
+    joined = connected_components(links.unionByName(same), "a", "b").select(F.col("node").alias("rep"), F.col("component").alias("root"))
+    rows = _join_hot(owned.filter("rep is not null"), materialize(joined, "roots"), ["rep"], hot.select("rep").distinct(), "left")
+    alone = owned.filter("rep is null").withColumn("root", F.lit(None).cast("long"))
+    return rows.unionByName(alone).select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("root", "rep", "doc_id").alias("component_id"))

@@ -92,6 +92,23 @@ def test_ngram_join_odd_tables(spark):
     assert got == [(1, 2, 1), (1, 2, 1), (2, 2, 1), (None, 2, None)]
 
 
+def test_ngram_join_rows_of_one_id(spark):
+    x, y = "a b c d e f g h i j k l", "m n o p q r s t u v w x"
+    rows = [(5, x), (5, y), (7, x), (2, y), (9, "z z z z"), (9, None), (11, "z z z z")]
+    got = sorted(tuple(r) for r in ngram_join.jaccard_components(frame(spark, rows)).collect())
+    assert got == [(2, 10, 2), (5, 10, 2), (5, 10, 2), (7, 10, 2), (9, 0, 9), (9, 1, 9), (11, 1, 9)]
+
+
+@pytest.mark.parametrize("docs", [256, 4])
+def test_ngram_join_hot_groups(spark, monkeypatch, docs):
+    monkeypatch.setattr(ngram_join, "HOT_ROWS", 3)
+    monkeypatch.setattr(ngram_join, "HOT_KEYS", 10)
+    monkeypatch.setattr(ngram_join, "BLOCK_DOCS", docs)
+    rows = [*ROWS, *((200 + k, None) for k in range(30)), *((300 + k, "the same words in all of these") for k in range(30))]
+    got = {r[0]: (r[1], r[2]) for r in ngram_join.jaccard_components(frame(spark, rows), 3, 90).collect()}
+    assert got == components(rows, 3, 90)
+
+
 def test_parts_keep_every_link():
     rnd = np.random.default_rng(1)
     for percent in (80, 90):
