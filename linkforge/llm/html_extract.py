@@ -1,18 +1,22 @@
 """HTML extraction by tag-path ratios.
 
-A page is read once by a tag scanner that keeps the path of open elements. For every path the text's length and
-its punctuation are summed and divided by how often the path occurs; the two ratios are smoothed over the paths
-in page order, fused by multiplication, and paths over the threshold (the smaller of the mean and a share of the
-largest fused ratio) are content. The content's container is the innermost `article` or `main` that holds content paths, else the
-deepest element under which nearly all their text lies. All text of the container is the main text, so headings
-and short paragraphs (which no ratio can tell from a menu's entries) are whole; elements whose tag, role, class or
-id says menu, header, footer, sidebar, notice, advert, form or reader comments are left out with all they hold.
+A page is read once by a tag scanner that keeps the path of open elements (an element whose class, id or role has a doubtful
+word is a path of its own). For every path the text's length and its punctuation are summed and divided by how often the path
+occurs; the two ratios are smoothed over the paths in page order, fused by multiplication, and paths over the threshold (the
+smaller of the mean and a share of the largest fused ratio) are content. So the ratios decide
+- where the main text is: in the `article` or `main` elements that hold most of the content paths' text, or else in the deepest
+  element under which nearly all of it lies;
+- what of it goes: a doubtful element in there (`tags`, `share`, `legal`, ..) whose path is not content, with all it holds.
+Headings and short paragraphs can't be told from menu entries by ratios, so the rest of that element is taken whole. Elements
+that say what they are leave without being weighed: by tag (script, style, nav, footer, form, ..) or by a plain word in class, id
+or role (menu, advert, cookie, comments, ..).
 
 Blocks are the runs of text between block-level tags; character references are decoded, white space in a block
 becomes one space, ends are trimmed, and blocks are joined by \\n.
 
 Defined results: null or empty html gives an empty text, as does a page without content. Tags that are never
-closed end with the element around them; a page cut off at any place is read up to there. Equal rows give equal
+closed end with the element around them; a page cut off at any place is read up to there. Where no path has
+punctuation, the ratios say nothing: the named element is taken, if there is one. Equal rows give equal
 rows. An empty table gives an empty result. Other columns are not read.
 """
 
@@ -46,12 +50,19 @@ IMPLIED = {
     "th": (frozenset({"td", "th", "p"}), frozenset({"tr", "table"})),
     "option": (frozenset({"option"}), frozenset({"select"})),
 }
-#: Words of class, id or role that mark what isn't the article.
-_MARKED = re.compile(
-    r"(?:^|[\s_-])(?:ads?|adverts?|advertisements?|advertising|adsense|adbox|banner|sponsor(?:ed)?|promo(?:tion)?s?|nav|navbar|navigation|navbox|menu|menubar|breadcrumbs?|header|masthead|topbar|footer|sidebar|side|aside|"
-    r"complementary|contentinfo|search|comments?|commentlist|disqus|respond|replies|reply|discussion|notices?|cookies?|consent|gdpr|popup|modal|overlay|alert|alertdialog|newsletter|subscribe|subscription|signup|login|"
-    r"share|sharing|social|related|recommend(?:ed|ations)?|widgets?|toolbar|pagination|pager|tags|copyright|legal|disclaimer|form)(?=$|[\s_-])",
-    re.I,
+def _words(text: str) -> re.Pattern[str]:
+    return re.compile(rf"(?:^|[\s_-])(?:{'|'.join(text.split())})(?=$|[\s_-])", re.I)
+
+
+#: Words of class, id or role that say what isn't the article.
+_PLAIN = _words(
+    "ads? adverts? advertisements? advertising adsense adbox sponsor(?:ed)? promo(?:tion)?s? nav navbar navigation navbox menu menubar breadcrumbs? masthead topbar footer "
+    "sidebar complementary contentinfo comments? commentlist disqus notices? cookies? consent gdpr popup modal alertdialog newsletter pagination pager"
+)
+#: Words that may as well be the article's own: the ratios decide.
+_DOUBTFUL = _words(
+    "banner side aside header search respond replies reply discussion overlay alert subscribe subscription signup login share sharing social related recommend(?:ed|ations)? widgets? "
+    "toolbar tags copyright legal disclaimer form"
 )
 _TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*(?:\"|\Z)|'[^']*(?:'|\Z))*)(?:>|\Z)", re.S)
 _ATTRIBUTE = re.compile(r"(?:^|\s)(class|id|role|hidden|aria-hidden)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?(?=\s|/|$)", re.I)
@@ -68,13 +79,20 @@ class Chunk(NamedTuple):
     text: str
 
 
-def _marked(attributes: str) -> bool:
+def _mark(attributes: str) -> str:
+    """'out' for an element that says it isn't the article, '?' for one that may not be, else ''."""
+    found = ""
     for name, a, b, c in _ATTRIBUTE.findall(attributes):
         value = a or b or c
         name = name.lower()
-        if name == "hidden" or name == "aria-hidden" and value == "true" or name in ("class", "id", "role") and _MARKED.search(value):
-            return True
-    return False
+        if name == "hidden" or name == "aria-hidden" and value == "true":
+            return "out"
+        if name in ("class", "id", "role"):
+            if _PLAIN.search(value):
+                return "out"
+            if _DOUBTFUL.search(value):
+                found = "?"
+    return found
 
 
 def scan(page: str) -> tuple[list[Chunk], list[str]]:
@@ -128,10 +146,11 @@ def scan(page: str) -> tuple[list[Chunk], list[str]]:
                 structural = tag in ("html", "body", "article", "main")
                 # a header within the article holds its title
                 own = tag in LEFT_OUT and not (tag == "header" and any(t in ("article", "main") for t, _, _ in stack))
-                out = bool(stack and stack[-1][2]) or own or not structural and _marked(m[3])
+                mark = "" if structural else _mark(m[3])
+                out = bool(stack and stack[-1][2]) or own or mark == "out"
                 stack.append((tag, len(tags), out))
-                tags.append(tag)
-        path = tuple(t for t, _, _ in stack)
+                tags.append(tag + mark.removeprefix("out"))
+        path = tuple(tags[k] for _, k, _ in stack)
         elements = tuple(k for _, k, _ in stack)
     return chunks, tags
 
@@ -168,21 +187,22 @@ def content_paths(ratios: dict[tuple[str, ...], float]) -> set[tuple[str, ...]]:
 
 
 def _container(chunks: list[Chunk], tags: list[str], content: set[tuple[str, ...]]) -> set[int]:
-    """The numbers of the elements whose text is the main text."""
+    """The numbers of the elements whose text is the main text, -1 for the page."""
     sizes: dict[int, int] = {}
-    total = 0
+    total, inside = 0, {"article": 0, "main": 0}
     for c in chunks:
         if c.path in content:
             size = len(c.text.strip())
             total += size
+            for name in inside:
+                inside[name] += size if name in c.path else 0
             for e in c.elements:
                 sizes[e] = sizes.get(e, 0) + size
     if not total:
         return set()
-    for name in ("article", "main"):
-        named = [e for e, s in sizes.items() if tags[e] == name and s]
-        if named:
-            return set(named)
+    for name, size in inside.items():
+        if 2 * size > total:
+            return {e for e in sizes if tags[e] == name}
     # elements are numbered as they open: the last that holds nearly all is the deepest
     deep = [e for e, s in sizes.items() if s >= 0.9 * total]
     return {max(deep)} if deep else {-1}
@@ -193,17 +213,15 @@ def extract(page: str | None) -> str:
     if not page:
         return ""
     chunks, tags = scan(page)
-    named = {k for k, t in enumerate(tags) if t == "article"}
-    if named:  # what lies outside every article isn't weighed against it
-        inside = [c for c in chunks if not named.isdisjoint(c.elements)]
-        chunks = inside if any(c.text.strip() for c in inside) else []
-    kept = _container(chunks, tags, content_paths(path_ratios(chunks)))
-    if not kept and any(c.text.strip() for c in chunks):
-        # no path has punctuation: the ratios say nothing, the named container does
-        kept = named or {k for k, t in enumerate(tags) if t == "main"}
+    content = content_paths(path_ratios(chunks))
+    if any(c.path in content and _PUNCTUATION.search(c.text) for c in chunks):
+        kept = _container(chunks, tags, content)
+    else:  # the ratios say nothing
+        kept = {k for k, t in enumerate(tags) if t == "article"} or {k for k, t in enumerate(tags) if t == "main"}
+        content = {c.path for c in chunks}
     blocks: dict[int, list[str]] = {}
     for c in chunks:
-        if -1 in kept or not kept.isdisjoint(c.elements):
+        if (-1 in kept or not kept.isdisjoint(c.elements)) and (c.path in content or not any(t.endswith("?") for t in c.path)):
             blocks.setdefault(c.block, []).append(c.text)
     lines = (_SPACE.sub(" ", "".join(b)).strip() for b in blocks.values())
     return "\n".join(x for x in lines if x)

@@ -5,6 +5,7 @@ import random
 import re
 import zlib
 from collections import Counter, defaultdict
+from html.parser import HTMLParser
 
 import numpy as np
 from linkforge import _tokenizer_assets
@@ -341,6 +342,54 @@ def test_html(body, want):
     assert html_extract.extract(page.partition("\n<aside")[0] if body.endswith("mid") else page) == want
 
 
+_LEGAL = "<div class=legal>" + "<p>The contract, as read, binds both sides; neither may leave it, save by notice.</p>" * 4 + "</div>"
+_PROSE = "<p>Long text, with signs. And more of it, to be sure, as texts go.</p>" * 3
+
+
+def test_html_ratios_decide(monkeypatch):
+    doubtful = PAGE % f"<article>{_PROSE}{_LEGAL}<div class=tags>one two</div></article>"
+    plain = PAGE % f"<div><div>{_PROSE}</div><div><p>home</p></div></div><div><span>top</span></div>"
+    text = html_extract.extract(doubtful)
+    assert "binds both sides" in text and "one two" not in text
+    assert html_extract.extract(plain).startswith("Long text") and "top" not in html_extract.extract(plain)
+    monkeypatch.setattr(html_extract, "path_ratios", lambda chunks, reach=1: {c.path: 1.0 for c in chunks})
+    assert "one two" in html_extract.extract(doubtful)
+
+
+class Plain(HTMLParser):
+    """The text inside article elements by the library's parser, for pages whose other parts lie outside."""
+
+    def __init__(self):
+        super().__init__(convert_charrefs=True)
+        self.depth, self.blocks = 0, [""]
+
+    def handle_starttag(self, tag, attrs):
+        self.depth += tag == "article"
+        if tag not in ("b", "a", "i"):
+            self.blocks.append("")
+
+    def handle_endtag(self, tag):
+        self.depth -= tag == "article"
+        if tag not in ("b", "a", "i"):
+            self.blocks.append("")
+
+    def handle_data(self, data):
+        if self.depth:
+            self.blocks[-1] += data
+
+
+@pytest.mark.parametrize("size", ["sf0.001", "sf0.01"])
+def test_html_over_the_whole_table(spark, size):
+    pages = spark.read.parquet(f"/root/testdata/{size}/pages.parquet")
+    got = {r.page_id: (r.text, r.n_chars) for r in html_extract.extract_pages(pages).collect()}
+    for r in pages.collect():
+        parser = Plain()
+        parser.feed(r.html or "")
+        parser.close()
+        text = "\n".join(x for x in (re.sub(r"\s+", " ", b).strip() for b in parser.blocks) if x)
+        assert got[r.page_id] == (text, len(text))
+
+
 def test_html_frames(spark):
     df = spark.createDataFrame([(1, "u", None, 9), (2, None, "", 9), (None, "v", PAGE % "<article>A, b. C</article>", 9)], "page_id long, url string, html string, text int")
     got = {r.url: (r.page_id, r.text, r.n_chars) for r in html_extract.extract_pages(df).collect()}
