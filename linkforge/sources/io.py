@@ -63,7 +63,7 @@ def write(df: DataFrame, fmt: str, path: str | None = None, mode: str = "errorif
     """csv, json, orc, parquet or noop (which computes everything and keeps nothing)."""
     writer = df.write.mode("overwrite" if fmt == "noop" else mode).format(fmt).options(**options)
     if fmt == "csv":
-        writer = writer.option("header", "true").option("nullValue", "\\N").option("emptyValue", "")
+        writer = writer.option("header", "true").option("nullValue", "\\N")
     writer.save() if fmt == "noop" else writer.save(path)
 
 

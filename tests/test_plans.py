@@ -85,3 +85,7 @@ def test_rules():
     assert len(rulelsh.compile(rules.E3, V, not_mode="blocking").forbidden) == 1
     with pytest.raises(ValueError):
         rulelsh.compile(rules.Not(rules.Within(0, 4)), V)
+    assert rulelsh.compile(rules.Not(rules.Within(0, 4)), V, allow_all_pairs=True).tables()[0].words == (0, 0)
+    nested = rules.parse("(f0<=4 AND (f1<=4 OR f2<=8)) OR NOT (NOT f2<=8 OR f3<=4)")
+    assert len(rulelsh.compile(nested, V).generators) == 2
+    assert rulelsh.push_not(rules.parse("NOT (f0<=4 AND NOT f1<=4)")) == rules.Or((rules.Not(rules.Within(0, 4)), rules.Within(1, 4)))

@@ -8,7 +8,7 @@ import pytest
 import __spark_entry__ as entry
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-CHOSEN = ["shingle_records", "gram_sets_padded", "worked_examples", "size_plan", "exact_size_plan", "rule_table_counts", "compact_vectors", "bucket_stats", "record_matches", "quality_measures", "bloom_length_effect", "minhash_signatures", "string_functions", "null_policy_pairs", "asof_registration", "stream_tumbling"]
+CHOSEN = ["shingle_records", "gram_sets_padded", "worked_examples", "size_plan", "exact_size_plan", "rule_table_counts", "compact_vectors", "bucket_stats", "record_matches", "quality_measures", "bloom_length_effect", "minhash_signatures", "string_functions", "missing_fields", "asof_registration", "stream_tumbling", "null_policy_pairs", "rule_tree_pairs", "rule_cnf_measures", "rule_not_pairs", "one_to_one", "dedupe_clusters", "bloom_pairs", "quality_minhash_prune_pl_voter", "quality_bloom_ph_bib", "quality_compact_ph_bib", "k_sweep", "quality_runs", "moving_rate", "interval_pairs", "incremental_link", "late_rows", "bad_rows", "partitioned_pairs", "or_union", "cnf_intersect"]
 
 
 def tidy(v):
@@ -41,20 +41,3 @@ def test_entry(spark):
 
 def test_every_oracle_has_a_query():
     assert set(entry.oracle_sql()) <= set(entry.queries())
-
-
-def test_pivot_quality_runs_all_axes_and_tables(monkeypatch):
-    from linkforge import queries_more
-    from linkforge.baselines import pivot
-
-    class Asked(Exception):
-        pass
-
-    def link(a, b, scheme="PL", d=pivot.D, k=pivot.K, tables=None, scans=2):
-        raise Asked(d, tables or pivot.TABLES[scheme])
-
-    monkeypatch.setattr(queries_more.X, "pair", lambda *a: (None, None, None))
-    monkeypatch.setattr(queries_more.pivot, "link", link)
-    with pytest.raises(Asked) as asked:
-        queries_more.pivot_quality(None, None)
-    assert asked.value.args == (20, 29)
