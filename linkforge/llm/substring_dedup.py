@@ -18,7 +18,8 @@ The plan:
 4. Signatures with several contexts are resolved: the words around one place of each are brought together by signature.
    Contexts that share a whole window over the anchor are found by the hashes of all such windows. What is left apart is
    compared pair by pair in small groups, and in large ones by the hashes of all two pieces of a window around a changed
-   word, so that time and memory follow the number of contexts. Every pair that comes out is verified on its words.
+   word, so that time and memory follow the number of contexts. Every pair that comes out is verified on its words. A task holds
+   two blocks of HOT contexts of a signature at most; larger signatures make a task of every two blocks.
 5. The equal runs of two documents are put together where they overlap.
 
 The result has a row a verified passage pair, (doc_id, other_id) with word positions in both; doc_id is the smaller.
@@ -48,6 +49,8 @@ SHINGLE = 5
 SMALL = 512
 #: Contexts that are resolved together, where one signature has not more.
 BLOCK = 8_000
+#: Rows of one signature that a task holds; more are cut into blocks, and contexts are compared in every two blocks of a signature.
+HOT = 40_000
 #: Pairs of contexts that are compared together.
 PAIRS = 8_000
 
@@ -118,11 +121,12 @@ def _stars(v: np.ndarray, c: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, n
 _ANCHORS = "kind byte, v long, c long, doc_id long, pos int, before byte, after byte, other_id long, other_pos int"
 
 
-def _anchor_rows(kind: int, cols: list[np.ndarray], left: np.ndarray, right: np.ndarray) -> Iterator[pa.RecordBatch]:
+def _anchor_rows(kind: int, cols: list[np.ndarray], left: np.ndarray, right: np.ndarray, block: int | None = None) -> Iterator[pa.RecordBatch]:
     v, c, doc, pos, before, after = cols
     for k in range(0, len(left), 200_000):
         x, y = left[k : k + 200_000], right[k : k + 200_000]
-        parts = [np.full(len(x), kind, np.int8), v[x], c[x], doc[x], pos[x], before[x], after[x], doc[y], pos[y]]
+        other = pos[y] if block is None else np.full(len(y), block, np.int32)
+        parts = [np.full(len(x), kind, np.int8), v[x], c[x], doc[x], pos[x], before[x], after[x], doc[y], other]
         yield pa.record_batch([pa.array(p) for p in parts], names=[f.split()[0] for f in _ANCHORS.split(", ")])
 
 
@@ -176,30 +180,44 @@ def _scan(hashes: int, words: int, run: int, levels):
     return scan
 
 
-def _whole_signatures(batches: Iterator[pa.RecordBatch], least: int) -> Iterator[list]:
-    """The rows, which come sorted by their first column, in runs of at least so many that hold all rows of their signatures."""
+def _whole_signatures(batches: Iterator[pa.RecordBatch], least: int, most: int | None = None) -> Iterator[tuple[list, int]]:
+    """The rows, which come sorted by their first column, in runs of at least so many that hold all rows of their signatures; a signature
+    of more than `most` rows comes in runs of its own, which are numbered."""
     held: list[pa.RecordBatch] = []
-    n = 0
+    n = part = 0
+
+    def joined() -> pa.RecordBatch:
+        return pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
     for batch in batches:
+        if not batch.num_rows:
+            continue
         held.append(batch)
         n += batch.num_rows
-        if n < least or not batch.num_rows:
-            continue
-        last = batch.column(0)[batch.num_rows - 1].as_py()
-        if held[0].column(0)[0].as_py() == last:  # one signature so far
-            continue
-        rows = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
-        cut = int(np.searchsorted(rows.column(0).to_numpy(), last))
-        yield rows.slice(0, cut).columns
-        held, n = [rows.slice(cut)], rows.num_rows - cut
+        first, last = held[0].column(0)[0].as_py(), batch.column(0)[batch.num_rows - 1].as_py()
+        if part and first != last or n >= least and first != last:
+            rows = joined()
+            values = rows.column(0).to_numpy()
+            cut = int(np.searchsorted(values, first, "right") if part else np.searchsorted(values, last))
+            yield rows.slice(0, cut).columns, part
+            held, n, part = [rows.slice(cut)], rows.num_rows - cut, 0
+        while most and n > most and held[0].column(0)[0].as_py() == last:
+            rows = joined()
+            yield rows.slice(0, most).columns, part
+            held, n, part = [rows.slice(most)], n - most, part + 1
     if n:
-        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0].columns
+        rows = joined()
+        if part and rows.column(0)[0].as_py() != rows.column(0)[n - 1].as_py():
+            cut = int(np.searchsorted(rows.column(0).to_numpy(), rows.column(0)[0].as_py(), "right"))
+            yield rows.slice(0, cut).columns, part
+            rows, part = rows.slice(cut), 0
+        yield rows.columns, part
 
 
 def _join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Joins anchors that come sorted by (v, c, doc_id, pos): pairs of equal contexts (kind 1), and the first anchor of each context of
-    a signature that has several, in several documents (kind 2)."""
-    for columns in _whole_signatures(batches, 50_000):
+    a signature that has several, in several documents (kind 2), with the number of its block in other_pos."""
+    for columns, part in _whole_signatures(batches, 50_000, HOT):
         cols = [x.to_numpy() for x in columns]
         head, i, j = _stars(*cols[:3])
         v, doc = cols[0][head], cols[2][head]
@@ -207,9 +225,11 @@ def _join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         group = np.cumsum(start) - 1
         several = np.zeros(group[-1] + 1, bool)
         several[group[1:][~start[1:] & (doc[1:] != doc[:-1])]] = True
+        if part or len(cols[0]) >= HOT:  # a signature in several runs
+            several[:] = True
         head = head[several[group]]
         yield from _anchor_rows(1, cols, i, j)
-        yield from _anchor_rows(2, cols, head, head)
+        yield from _anchor_rows(2, cols, head, head, part)
 
 
 _AROUND = "v long, doc_id long, pos int, before byte, words binary"
@@ -491,7 +511,7 @@ def _resolve(words: int, similarity: float):
     size = 2 * reach + SHINGLE
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for columns in _whole_signatures(batches, BLOCK):
+        for columns, _ in _whole_signatures(batches, BLOCK):
             v, doc, pos, before = (x.to_numpy() for x in columns[:4])
             data, offsets = textvec.string_buffers(columns[4])
             counts = np.diff(offsets) // 3
@@ -527,7 +547,7 @@ def _equal(words: int):
 
 def _merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Puts overlapping equal runs together, of rows that come sorted by (doc_id, other_id, place in one less that in the other, start)."""
-    for columns in _whole_signatures(batches, 50_000):
+    for columns, _ in _whole_signatures(batches, 50_000):
         doc, other, start, end, other_start, other_end, jaccard = (x.to_numpy() for x in columns[:7])
         shift = other_start - start
         new = np.concatenate([[True], (doc[1:] != doc[:-1]) | (other[1:] != other[:-1]) | (shift[1:] != shift[:-1]) | (jaccard[1:] != jaccard[:-1])])
@@ -541,6 +561,18 @@ def _merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield _segment_rows(doc[head], other[head], start[head], furthest[last], other_start[head], jaccard[head])
 
 
+def _tiled(places: DataFrame) -> DataFrame:
+    """(v, doc_id, pos) with every two blocks of a signature of several under a signature of their own, so that no group of contexts is
+    larger than two blocks and each two contexts are in one."""
+    blocks = materialize(places.filter("block > 0").groupBy("v").agg(F.max("block").alias("last")), "blocks")
+    if blocks.isEmpty():
+        return places.drop("block")
+    others = F.filter(F.sequence(F.lit(0), F.col("last")), lambda q: q != F.col("block"))
+    tiles = F.transform(others, lambda q: F.xxhash64("v", F.least("block", q), F.greatest("block", q)))
+    marked = places.join(blocks, "v", "left")
+    return marked.select(F.explode(F.when(F.col("last").isNull(), F.array("v")).otherwise(tiles)).alias("v"), "doc_id", "pos")
+
+
 def shared_passages(docs: DataFrame, words: int = 50, hashes: int = 1, similarity: float = 0.8) -> DataFrame:
     """(doc_id, other_id, start_word, end_word, other_start, other_end, jaccard) of verified passages of at least `words` words."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
@@ -550,7 +582,7 @@ def shared_passages(docs: DataFrame, words: int = 50, hashes: int = 1, similarit
     order = ["v", "c", "doc_id", "pos"]
     travelling = anchors.filter("kind = 0").select(*order, "before", "after")
     met = materialize(travelling.repartition("v").sortWithinPartitions(*order).mapInArrow(_join, _ANCHORS), "met")
-    places = met.filter("kind = 2").groupBy("doc_id").agg(F.collect_set(F.struct("v", "pos")).alias("places"))
+    places = _tiled(met.filter("kind = 2").select("v", "doc_id", "pos", F.col("other_pos").alias("block"))).groupBy("doc_id").agg(F.collect_set(F.struct("v", "pos")).alias("places"))
     around = bodies.join(places.hint("shuffle_hash"), "doc_id").select("doc_id", "places", "text").mapInArrow(_around(words), _AROUND)
     similar = around.repartition("v").sortWithinPartitions("v", "doc_id", "pos").mapInArrow(_resolve(words, similarity), _SEGMENTS)
     equal = anchors.unionByName(met).filter("kind = 1 and before + after >= %d" % words).select("doc_id", "pos", "before", "after", "other_id", "other_pos").mapInArrow(_equal(words), _SEGMENTS)

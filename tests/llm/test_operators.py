@@ -485,9 +485,12 @@ def test_link_contexts_joins_what_all_pairs_join(monkeypatch, small, seed):
         assert rows[a][s:e] == rows[b][o : o + e - s] and e - s >= 50 if x == 1 else similar_windows(rows[a][s:e], rows[b][o : o + e - s])
 
 
-@pytest.mark.parametrize("seed", [5, 6])
-def test_substring_dedup_against_brute_force(spark, seed):
+@pytest.mark.parametrize(("seed", "hot"), [(5, 40_000), (6, 40_000), (5, 4), (6, 3)])  # 3 and 4: signatures in many blocks
+def test_substring_dedup_against_brute_force(spark, monkeypatch, seed, hot):
+    monkeypatch.setattr(substring_dedup, "HOT", hot)
     rnd, fresh = random.Random(seed), iter(range(10**6, 10**7))
+    bind = substring_dedup._join
+    monkeypatch.setattr(substring_dedup, "_join", lambda batches, hot=hot, bind=bind: (setattr(substring_dedup, "HOT", hot), bind(batches))[1])  # in the workers too
     passages = [range(1000 * k, 1000 * k + rnd.randint(50, 60)) for k in range(3)]
     texts = []
     for k in range(16):
@@ -500,6 +503,28 @@ def test_substring_dedup_against_brute_force(spark, seed):
         assert similar_windows(texts[r.doc_id][r.start_word : r.end_word], texts[r.other_id][r.other_start : r.other_end], 50, r.jaccard)
 
 
+def test_whole_signatures():
+    rnd = random.Random(2)
+    for least, most in ((1, None), (5, None), (5, 4), (1, 2)):
+        values = sorted(rnd.randrange(12) for _ in range(60))
+        at, batches = 0, []
+        while at < 60:
+            size = rnd.randint(0, 9)
+            batches.append(pa.record_batch([pa.array(values[at : at + size], pa.int64())], names=["v"]))
+            at += size
+        parts = defaultdict(list)
+        out = []
+        for (column,), part in substring_dedup._whole_signatures(iter(batches), least, most):
+            rows = column.to_pylist()
+            out += rows
+            for v in set(rows):
+                parts[v].append((part, rows.count(v)))
+        assert out == values
+        for v, found in parts.items():
+            assert [p for p, _ in found] == list(range(len(found))) if len(found) > 1 else values.count(v) == found[0][1]
+            assert len(found) == 1 or most and all(n <= most + 9 for _, n in found)  # and what is left of the batch
+
+
 def test_substring_dedup_reports_whole_runs_and_rows_of_one_id(spark):
     long = [f"a{k}" for k in range(400)]
     rows = [(3, " ".join(["x", *long, "y"])), (9, " ".join(long)), (9, " ".join(f"b{k}" for k in range(70))), (4, " ".join(f"b{k}" for k in range(60))), (None, " ".join(long))]
