@@ -225,7 +225,7 @@ def _join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         group = np.cumsum(start) - 1
         several = np.zeros(group[-1] + 1, bool)
         several[group[1:][~start[1:] & (doc[1:] != doc[:-1])]] = True
-        if part or len(cols[0]) >= HOT:  # a signature in several runs
+        if part or len(v) and cols[0][0] == cols[0][-1] and len(cols[0]) >= HOT:  # a signature in several runs
             several[:] = True
         head = head[several[group]]
         yield from _anchor_rows(1, cols, i, j)
