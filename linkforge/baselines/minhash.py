@@ -8,8 +8,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from linkforge.functions.normalize import FIELDS
-from linkforge.functions.qgram import gram_set, jaccard_distance
-from linkforge.plans.sizing import P, draw_affine
+from linkforge.functions.qgram import gram_set
+from linkforge.operators.compact import gram_words, looked_up
+from linkforge.plans.sizing import WORD, P, draw_affine
 from linkforge.session import materialize
 
 #: Base hashes a table, tables and thresholds of the two schemes.
@@ -48,6 +49,24 @@ def signatures(records: DataFrame, k: int = K, tables: int = 30, seed: int = 41)
     return sets.select("id", F.explode(F.array(*keys)).alias("x")).select("id", "x.*")
 
 
+#: Bits of a gram set as words: numbers from -28 (grams of letters outside the alphabet have negative ones) to 728.
+LOWEST = -28
+SET_WORDS = -(-(UNIVERSE - LOWEST) // WORD)
+
+
+def set_words(grams: Column, letter: str) -> list[Column]:
+    """A gram set as columns of bits, so that a pair's distance is a few ANDs and bit counts inside generated code."""
+    moved = F.transform(grams, lambda g: (g - LOWEST).cast("int"))
+    tables = gram_words(lambda p: [p], UNIVERSE - LOWEST, 0, UNIVERSE - LOWEST - 1)
+    return [looked_up(moved, t).alias(f"{letter}{w}") for w, t in tables.items()]
+
+
+def words_distance() -> Column:
+    """Jaccard distance of columns a0.. and b0..; two empty sets are at distance 0."""
+    both, either = (sum((F.bit_count(op(F.col(f"a{w}"), F.col(f"b{w}"))) for w in range(SET_WORDS)), F.lit(0)) for op in (Column.bitwiseAND, Column.bitwiseOR))
+    return F.when(either == 0, 0.0).otherwise(1 - both / either)
+
+
 def _leavers(events: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(id_a, gone) and (id_b, gone): the table after which a record leaves, of (id_a, id_b, l) matches of records while they are there.
 
@@ -71,24 +90,25 @@ def link(a: DataFrame, b: DataFrame, k: int = K, tables: int = 30, theta: float
     With prune, the records of a table's matches leave the tables after it. Tables are joined `wave` at a time; which pairs would not
     have met had the tables been taken one by one is found from the wave's matches alone. Without it all tables are one wave.
     """
-    left = materialize(record_set(a).filter(F.size("grams") > 0).select(F.col("id").alias("id_a"), F.col("grams").alias("ga")), "sets")
-    right = materialize(record_set(b).filter(F.size("grams") > 0).select(F.col("id").alias("id_b"), F.col("grams").alias("gb")), "sets")
+    sets = lambda df, i, letter: materialize(record_set(df).filter(F.size("grams") > 0).select(F.col("id").alias(i), "grams", *set_words(F.col("grams"), letter)), "sets")
+    left, right = sets(a, "id_a", "a"), sets(b, "id_b", "b")
     numbered = list(enumerate(permutations(k, tables, seed)))
 
-    def keyed(df: DataFrame, g: str, i: str, part: list) -> DataFrame:
-        keys = F.array(*(F.struct(F.lit(n).alias("l"), table_key(F.col(g), p, max_probe, F.col(i)).alias("key")) for n, p in part))
-        return df.select(i, g, F.explode(keys).alias("x")).select(i, g, "x.l", "x.key")
+    def keyed(df: DataFrame, i: str, part: list) -> DataFrame:
+        keys = F.array(*(F.struct(F.lit(n).alias("l"), table_key(F.col("grams"), p, max_probe, F.col(i)).alias("key")) for n, p in part))
+        kept = [c for c in df.columns if c != "grams"]
+        return df.select(*kept, F.explode(keys).alias("x")).select(*kept, "x.l", "x.key")
 
     if not prune:
         wave = tables
     matched, cand = None, None
     for at in range(0, tables, wave):
         part = numbered[at : at + wave]
-        met = keyed(left, "ga", "id_a", part).join(keyed(right, "gb", "id_b", part), ["l", "key"])
+        met = keyed(left, "id_a", part).join(keyed(right, "id_b", part), ["l", "key"]).select("id_a", "id_b", "l", words_distance().alias("jaccard"))
         if not prune:
-            cand = met.dropDuplicates(["id_a", "id_b"]).select("id_a", "id_b", jaccard_distance(F.col("ga"), F.col("gb")).alias("jaccard"))
+            cand = met.groupBy("id_a", "id_b").agg(F.min("jaccard").alias("jaccard"))
             return cand.filter(F.col("jaccard") <= theta), cand
-        met = materialize(met.select("id_a", "id_b", "l", jaccard_distance(F.col("ga"), F.col("gb")).alias("jaccard")), "met")
+        met = materialize(met, "met")
         gone_a, gone_b = (materialize(g, "gone") for g in _leavers(met.filter(F.col("jaccard") <= theta).select("id_a", "id_b", "l")))
         there = met.join(gone_a.withColumnRenamed("gone", "ua"), "id_a", "left").join(gone_b.withColumnRenamed("gone", "ub"), "id_b", "left").filter("l <= coalesce(ua, l) and l <= coalesce(ub, l)")
         now = there.select("id_a", "id_b", "jaccard").distinct()
