@@ -12,8 +12,9 @@ document's component is the set of documents reachable by links. The plan:
    d + 1 best parts, and the best part that two linked sets have in common is among them for both, whatever the
    rest. Only these hashes are shuffled: within a task, and then within a hash's partition, every holder gets an
    edge to the smallest holder. Components of the edges are neighbourhoods: no link leaves one.
-4. A neighbourhood is cut into blocks of bounded size by set-size band and hash. Two bands link only if
-   they are equal or adjacent (again the size bound), so only those block pairs become tiles.
+4. A neighbourhood is cut into blocks of bounded size. Either blocks go by set-size band (two bands link only if
+   they are equal or adjacent, again the size bound, so only those block pairs become tiles), or the holders of each
+   part hash are cut into blocks of their own; per neighbourhood the plan with fewer pairs is taken.
 5. A tile task multiplies the two blocks' incidence matrices: overlaps are counted column by column, rare
    columns as index pairs, common ones as a dense product, and pairs below the bound
    ceil(percent * (|x| + |y|) / (100 + percent)) are discarded. It returns one edge a document to the
@@ -309,8 +310,37 @@ def size_bands(percent: int, most: int) -> list[int]:
     return first
 
 
-def _tiles(members: DataFrame, percent: int) -> DataFrame:
-    """(doc_id, tiles): the tiles each class representative takes part in, with its side there (2: the only block)."""
+def _memberships(n: int, percent: int, counts):
+    """(h, doc_id, component, n): all part hashes a set sends."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        weights = counts.value
+        for batch in batches:
+            ids, components = (batch.column(k).to_numpy() for k in (0, 1))
+            out = []
+            for row, u in textvec.text_shingle_sets(batch.column(2), n):
+                if len(u):
+                    h = np.unique(part_hashes(u, weights[(u & np.uint64(SKETCH - 1)).astype(np.int64)], percent))
+                    out.append((h.view(np.int64), np.full(len(h), ids[row]), np.full(len(h), components[row]), np.full(len(h), len(u))))
+            for k in range(0, len(out), 1000):
+                yield pa.record_batch([pa.array(np.concatenate([o[c] for o in out[k : k + 1000]])) for c in range(4)], names=["h", "doc_id", "component", "n"])
+
+    return run
+
+
+def _sides(placed: DataFrame, first: str, second: str, tile) -> DataFrame:
+    """(doc_id, tile): placed's rows in their block's tile with another (or the same) block."""
+    mine, theirs = F.col(first), F.col(second)
+    return placed.select("doc_id", tile(F.least(mine, theirs), F.greatest(mine, theirs), F.when(mine == theirs, 2).when(mine < theirs, 0).otherwise(1)).alias("tile"))
+
+
+def _tiles(members: DataFrame, percent: int, memberships) -> DataFrame:
+    """(doc_id, tiles): the tiles each class representative takes part in, with its side there (2: the only block).
+
+    A small neighbourhood is one tile. In a large one either every two blocks of sets in reach of each other make a tile, or every
+    two blocks of the holders of a part hash (holders of several are taken once), whichever is fewer pairs: two sets that link
+    share a hash, so a neighbourhood that only hangs together by chains costs no more than its candidate pairs.
+    """
     groups = members.groupBy("component").agg(F.count(F.lit(1)).alias("g"), F.sum("n").alias("s")).filter("g > 1")
     groups = materialize(groups, "neighbourhoods")
     hot = _hot(groups, ["component"], "g")
@@ -320,19 +350,32 @@ def _tiles(members: DataFrame, percent: int) -> DataFrame:
     most = sized.filter(~fits).agg(F.max("n")).first()[0]
     if most is None:
         return one.select("doc_id", F.array("tile").alias("tiles"))
+    tile = lambda c, sign: lambda p, q, side: F.struct(c.alias("c"), (sign * p - int(sign < 0)).cast("int").alias("p"), (sign * q - int(sign < 0)).cast("int").alias("q"), side.alias("side"))
+    blocks = F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK_DOCS), F.ceil(F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("m")
+
+    # by part hashes, one of those that the same sets hold
+    held = materialize(memberships(sized.filter(~fits).select("doc_id", "component").distinct()).distinct(), "memberships")
+    holders = held.groupBy("component", "h").agg(F.count(F.lit(1)).alias("c"), F.bit_xor(F.xxhash64("doc_id")).alias("who"), blocks).filter("c > 1")
+    kinds = materialize(holders.groupBy("component", "c", "who", "m").agg(F.min("h").alias("h")).select("component", "h", "c", "m"), "kinds")
+    cost = kinds.groupBy("component").agg(F.sum(F.col("c").cast("double") * F.col("c")).alias("cost"))
+    cheaper = materialize(groups.filter(~fits).join(cost, "component").filter(F.col("cost") < F.col("g").cast("double") * F.col("g")).select("component"), "by-hash")
+    some = kinds.join(cheaper, "component", "left_semi").drop("c")
+    dealt = _join_hot(held, materialize(some, "kinds"), ["component", "h"], _hot(kinds, ["component", "h"], "c")).withColumn("sub", F.pmod(F.xxhash64("doc_id"), F.col("m")).cast("int"))
+    by_hash = _sides(dealt.withColumn("sub2", F.explode(F.sequence(F.lit(0), F.col("m") - 1))), "sub", "sub2", tile(F.col("h"), -1))
+
+    # by size bands
     bands = size_bands(percent, most)
     band = F.lit(0)
     for k, first in enumerate(bands):
         band = F.when(F.col("n") >= first, k).otherwise(band) if k else band
-    large = sized.filter(~fits).withColumn("band", band)
-    cells = large.groupBy("component", "band").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK_DOCS), F.ceil(F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("m"))
-    cells = materialize(cells, "cells")  # a few bands a neighbourhood
+    large = sized.filter(~fits).join(cheaper, "component", "left_anti").withColumn("band", band)
+    cells = materialize(large.groupBy("component", "band").agg(blocks), "cells")  # a few bands a neighbourhood
     placed = _join_hot(large, cells, ["component", "band"], cells.select("component", "band").join(F.broadcast(hot), "component", "left_semi")).withColumn("sub", F.pmod(F.xxhash64("doc_id"), F.col("m")).cast("int"))
     other = cells.select("component", F.col("band").alias("band2"), F.col("m").alias("m2"))
     paired = _join_hot(placed, other, ["component"], hot).filter("abs(band - band2) <= 1").withColumn("sub2", F.explode(F.sequence(F.lit(0), F.col("m2") - 1)))
-    mine, theirs = F.col("band") * 1_000_000 + F.col("sub"), F.col("band2") * 1_000_000 + F.col("sub2")
-    many = paired.select("doc_id", F.struct(F.col("component").alias("c"), F.least(mine, theirs).alias("p"), F.greatest(mine, theirs).alias("q"), F.when(mine == theirs, 2).when(mine < theirs, 0).otherwise(1).alias("side")).alias("tile"))
-    return one.unionByName(many).groupBy("doc_id").agg(F.collect_list("tile").alias("tiles"))
+    paired = paired.withColumns({"mine": F.col("band") * 1_000_000 + F.col("sub"), "theirs": F.col("band2") * 1_000_000 + F.col("sub2")})
+    by_band = _sides(paired, "mine", "theirs", tile(F.col("component"), 1))
+    return one.unionByName(by_hash).unionByName(by_band).groupBy("doc_id").agg(F.collect_set("tile").alias("tiles"))
 
 
 def jaccard_components(docs: DataFrame, n: int = 3, percent: int = 90, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -360,7 +403,11 @@ def jaccard_components(docs: DataFrame, n: int = 3, percent: int = 90, id_col: s
 
     reps = owned.filter("rep is not null and doc_id is not null")
     members = near.join(reps, near.node == reps.doc_id).select(F.col("rep").alias("doc_id"), "component", "n").distinct()
-    tiles = _tiles(members, percent)
+    def memberships(of: DataFrame) -> DataFrame:
+        rows = texts.join(of.hint("shuffle_hash"), "doc_id").select("doc_id", "component", "text")
+        return rows.mapInArrow(_memberships(n, percent, shared), "h long, doc_id long, component long, n long")
+
+    tiles = _tiles(members, percent, memberships)
     sets = texts.join(tiles.hint("shuffle_hash"), "doc_id").mapInArrow(_sets(n), "doc_id long, tiles array<struct<c:long,p:int,q:int,side:int>>, grams binary")
     rows = sets.select(F.explode("tiles").alias("t"), "doc_id", "grams").select(F.concat_ws("/", "t.c", "t.p", "t.q").alias("tile"), "doc_id", F.col("t.side").alias("side"), "grams")
     links = rows.repartition("tile").sortWithinPartitions("tile", "doc_id").mapInArrow(_multiply(percent), "a long, b long")
