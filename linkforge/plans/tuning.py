@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from linkforge.plans import bitlsh
 from linkforge.plans.rules import distance
-from linkforge.plans.sizing import SizePlan
+from linkforge.plans.sizing import SizePlan, sampled
 
 
 def choose_k(va: DataFrame, vb: DataFrame, plan: SizePlan, theta: int, grid=(20, 25, 30, 35, 40), sample: int = 400, row_cost: float = 1.0, pair_cost: float = 0.2, delta: float = 0.1) -> DataFrame:
@@ -16,7 +16,7 @@ def choose_k(va: DataFrame, vb: DataFrame, plan: SizePlan, theta: int, grid=(20,
     `sample` records a side are a documented bound of the cost model's input; linkage itself uses all records.
     """
     n_a, n_b = va.count(), vb.count()
-    pick = lambda v, n, x: v.sample(fraction=min(1.0, sample / max(1, n)), seed=3).select(*(F.col(f"v{w}").alias(f"{x}{w}") for w in range(plan.words)))
+    pick = lambda v, n, x: sampled(v, min(1.0, sample / max(1, n)), 3).select(*(F.col(f"v{w}").alias(f"{x}{w}") for w in range(plan.words)))
     drawn = pick(va, n_a, "a").crossJoin(pick(vb, n_b, "b"))
     found = {r["u"]: r["n"] for r in drawn.groupBy(distance(plan).alias("u")).agg(F.count(F.lit(1)).alias("n")).collect()}
     scale = n_a * n_b / max(1, sum(found.values()))

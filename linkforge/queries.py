@@ -242,7 +242,9 @@ def _rule_counts():
 
 @query("""with p as (select pow(11/15, 5) as f0, pow(11/15, 5) as f1, pow(60/68, 10) as f2), n(rule, p) as (select 'E1 voter', f0 * f1 * f2 from p union all select 'E1 bib', pow(10/14, 5) * pow(15/19, 5) * pow(218/226, 12)
 union all select 'E2 joint', 1 - (1 - f0 * f1) * (1 - f2) from p union all select 'E3 first', f0 from p union all select 'E3 not', 1 - f1 from p union all select 'PL voter', pow(1 - 4/120, 30) union all select 'PL bib', pow(1 - 4/267, 30)
-union all select 'bloom PL', pow(1 - 45/2000, 30)) select rule, ceil(ln(0.1) / ln(1 - p) - 1e-9)::bigint as tables from n union all values ('pivot PL', 29), ('pivot PH', 194)""")
+union all select 'bloom PL', pow(1 - 45/2000, 30)) select rule, ceil(ln(0.1) / ln(1 - p) - 1e-9)::bigint as tables from n
+union all select rule, ceil(ln(0.1) / ln(1 - pow(2 / sqrt(pi()) * x / 20000 * list_sum(list_transform(range(0, 20000), lambda i: exp(-pow((i + 0.5) * x / 20000, 2)))) - 2 / (sqrt(2 * pi()) * t) * (1 - exp(-t * t / 2)), 5)) - 1e-9)::bigint
+from (select rule, 8.79 / d as t, 8.79 / d / sqrt(2) as x from (values ('pivot PL', 4.5), ('pivot PH', 7.7)) as d(rule, d))""")
 def rule_table_counts(spark, d):
     return spark.createDataFrame(_rule_counts(), "rule string, tables long")
 

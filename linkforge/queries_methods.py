@@ -159,9 +159,9 @@ def euclid_buckets(spark, d):
 
 @query()
 def euclid_pairs(spark, d):
-    """Pairs of embeddings that share a bucket, verified at a distance of 0.5 in groups."""
+    """Pairs of embeddings that share a bucket, verified at a distance of 1.2 in groups."""
     e = table(spark, d, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("x"))
-    return pivot.near_pairs(e, "x", 64, 0.5)
+    return pivot.near_pairs(e, "x", 64, 1.2)
 
 
 @query()
@@ -250,7 +250,7 @@ query(None, "method_times")(X.time_methods)
 query(None, "method_times_heavy")(lambda spark, d: X.time_methods(spark, d, "PH"))
 
 
-@query(f"select parity, round(-sum(p * log2(p)), 6) as entropy from (select parity, n / sum(n) over (partition by parity) as p from (select parity, {_DIST.replace('a0', 'a0').strip()} as u, count(*) as n from ({_CAND} select *, id_a % 2 as parity from cand) group by all)) group by parity")
+@query(f"select parity, round(-sum(p * log2(p)), 6) as entropy from (select parity, n / sum(n) over (partition by parity) as p from (select parity, {_DIST} as u, count(*) as n from ({_CAND} select *, id_a % 2 as parity from cand) group by all)) group by parity")
 def distance_entropy(spark, d):
     """A pandas aggregate: the entropy of the candidates' distances, by A-side parity."""
 
@@ -265,7 +265,11 @@ def distance_entropy(spark, d):
     return p.groupBy((F.col("id_a") % 2).alias("parity")).agg(F.round(entropy(rules.distance(VOTER).cast("double")), 6).alias("entropy"))
 
 
-@query()
+_DRAWN = "{0} as materialized (select * from {1}, n where (id % 1000003 * 7368793 + 104729) % 1000003 < floor(least(1.0, 400.0 / {2}) * 1000003))"
+_GRID = ", ".join(f"({k}, {B.table_count(B.table_prob(4, VOTER.width, k))})" for k in X.GRID_K)
+
+
+@query(O.with_(*O.pair_setup(VOTER), "n as materialized (select (select count(*) from va) as na, (select count(*) from vb) as nb)", _DRAWN.format("sa", "va", "na"), _DRAWN.format("sb", "vb", "nb"), f"h as (select {_DIST} as u, count(*) as n from (select x.v0 as a0, x.v1 as a1, y.v0 as b0, y.v1 as b1 from sa x, sb y) group by 1)", f"p as (select k, tables, na, nb, na * nb / (select sum(n) from h) * (select sum(n * tables * pow(1 - u / {VOTER.width}, k)) from h) as pairs from (values {_GRID}) as g(k, tables), n)") + "select k, tables, ((na + nb) * tables)::bigint as rows, round(pairs, 3) as pairs, round((na + nb) * tables + 0.2 * pairs, 3) as cost from p")
 def k_choice(spark, d):
     """Cost of each K: rows of the index and pairs expected from a histogram of sampled pairs' distances."""
     va, vb, _ = X.vectors(spark, d)
