@@ -49,6 +49,8 @@ PIECE = 1 << 14
 BLOCK_DOCS, BLOCK_SHINGLES = 256, 1 << 19
 
 
+#: The most (document, neighbourhood) rows of 16 bytes that are broadcast.
+FEW_IDS = 1_000_000
 #: At most so many groups count as hot, and only if they have so many rows.
 HOT_KEYS, HOT_ROWS = 2000, 1000
 
@@ -354,7 +356,7 @@ def _tiles(members: DataFrame, percent: int, memberships) -> DataFrame:
     blocks = F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK_DOCS), F.ceil(F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("m")
 
     # by part hashes, one of those that the same sets hold
-    held = materialize(memberships(sized.filter(~fits).select("doc_id", "component").distinct()).distinct(), "memberships")
+    held = materialize(memberships(materialize(sized.filter(~fits).select("doc_id", "component").distinct(), "large")).distinct(), "memberships")
     holders = held.groupBy("component", "h").agg(F.count(F.lit(1)).alias("c"), F.bit_xor(F.xxhash64("doc_id")).alias("who"), blocks).filter("c > 1")
     kinds = materialize(holders.groupBy("component", "c", "who", "m").agg(F.min("h").alias("h")).select("component", "h", "c", "m"), "kinds")
     cost = kinds.groupBy("component").agg(F.sum(F.col("c").cast("double") * F.col("c")).alias("cost"))
@@ -404,7 +406,8 @@ def jaccard_components(docs: DataFrame, n: int = 3, percent: int = 90, id_col: s
     reps = owned.filter("rep is not null and doc_id is not null")
     members = near.join(reps, near.node == reps.doc_id).select(F.col("rep").alias("doc_id"), "component", "n").distinct()
     def memberships(of: DataFrame) -> DataFrame:
-        rows = texts.join(of.hint("shuffle_hash"), "doc_id").select("doc_id", "component", "text")
+        few = of.count() <= FEW_IDS  # then texts needn't move
+        rows = texts.join(F.broadcast(of) if few else of.hint("shuffle_hash"), "doc_id").select("doc_id", "component", "text")
         return rows.mapInArrow(_memberships(n, percent, shared), "h long, doc_id long, component long, n long")
 
     tiles = _tiles(members, percent, memberships)

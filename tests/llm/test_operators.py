@@ -110,7 +110,9 @@ def test_ngram_join_hot_groups(spark, monkeypatch, docs):
     assert got == components(rows, 3, 90)
 
 
-def test_ngram_join_of_a_chain_goes_by_part_hashes(spark, monkeypatch):
+@pytest.mark.parametrize("few", [0, 1_000_000])
+def test_ngram_join_of_a_chain_goes_by_part_hashes(spark, monkeypatch, few):
+    monkeypatch.setattr(ngram_join, "FEW_IDS", few)
     monkeypatch.setattr(ngram_join, "BLOCK_DOCS", 4)
     line = [f"w{k}" for k in range(700)]
     texts = [line[20 * k : 20 * k + 40] for k in range(30)]  # each shares half with the next: no link, one neighbourhood
