@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -30,13 +31,13 @@ def build(master: str = "local[8]", partitions: int = 8, **conf: str) -> SparkSe
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir, else one below the warehouse (a local session: below /tmp)."""
+    """The folder all executors share: spark.checkpoint.dir, else one below the warehouse (a local session, all in one process: below the temporary folder)."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
     master = spark.sparkContext.master
     if master.startswith("local[") or master == "local":
-        return "file:///tmp/linkforge-shared"
+        return f"file://{tempfile.gettempdir()}/linkforge-shared-{os.getuid()}"
     return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_linkforge_shared"
 
 
