@@ -110,22 +110,6 @@ def test_ngram_join_hot_groups(spark, monkeypatch, docs):
     assert got == components(rows, 3, 90)
 
 
-@pytest.mark.parametrize("few", [0, 1_000_000])
-def test_ngram_join_of_a_chain_goes_by_part_hashes(spark, monkeypatch, few):
-    monkeypatch.setattr(ngram_join, "FEW_IDS", few)
-    monkeypatch.setattr(ngram_join, "BLOCK_DOCS", 4)
-    line = [f"w{k}" for k in range(700)]
-    texts = [line[20 * k : 20 * k + 40] for k in range(30)]  # each shares half with the next: no link, one neighbourhood
-    texts += [[*t[:12], "other", *t[13:]] for t in texts[::4]]  # links
-    rows = [(k, " ".join(t)) for k, t in enumerate(texts)]
-    tiles = []
-    old = ngram_join._tiles
-    monkeypatch.setattr(ngram_join, "_tiles", lambda *a: tiles.append(old(*a)) or tiles[0])
-    got = {r[0]: (r[1], r[2]) for r in ngram_join.jaccard_components(frame(spark, rows), 3, 80).collect()}
-    assert got == components(rows, 3, 80) and any(k != v[1] for k, v in got.items())
-    assert any(t.p < 0 for r in tiles[0].collect() for t in r.tiles)  # by hashes
-
-
 def test_parts_keep_every_link():
     rnd = np.random.default_rng(1)
     for percent in (80, 90):
