@@ -52,24 +52,36 @@ def _bloom_ctes(scheme: str, profile: str, ops=("sub", "ins", "del")) -> list[st
             f"found as (select id_a, id_b from (select id_a, id_b, {both} from cand join va x on x.id = id_a join vb y on y.id = id_b) where {O.rule_sql(bloom.RULES[scheme], bloom.PLAN)})"]
 
 
-_NEAR = "1 - len(list_intersect(x.g, y.g)) / len(list_distinct(x.g || y.g)) <= {0}"
+_SET = "list_distinct(list_transform(" + " || ".join(O.gram_list(f) for f in FIELDS) + f", lambda x: x - ({minhash.LOWEST})))"
+_SW = range(minhash.SET_WORDS)
+
+
+def _near(theta: float) -> str:
+    """Jaccard distance of the sets of x and y, whose bits are v0.., at most theta."""
+    both, either = (" + ".join(f"bit_count(x.v{w} {op} y.v{w})::int" for w in _SW) for op in "&|")
+    return f"(1 - ({both}) / ({either}) <= {theta})"
+
+
+def _minhash_setup(scheme: str, profile: str, where: str = "true") -> list[str]:
+    """Signatures sa and sb, and the sets as bits in va and vb."""
+    n = minhash.TABLES[scheme]
+    sig = lambda name, v: f"{name} as materialized (select id, l, key from {_minhash_sql(n, v)} where {where})"
+    return [*_paired(scheme, profile), sig("sa", "a"), sig("sb", "b"), O.pack_cte(_SET, minhash.SET_WORDS, "a", "va"), O.pack_cte(_SET, minhash.SET_WORDS, "b", "vb")]
 
 
 def _minhash_ctes(scheme: str, profile: str, probe: int | None = None) -> list[str]:
-    low = "" if probe is None else f" and list_max(string_split(key, ',')::bigint[]) <= {S.P * probe // minhash.UNIVERSE}"
-    sig = lambda name, v: f"{name} as materialized (select id, g, l, key from {_minhash_sql(minhash.TABLES[scheme], v)} where true{low})"
-    sets = lambda name, s: f"{name} as materialized (select distinct id, g from {s})"
-    return [*_paired(scheme, profile), sig("sa", "a"), sig("sb", "b"), sets("ga", "sa"), sets("gb", "sb"), "cand as materialized (select distinct x.id as id_a, y.id as id_b from sa x join sb y using (l, key))",
-            f"found as (select id_a, id_b from cand join ga x on x.id = id_a join gb y on y.id = id_b where {_NEAR.format(minhash.THETA[scheme])})"]
+    low = "true" if probe is None else f"list_max(string_split(key, ',')::bigint[]) <= {S.P * probe // minhash.UNIVERSE}"
+    return [*_minhash_setup(scheme, profile, low), "cand as materialized (select distinct x.id as id_a, y.id as id_b from sa x join sb y using (l, key))",
+            f"found as (select id_a, id_b from cand join va x on x.id = id_a join vb y on y.id = id_b where {_near(minhash.THETA[scheme])})"]
 
 
 def _prune_ctes(scheme: str, profile: str) -> list[str]:
     """Tables one by one; the records of a table's matches are in no later one."""
     n = minhash.TABLES[scheme]
-    out = [*_paired(scheme, profile), f"sa as materialized (select * from {_minhash_sql(n, 'a')})", f"sb as materialized (select * from {_minhash_sql(n, 'b')})"]
-    left, right = "sa", "sb"
+    out, left, right = _minhash_setup(scheme, profile), "sa", "sb"
     for k in range(n):
-        out.append(f"c{k} as materialized (select x.id as id_a, y.id as id_b, {_NEAR.format(minhash.THETA[scheme])} as near from {left} x join {right} y using (l, key) where l = {k})")
+        met = f"select s.id as id_a, t.id as id_b from {left} s join {right} t using (l, key) where l = {k}"
+        out.append(f"c{k} as materialized (select id_a, id_b, {_near(minhash.THETA[scheme])} as near from ({met}) join va x on x.id = id_a join vb y on y.id = id_b)")
         if k + 1 < n:
             out += [f"{s}{k} as materialized (select * from {before} where l > {k} and id not in (select {i} from c{k} where near))" for s, before, i in (("sa", left, "id_a"), ("sb", right, "id_b"))]
             left, right = f"sa{k}", f"sb{k}"
