@@ -13,6 +13,7 @@ import pyarrow as pa
 import pytest
 
 from linkforge.llm import bpe, chat, decontaminate, html_extract, line_dedup, ngram_join, pieces, quality, substring_dedup, textvec, token_counts, token_store
+from linkforge.llm import queries as llm_queries
 from linkforge.session import shared_path
 
 RANKS, PATTERN = _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN
@@ -428,6 +429,15 @@ def test_substring_dedup(spark):
     assert substring_dedup.shared_passages(empty(spark)).count() == 0
 
 
+def test_every_document_with_a_shared_passage_has_rows_of_its_own(spark, tmp_path):
+    held = " ".join(f"held{k}" for k in range(60))
+    rows = [(k, f"x{k} " * 5 + (held if k < 12 else " ".join(f"own{k}x{j}" for j in range(60)))) for k in range(20)]
+    frame(spark, rows).write.parquet(f"{tmp_path}/documents.parquet")
+    out = llm_queries.op9_substring_dedup(spark, str(tmp_path)).collect()
+    assert {r.doc_id for r in out} == {r.other_id for r in out} == set(range(12))
+    assert {(r.doc_id, r.other_id, r.start_word, r.other_start) for r in out} == {(r.other_id, r.doc_id, r.other_start, r.start_word) for r in out}
+
+
 def test_substring_dedup_tries_versions_that_neither_end_of_a_signature_holds(spark):
     words_ = lambda tag, n: [f"{tag}{k}" for k in range(n)]
     line = words_("line", 12)  # in all documents
