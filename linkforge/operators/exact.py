@@ -6,8 +6,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from linkforge.functions.normalize import FIELDS
-from linkforge.operators.linkage import classify
-from linkforge.plans.rules import Rule
+from linkforge.operators.linkage import candidates, classify
+from linkforge.plans.bitlsh import Table
+from linkforge.plans.rulelsh import BlockPlan
+from linkforge.plans.rules import RecordWithin, Rule
 from linkforge.plans.sizing import SizePlan
 
 
@@ -25,7 +27,15 @@ def similar_pairs(a: DataFrame, b: DataFrame, thetas: tuple[int, ...], fields=FI
 
 
 def hamming_pairs(va: DataFrame, vb: DataFrame, plan: SizePlan, rule: Rule) -> DataFrame:
-    """Matched pairs of all pairs of vectors."""
+    """Matched pairs of all pairs of vectors.
+
+    Under a bound on the whole vectors' distance the bits are cut into one part more than may differ: a pair within it agrees in one part
+    at least, so a join on the parts loses none. Other rules compare every pair.
+    """
+    if isinstance(rule, RecordWithin) and rule.theta < plan.width:
+        parts = int(rule.theta) + 1
+        cut = BlockPlan((tuple(Table(0, k, plan.mask(list(range(k, plan.width, parts)))) for k in range(parts)),))
+        return classify(candidates(va, vb, cut), plan, rule).filter("matched")
     left = va.select(F.col("id").alias("id_a"), *(F.col(f"v{w}").alias(f"a{w}") for w in range(plan.words)))
     right = vb.select(F.col("id").alias("id_b"), *(F.col(f"v{w}").alias(f"b{w}") for w in range(plan.words)))
     return classify(left.crossJoin(right).filter(rule.to_column(plan)), plan, rule)
