@@ -1,8 +1,9 @@
 import pytest
 from pyspark.sql import functions as F
 
+from linkforge import experiments
 from linkforge.functions import qgram
-from linkforge.operators import compact, linkage, perturb
+from linkforge.operators import compact, exact, linkage, perturb
 from linkforge.operators.components import connected_components
 from linkforge.plans import rulelsh, rules
 from linkforge.plans.sizing import VOTER
@@ -123,3 +124,58 @@ def test_rule_blocking_is_what_the_masks_say(spark, rule, how):
         return (all if isinstance(r, rules.And) else any)(holds(p, x, y) for p in r.parts)
 
     assert pairs(linkage.link(a, b, VOTER, block, rule)) == {(i, j) for i, j in want if holds(rule, left[i], right[j])}
+
+
+def vectors_of(spark):
+    a, (_, b, truth) = frames(spark)
+    return materialize(compact.embed(a, VOTER)), materialize(compact.embed(b, VOTER)), truth
+
+
+def test_broadcast_takes_a_large_side_in_parts(spark, monkeypatch):
+    va, vb, _ = vectors_of(spark)
+    block = rulelsh.record_plan(VOTER)
+    want = pairs(linkage.candidates(va, vb, block))
+    monkeypatch.setattr(linkage, "BROADCAST_ROWS", 10 * len(block.tables()))
+    assert pairs(linkage.candidates(va, vb, block, strategy="broadcast")) == want
+
+
+def test_rows_of_single_pairs_are_not_compared(spark):
+    va, vb, _ = vectors_of(spark)
+    plan = lambda how: linkage.candidates(va, vb, rulelsh.record_plan(VOTER), dedup=how)._jdf.queryExecution().optimizedPlan().toString()
+    assert "Union" in plan("distinct") and plan("iterative").count("LeftAnti") == 0
+
+
+def test_all_pairs_within_a_distance_are_joined_by_parts(spark):
+    va, vb, _ = vectors_of(spark)
+    found = exact.hamming_pairs(va, vb, VOTER, rules.RecordWithin(4))
+    left, right = ({r.id: (r.v0, r.v1) for r in v.collect()} for v in (va, vb))
+    assert pairs(found) == {(i, j) for i, x in left.items() for j, y in right.items() if sum((p ^ q).bit_count() for p, q in zip(x, y, strict=True)) <= 4}
+    assert "h#" in found._jdf.queryExecution().optimizedPlan().toString().split("Join Inner, (", 1)[1]
+
+
+def test_pairs_that_do_not_match_are_not_shuffled(spark):
+    va, vb, truth = vectors_of(spark)
+    all_ = linkage.classify(linkage.candidates(va, vb, rulelsh.record_plan(VOTER, k=5)), VOTER, rules.RecordWithin(4))
+    rows = [(r.id_a, r.id_b, r.matched) for r in all_.collect()]
+    true = pairs(truth)
+    one = experiments.counted(all_, truth).first()
+    assert (one.n_cand, one.n_found) == (len(rows), sum(m and (i, j) in true for i, j, m in rows)) and any(not m for *_, m in rows)
+    assert experiments.counted(all_.filter("false"), truth).first()[:] == (0, 0)
+    parts = [linkage.classify(w, VOTER, rules.RecordWithin(4)) for w in linkage.waves(va, vb, rulelsh.record_plan(VOTER, k=5, tables=5), 2)]
+    whole = linkage.classify(linkage.candidates(va, vb, rulelsh.record_plan(VOTER, k=5, tables=5)), VOTER, rules.RecordWithin(4))
+    assert experiments.measured(parts, va, vb, truth, "m", "PL").collect() == experiments.measured(whole, va, vb, truth, "m", "PL").collect()
+
+
+def test_whether_vectors_make_a_candidate(spark):
+    va, vb, _ = vectors_of(spark)
+    every = va.selectExpr("id as id_a", "v0 as a0", "v1 as a1").crossJoin(vb.selectExpr("id as id_b", "v0 as b0", "v1 as b1"))
+    for block in (rulelsh.record_plan(VOTER), rulelsh.compile(rules.CNF, VOTER), rulelsh.compile(rules.E3, VOTER, not_mode="blocking")):
+        assert pairs(every.filter(linkage.is_candidate(block))) == pairs(linkage.candidates(va, vb, block))
+
+
+def test_a_freed_write_leaves_no_shuffle_files(spark):
+    files = lambda: spark._jsparkSession.sparkContext().env().blockManager().diskBlockManager().getAllFiles().mkString(" ").count("shuffle_")
+    before = files()
+    cut = materialize(spark.range(1000).repartition(3, "id"), free=True)
+    assert files() <= before and cut.count() == 1000
+    assert spark.conf.get("spark.sql.classic.shuffleDependency.fileCleanup.enabled") == "false"
