@@ -8,7 +8,7 @@ import pytest
 import __spark_entry__ as entry
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-CHOSEN = ["shingle_records", "gram_sets_padded", "worked_examples", "size_plan", "exact_size_plan", "rule_table_counts", "compact_vectors", "bucket_stats", "record_matches", "quality_measures", "bloom_length_effect", "minhash_signatures", "string_functions", "missing_fields", "asof_registration", "stream_tumbling", "null_policy_pairs", "rule_tree_pairs", "rule_cnf_measures", "rule_not_pairs", "one_to_one", "dedupe_clusters", "bloom_pairs", "quality_minhash_prune_pl_voter", "quality_bloom_ph_bib", "quality_compact_ph_bib", "k_sweep", "quality_runs", "moving_rate", "interval_pairs", "incremental_link", "late_rows", "bad_rows", "partitioned_pairs", "or_union", "cnf_intersect"]
+CHOSEN = ["shingle_records", "gram_sets_padded", "worked_examples", "size_plan", "exact_size_plan", "rule_table_counts", "compact_vectors", "bucket_stats", "record_matches", "quality_measures", "bloom_length_effect", "minhash_signatures", "string_functions", "missing_fields", "asof_registration", "stream_tumbling", "null_policy_pairs", "rule_tree_pairs", "rule_cnf_measures", "rule_not_pairs", "one_to_one", "dedupe_clusters", "bloom_pairs", "quality_minhash_prune_pl_voter", "quality_bloom_ph_bib", "quality_compact_ph_bib", "k_sweep", "quality_runs", "moving_rate", "interval_pairs", "incremental_link", "late_rows", "bad_rows", "partitioned_pairs", "or_union", "cnf_intersect", "cumulative_pc", "distance_entropy", "candidate_overlap", "allpairs_hamming", "collision_probability", "confidence_sizes", "embedding_bits", "table_counts", "threshold_transfer"]
 
 
 def tidy(v):
@@ -41,3 +41,9 @@ def test_entry(spark):
 
 def test_every_oracle_has_a_query():
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+@pytest.mark.parametrize("name", ["bad_rows", "bloom_length_effect", "collision_probability", "confidence_sizes", "embedding_bits", "exact_size_plan", "rule_table_counts", "table_counts", "threshold_transfer", "worked_examples"])
+def test_query_reads_a_given_table(spark, tmp_path, name):
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        entry.queries()[name](spark, str(tmp_path)).collect()
