@@ -179,3 +179,28 @@ def test_a_freed_write_leaves_no_shuffle_files(spark):
     cut = materialize(spark.range(1000).repartition(3, "id"), free=True)
     assert files() <= before and cut.count() == 1000
     assert spark.conf.get("spark.sql.classic.shuffleDependency.fileCleanup.enabled") == "false"
+
+
+def test_candidates_of_vectors_are_counted_without_a_shuffle_of_pairs(spark, monkeypatch):
+    va, vb, truth = vectors_of(spark)
+    for block, rule in ((rulelsh.record_plan(VOTER, k=8, tables=7), rules.RecordWithin(4)), (rulelsh.compile(rules.E3, VOTER, not_mode="blocking"), rules.E3)):
+        whole = experiments.measured(linkage.classify(linkage.candidates(va, vb, block), VOTER, rule), va, vb, truth, "m", "PL").collect()
+        seen = []
+        monkeypatch.setattr(experiments, "materialize", lambda df, *a, seen=seen, **k: (seen.append(df._jdf.queryExecution().optimizedPlan().toString()), materialize(df, *a, **k))[1])
+        assert experiments.measured_vectors(va, vb, truth, VOTER, block, rule, "m", "PL").collect() == whole
+        monkeypatch.undo()
+        assert len(seen) > 2 and not any("Aggregate [id_a" in plan for plan in seen)
+
+
+def test_tests_on_a_pair_are_the_same_written_out_and_folded(spark, monkeypatch):
+    va, vb, _ = vectors_of(spark)
+    block = rulelsh.record_plan(VOTER, k=8, tables=7)
+    plan = lambda df: df._jdf.queryExecution().optimizedPlan().toString()
+    written = linkage.candidates(va, vb, block)
+    assert "exists(" not in plan(written)
+    rows = sorted(written.collect())
+    assert len(rows) == len({r[:2] for r in rows})
+    monkeypatch.setattr(linkage, "WRITTEN_OUT", 0)
+    folded = linkage.candidates(va, vb, block)
+    assert "exists(" in plan(folded) and sorted(folded.collect()) == rows
+    assert sorted(r for w in linkage.waves(va, vb, block, 3) for r in w.collect()) == rows
