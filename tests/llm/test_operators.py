@@ -254,6 +254,37 @@ def test_pieces_encode_as_whole_texts():
                 assert ids[pos[first[k]] : pos[first[k + 1]]].tolist() == list(encode(texts[at + k] or "")), texts[at + k]
 
 
+def test_new_pieces_of_letters_are_encoded_as_one_text():
+    from tokenizers import Tokenizer
+
+    cache = pieces.file_cache(_tokenizer_assets.path("word_bpe_49k.json"))
+    tokenizer, rnd = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json")), random.Random(5)
+    for letters in ("abcdeXYZ", "abñüßΣ中", "abİ", "abcd19'-"):
+        new = ["".join(rnd.choice(letters) for _ in range(rnd.randint(1, 9))) for _ in range(3000)]
+        flat, sizes = cache.encode([x.encode() for x in new])
+        ends = np.cumsum(sizes)
+        assert [flat[b - n : b].tolist() for b, n in zip(ends, sizes, strict=True)] == [tokenizer.encode(x, add_special_tokens=False).ids for x in new]
+
+
+def test_numbers_of_hashes():
+    rnd, known, numbers = np.random.default_rng(3), {}, pieces.Numbers(16)
+    for _ in range(40):
+        # many on one place: only the low bits of a few values differ
+        h = np.unique(rnd.integers(1, 1 << 62, 200, dtype=np.uint64) << np.uint64(rnd.integers(0, 50)) | np.uint64(1))
+        assert numbers.find(h).tolist() == [known.get(x, -1) for x in h.tolist()]
+        new = h[numbers.find(h) < 0]
+        known |= {x: len(known) + k for k, x in enumerate(new.tolist())}
+        numbers.add(new)
+    assert numbers.find(np.array(list(known), np.uint64)).tolist() == list(known.values())
+
+
+def test_a_full_cache_starts_anew():
+    cache = pieces.PieceCache(lambda new: (np.array([b for x in new for b in x], np.int32), np.array([len(x) for x in new])), most=5)
+    for text in (b"abc", b"abcd", b"cdefghij", b"xyz", b"zyxabc"):
+        at = np.arange(len(text))
+        assert cache.ids(np.frombuffer(text, np.uint8), at, at + 1)[0].tolist() == list(text)
+
+
 def test_bpe(spark, monkeypatch):
     monkeypatch.setattr(bpe, "BLOCK_WORDS", 60)
     encode = encodings()[0]
