@@ -254,6 +254,22 @@ def test_pieces_encode_as_whole_texts():
                 assert ids[pos[first[k]] : pos[first[k + 1]]].tolist() == list(encode(texts[at + k] or "")), texts[at + k]
 
 
+def test_pieces_around_a_changed_word_are_hashed_once(monkeypatch):
+    rnd, n = np.random.default_rng(2), 95
+    m = rnd.integers(0, 1 << 24, (20, n)).astype(np.uint32)
+    seen, piece = [], substring_dedup.Contexts.piece
+    monkeypatch.setattr(substring_dedup.Contexts, "piece", lambda self, a, b: (seen.append((id(self), a, b)), piece(self, a, b))[1])
+    assert len(list(substring_dedup._changed_word_keys(substring_dedup.Contexts(m, np.zeros(20, np.int64), np.full(20, n), 50, 0.8)))) > 100
+    left = [x for x in seen if x[1] < 45 and x[2] <= 45]
+    assert len(left) == len(set(left))
+
+
+def test_shared_keys_of_one_label_are_left_out():
+    key, row = np.array([5, 5, 7, 7, 5], np.uint64), np.array([0, 2, 1, 3, 4])
+    assert [x.tolist() for x in substring_dedup._shared(key, row)] == [[2, 3, 4], [0, 1, 0]]
+    assert [x.tolist() for x in substring_dedup._shared(key, row, np.array([0, 1, 0, 3, 0]))] == [[3], [1]]
+
+
 def test_new_pieces_of_letters_are_encoded_as_one_text():
     from tokenizers import Tokenizer
 
