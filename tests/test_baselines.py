@@ -104,6 +104,18 @@ def test_near_pairs(spark):
     assert set(got) <= set(want) and len(got) >= 0.9 * len(want) and all(abs(got[p] - want[p]) < 1e-9 for p in got)
 
 
+def test_only_near_pairs_leave_their_buckets(spark, monkeypatch):
+    x = np.random.default_rng(4).normal(size=(80, 8)) / 3
+    df = spark.createDataFrame([(k, v.tolist()) for k, v in enumerate(x)], "id long, x array<double>")
+    near, written = {(i, j) for i in range(80) for j in range(i + 1, 80) if np.linalg.norm(x[i] - x[j]) <= 0.9}, []
+    keep = lambda df, *a, **k: (written.append(materialize(df, *a, **k)), written[-1])[1]
+    materialize = pivot.materialize
+    monkeypatch.setattr(pivot, "materialize", keep)
+    small = sorted(pivot.near_pairs(df, "x", 8, 0.9, tables=6, group=7).collect())
+    assert written and all({(r.id_a, r.id_b) for r in w.collect()} <= near for w in written if "id_a" in w.columns)
+    assert small == sorted(pivot.near_pairs(df, "x", 8, 0.9, tables=6).collect()) and len(small) == len({r[:2] for r in small})
+
+
 def test_sparse_pairs(sets):
     left, right = ({i: {k * 729 + g for k, s in enumerate(r) for g in grams((s,))} for i, r in plain(df).items()} for df in sets)
     meet = {(i, j) for i, x in left.items() for j, y in right.items() if any(x & set(p) == y & set(p) for p in sparse.draw_positions())}
