@@ -3,7 +3,7 @@ from pyspark.sql import functions as F
 
 from linkforge import experiments
 from linkforge.functions import qgram
-from linkforge.operators import compact, exact, linkage, perturb
+from linkforge.operators import compact, exact, linkage, metrics, perturb
 from linkforge.operators.components import connected_components
 from linkforge.plans import rulelsh, rules
 from linkforge.plans.sizing import VOTER
@@ -204,3 +204,10 @@ def test_tests_on_a_pair_are_the_same_written_out_and_folded(spark, monkeypatch)
     folded = linkage.candidates(va, vb, block)
     assert "exists(" in plan(folded) and sorted(folded.collect()) == rows
     assert sorted(r for w in linkage.waves(va, vb, block, 3) for r in w.collect()) == rows
+
+
+def test_timed_work_frees_its_shuffle_files(spark, monkeypatch):
+    conf, asked = "spark.sql.classic.shuffleDependency.fileCleanup.enabled", []
+    frame = spark.range(1000).repartition(3, "id")
+    monkeypatch.setattr(type(frame.write), "save", lambda self, *a, **k: asked.append(spark.conf.get(conf)))
+    assert metrics.timed(frame) >= 0 and asked == ["true"] and spark.conf.get(conf) == "false"
