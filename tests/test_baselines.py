@@ -3,6 +3,7 @@
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -95,6 +96,29 @@ def test_pivot_axes_points_and_pairs(sets):
     assert pairs(cand) == meet and pairs(matched) <= meet and matched.count() > 5
 
 
+def test_edit_distances_of_a_batch():
+    rng = random.Random(5)
+    for letters, most in (("ABC_", 9), ("AÜé漢😀\0", 70), ("AB", 150)):
+        values = ["".join(rng.choice(letters) for _ in range(rng.randrange(most))) for _ in range(40)] + [""]
+        texts = pivot._Texts(pa.array(["skipped", *values])[1:])
+        for p in [*values[:3], "", max(values, key=len), "A" * 32, "AB" * 32, "zq"]:
+            assert texts.distances(p).tolist() == [pivot.edit_distance(v, p) for v in values]
+
+
+@pytest.mark.parametrize("long", ["", "X" * 300])
+def test_axes_scan_each_distinct_string_once(spark, monkeypatch, long):
+    strings = [(w + long * (k == 3), None if k % 2 else w[::-1]) for k, w in enumerate(WORDS * 50)]
+    written, materialize = [], pivot.materialize
+    monkeypatch.setattr(pivot, "materialize", lambda df, *a, **k: (written.append(materialize(df, *a, **k)), written[-1])[1])
+    found = pivot.axes(spark.createDataFrame(strings, "x string, y string"), 6)
+    most = sum(len({s[k] for s in strings} - {None}) for k in range(2))
+    assert written and all(w.count() <= most for w in written)
+    for k, f in enumerate("xy"):
+        own, every = found[f], {s[k] for s in strings} - {None}
+        residual = lambda s, t, at: max(pivot.edit_distance(s, t) ** 2 - sum((u - v) ** 2 for u, v in zip(pivot.point(s, at), pivot.point(t, at), strict=True)), 0.0)
+        assert len(own) == 6 and all(max(residual(x.p, s, own[:n]) for s in every) == pytest.approx(x.dist) for n, x in enumerate(own))
+
+
 def test_near_pairs(spark):
     rng = np.random.default_rng(1)
     x = rng.normal(size=(60, 8)) / 3
