@@ -1,9 +1,9 @@
 import pytest
 from pyspark.sql import functions as F
 
-from linkforge import experiments
+from linkforge import experiments, queries
 from linkforge.functions import qgram
-from linkforge.operators import compact, exact, linkage, metrics, perturb
+from linkforge.operators import compact, exact, linkage, metrics, perturb, tiles
 from linkforge.operators.components import connected_components
 from linkforge.plans import rulelsh, rules
 from linkforge.plans.sizing import VOTER
@@ -211,3 +211,17 @@ def test_timed_work_frees_its_shuffle_files(spark, monkeypatch):
     frame = spark.range(1000).repartition(3, "id")
     monkeypatch.setattr(type(frame.write), "save", lambda self, *a, **k: asked.append(spark.conf.get(conf)))
     assert metrics.timed(frame) >= 0 and asked == ["true"] and spark.conf.get(conf) == "false"
+
+
+@pytest.mark.parametrize(("rule", "how"), [(rules.E2, {"or_tables": "joint"}), (rules.parse("f3<=10 AND NOT f0<=4"), {"not_mode": "blocking"}), (rules.CNF, {}), (rules.parse("record<=8 OR f3<=2"), {})])
+def test_tiles_give_the_pairs_of_the_join_once(spark, rule, how):
+    va, vb, _ = vectors_of(spark)
+    block = rulelsh.compile(rule, VOTER, **how)
+    want = sorted(map(tuple, linkage.classify(linkage.candidates(va, vb, block), VOTER, rule).filter("matched").select("id_a", "id_b").collect()))
+    for side in (3, 8192):
+        assert want and sorted(map(tuple, tiles.matched_pairs(va, vb, VOTER, block, rule, side).collect())) == want
+
+
+def test_only_matches_leave_the_buckets_of_rule_or_pairs(spark, sf):
+    plan = queries.queries()["rule_or_pairs"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "MapInArrow" in plan and "Join Inner, (h" not in plan
